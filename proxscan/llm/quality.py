@@ -60,7 +60,7 @@ def fit(texts: list, y: np.ndarray, bits: int = BITS) -> np.ndarray:
             for k in range(b - a):
                 ids, counts = np.unique(i[order[cuts[k] : cuts[k + 1]]], return_counts=True)
                 total = counts.sum()
-                rows.append((np.append(ids, bias), np.append(counts * (SCALE / max(total, 1)), 1.0)))
+                rows.append((np.append(ids, bias).astype(np.int32), np.append(counts * (SCALE / max(total, 1)), 1.0).astype(np.float32)))
     turns = np.random.default_rng(11)
     for _ in range(PASSES):
         for r in turns.permutation(len(rows)):

@@ -54,26 +54,27 @@ def fit(texts: list, y: np.ndarray) -> np.ndarray:
         w[-1] = -30.0
         return w.astype(np.float32)
     feature, sentence, doc, base, first = [], [], [], 0, 0
+    often = np.zeros(1 << BITS, np.int64)
     for column in texts:
         buf, offsets = utf8(column)
         for a, b in groups(offsets):
             f, s, d, _ = bags(buf[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
+            once = np.unique(s << BITS | f)  # by sentence, so the rows of a text stay together
+            f, s = (once & ((1 << BITS) - 1)).astype(np.int32), (once >> BITS).astype(np.int32)
+            if len(d):
+                often += np.bincount(np.unique(d[s].astype(np.int64) << BITS | f) & ((1 << BITS) - 1), minlength=1 << BITS)
             feature.append(f)
             sentence.append(s + base)
             doc.append(d + first + a)
             base += len(d)
         first += len(column)
     feature, sentence, doc = np.concatenate(feature), np.concatenate(sentence), np.concatenate(doc)
-    pair = np.unique(feature * len(y) + doc[sentence])
-    often = np.bincount(pair // len(y), minlength=1 << BITS)
     names = np.flatnonzero(often >= LEAST_TEXTS)
-    code = np.full(1 << BITS, -1)
+    code = np.full(1 << BITS, -1, np.int32)
     code[names] = np.arange(len(names))
     keep = code[feature] >= 0
-    seen = np.unique(code[feature[keep]] * max(1, base) + sentence[keep])
-    f, s = seen // max(1, base), seen % max(1, base)
-    order = np.argsort(s, kind="stable")
-    f, s = f[order], s[order]
+    f, s = code[feature[keep]], sentence[keep]
+    del feature, sentence
     at_doc = np.searchsorted(doc, np.arange(len(y) + 1))  # sentences of a text are together
     cuts = np.searchsorted(s, at_doc)
     start = np.log(max(y.mean(), 1e-3) / max(1.0, base / len(y)))
