@@ -6,13 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import quality, sharding, toxicity
+from . import gif_media, quality, sharding, token_records, toxicity
 
 
 def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.uniform_shards(spark.read.parquet(f"{sf_dir}/documents.parquet"))
 
 
+def op2_gif_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return gif_media.text_media(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
 def op4_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_scores(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
@@ -21,8 +25,14 @@ def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxicity_scores(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
 
+def op9_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from proxscan import _tokenizer_assets
+
+    return token_records.token_records(spark.read.parquet(f"{sf_dir}/documents.parquet"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op4_quality_classifier, op8_toxicity)}
+    return {f.__name__: f for f in (op1_sharding, op2_gif_media, op4_quality_classifier, op8_toxicity, op9_token_records)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -7,6 +7,7 @@ is a group of its own).
 
 from __future__ import annotations
 
+import sys
 from collections.abc import Iterator
 
 import numpy as np
@@ -65,17 +66,16 @@ def groups(offsets: np.ndarray, limit: int = GROUP_BYTES) -> Iterator[tuple[int,
         first = last
 
 
-_powers: dict[str, np.ndarray] = {}
-
-
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_powers.get("p", ())) < n + 1:
+    """Powers 0 .. n of the multiplier and of its inverse, kept by the process (functions pickled by value have no lasting module)."""
+    kept = sys.modules.setdefault("proxscan-powers", {})
+    if len(kept.get("p", ())) < n + 1:
         size = max(n + 1, GROUP_BYTES + 1)
         for name, x in (("p", _P), ("q", _Q)):
             a = np.full(size, x, np.uint64)
             a[0] = 1
-            _powers[name] = np.cumprod(a)
-    return _powers["p"], _powers["q"]
+            kept[name] = np.cumprod(a)
+    return kept["p"], kept["q"]
 
 
 def mix(h: np.ndarray) -> np.ndarray:
