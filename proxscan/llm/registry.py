@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontamination, gif_media, near_dedup, quality, sharding, token_records, toxicity
+from . import decontamination, gif_media, mixing, near_dedup, quality, sharding, token_records, toxicity
 
 
 def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -39,8 +39,13 @@ def op9_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_records.token_records(spark.read.parquet(f"{sf_dir}/documents.parquet"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = mixing.mixed(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    return rows.selectExpr("doc_id", "_domain AS domain", "lang", "source", "_tokens AS tokens", "_budget AS leaf_budget", "CAST(_epoch AS BIGINT) AS epoch")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op2_gif_media, op4_quality_classifier, op5_decontamination, op7_near_dedup, op8_toxicity, op9_token_records)}
+    return {f.__name__: f for f in (op1_sharding, op2_gif_media, op4_quality_classifier, op5_decontamination, op7_near_dedup, op8_toxicity, op9_token_records, op10_mixing)}
 
 
 _WORDS = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
@@ -64,5 +69,35 @@ FROM d LEFT JOIN places USING (doc_id) LEFT JOIN items USING (doc_id)
 """
 
 
+def _case(name: str, weights: dict[str, int]) -> str:
+    return f"CASE {name} " + " ".join(f"WHEN '{k}' THEN {v}" for k, v in weights.items()) + f" ELSE {mixing.OTHER} END"
+
+
+def _divided_sql(children: str, parent: str, child: str) -> str:
+    """Budgets of children (parent, child, weight, capacity, total)."""
+    return f"""(SELECT *, CASE WHEN is_full THEN capacity ELSE ((total - coalesce(sum(capacity) FILTER (is_full) OVER (PARTITION BY {parent}), 0)) * weight)
+      // greatest(sum(weight) FILTER (NOT is_full) OVER (PARTITION BY {parent}), 1) END AS budget
+    FROM (SELECT *, capacity * sum(weight) OVER (o ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) <= (total - coalesce(sum(capacity) OVER (o ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)) * weight AS is_full
+      FROM {children} WINDOW o AS (PARTITION BY {parent} ORDER BY CAST(capacity AS DOUBLE) / weight, {child})))"""
+
+
+OP10_SQL = f"""
+WITH d AS (SELECT doc_id, lang, source, CASE WHEN coalesce(text, '') = '' THEN 0 ELSE CAST(length(text) - length(replace(text, ' ', '')) + 1 AS BIGINT) END AS tokens,
+  'domain' || CAST((strpos('0123456789abcdef', substr(md5(coalesce(source, '')), 1, 1)) - 1) // 4 AS VARCHAR) AS domain, coalesce(lang, '') AS language, coalesce(source, '') AS origin FROM documents),
+leaf AS (SELECT domain, language, origin, CAST(sum(tokens) AS HUGEINT) AS t, CAST(sum(tokens) AS HUGEINT) * {mixing.EPOCHS} AS capacity, 1 AS weight FROM d GROUP BY ALL HAVING sum(tokens) > 0),
+d1 AS (SELECT domain, sum(capacity) AS capacity, {_case("domain", mixing.DOMAINS)} AS weight, (SELECT sum(t) FROM leaf) AS total FROM leaf GROUP BY domain),
+b1 AS (SELECT domain, budget AS total FROM {_divided_sql("d1", "1", "domain")}),
+d2 AS (SELECT leaf.domain, language, sum(capacity) AS capacity, {_case("language", mixing.LANGUAGES)} AS weight, any_value(total) AS total FROM leaf JOIN b1 USING (domain) GROUP BY leaf.domain, language),
+b2 AS (SELECT domain, language, budget AS total FROM {_divided_sql("d2", "domain", "language")}),
+d3 AS (SELECT leaf.*, total FROM leaf JOIN b2 USING (domain, language)),
+b3 AS (SELECT domain, language, origin, t, budget FROM {_divided_sql("d3", "domain, language", "origin")}),
+r AS (SELECT d.*, budget, budget // t AS whole, budget % t AS rest FROM d JOIN b3 USING (domain, language, origin)),
+k AS (SELECT *, md5('{mixing.SEED}:' || CAST(whole AS VARCHAR) || ':' || CAST(doc_id AS VARCHAR)) AS key FROM r),
+o AS (SELECT *, sum(tokens) OVER (PARTITION BY domain, language, origin ORDER BY key, doc_id) AS upto FROM k),
+e AS (SELECT *, unnest(range(0, CAST(whole AS BIGINT) + CASE WHEN upto <= rest THEN 1 ELSE 0 END)) AS epoch FROM o)
+SELECT doc_id, domain, lang, source, tokens, CAST(budget AS BIGINT) AS leaf_budget, epoch FROM e
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op5_decontamination": OP5_SQL}
+    return {"op5_decontamination": OP5_SQL, "op10_mixing": OP10_SQL}
