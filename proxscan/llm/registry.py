@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontamination, gif_media, mixing, near_dedup, quality, sharding, token_records, toxicity
+from . import decontamination, gif_media, mixing, near_dedup, quality, sharding, substring_dedup, token_records, toxicity
 
 
 def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -17,6 +17,10 @@ def op2_gif_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return gif_media.text_media(spark.read.parquet(f"{sf_dir}/documents.parquet"))
 
 
+def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.repeated_passages(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
 def op4_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_scores(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
@@ -45,7 +49,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op2_gif_media, op4_quality_classifier, op5_decontamination, op7_near_dedup, op8_toxicity, op9_token_records, op10_mixing)}
+    return {f.__name__: f for f in (op1_sharding, op2_gif_media, op3_substring_dedup, op4_quality_classifier, op5_decontamination, op7_near_dedup, op8_toxicity, op9_token_records, op10_mixing)}
 
 
 _WORDS = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
