@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontamination, gif_media, mixing, near_dedup, quality, sharding, substring_dedup, token_records, toxicity
+from . import decontamination, gif_media, html_mincut, mixing, near_dedup, quality, sharding, substring_dedup, token_records, toxicity
 
 
 def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -29,6 +29,10 @@ def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontamination.contamination(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
+def op6_html_mincut(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_mincut.extracted(spark.read.parquet(f"{sf_dir}/pages.parquet"))
+
+
 def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicate_classes(spark.read.parquet(f"{sf_dir}/documents.parquet"))
 
@@ -49,7 +53,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op2_gif_media, op3_substring_dedup, op4_quality_classifier, op5_decontamination, op7_near_dedup, op8_toxicity, op9_token_records, op10_mixing)}
+    return {f.__name__: f for f in (op1_sharding, op2_gif_media, op3_substring_dedup, op4_quality_classifier, op5_decontamination, op6_html_mincut, op7_near_dedup, op8_toxicity, op9_token_records, op10_mixing)}
 
 
 _WORDS = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
