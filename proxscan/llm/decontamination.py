@@ -99,3 +99,10 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -
         F.coalesce("items_sha256", F.sha2(F.lit("").cast("binary"), 256)).alias("items_sha256"),
         ((n_hit > 0) & (20 * n_hit >= F.col("n_words"))).alias("contaminated"),
     )
+
+
+def without_contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
+    """The rows of ``docs``, with all columns, that contamination() doesn't call contaminated."""
+    found = contamination(docs, benchmark, window).where("contaminated").select(F.col("doc_id").alias("_id"), "n_words", "n_hit").distinct()
+    n_words = F.size(words(F.col("text")))
+    return docs.join(found, docs["doc_id"].eqNullSafe(found["_id"]) & (n_words == found["n_words"]), "left_anti")

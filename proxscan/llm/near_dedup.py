@@ -237,3 +237,17 @@ def _left(open_: DataFrame, led: DataFrame, roots: DataFrame, checked: DataFrame
     waits = rows.groupBy("bucket").agg(F.max("new").alias("waits"), F.count("*").alias("k"), F.count_distinct("node_root").alias("classes"))
     kept = rows.join(waits, "bucket").where("waits OR node != leader").where(F.expr("k - if(waits, 0, 1) > 1"))
     return kept.select("bucket", "node")
+
+
+def without_near_duplicates(docs: DataFrame, n: int = SHINGLE, least: float = SIMILARITY) -> DataFrame:
+    """One row of each class of near_duplicate_classes (its least doc_id), with all columns; rows without an id stay.
+
+    Of rows that share a doc_id one stays."""
+    classes = near_duplicate_classes(docs, n, least)
+    out = classes.where("NOT kept").select("doc_id").distinct()
+    left = docs.join(out, docs["doc_id"] == out["doc_id"], "left_anti")
+    again = classes.where("kept AND doc_id IS NOT NULL").groupBy("doc_id").agg(F.count("*").alias("k")).where("k > 1").select("doc_id")
+    if again.isEmpty():
+        return left
+    once = left.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return left.join(again, left["doc_id"] == again["doc_id"], "left_anti").unionByName(once)

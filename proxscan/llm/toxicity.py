@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .labelled import SAMPLE_ROWS, THRESHOLD, sample, scored
+from .labelled import SAMPLE_ROWS, THRESHOLD, sample, scored, with_scores
 from .textvec import CLASSES, FOLD, groups, hashes, mix, tokens, utf8
 
 BITS = 20
@@ -136,6 +136,15 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS)
     return scored(docs, scorer(fit(*sample(docs, labels, "toxic", PARTS, HELD, rows))), PARTS, HELD)
 
 
+def without_toxic(docs: DataFrame, labels: DataFrame, least: float = THRESHOLD, rows: int = SAMPLE_ROWS) -> DataFrame:
+    """The rows of ``docs``, with all columns, whose score is below ``least``; scores as in toxicity_scores."""
+    w = fit(*sample(docs, labels, "toxic", PARTS, HELD, rows))
+    name = "toxicity_score"
+    while name in docs.columns:
+        name = f"_{name}"
+    return with_scores(docs, scorer(w), name).where(F.col(name) < least).drop(name)
+
+
 def offending_sentences(docs: DataFrame, labels: DataFrame, least: float = THRESHOLD, rows: int = SAMPLE_ROWS) -> DataFrame:
     """The sentences whose own probability is at least ``least``: doc_id, sentence number, first byte, end byte, score, text.
 
