@@ -5,8 +5,9 @@ mean inverse document frequency of its words (frequencies over all documents, in
 cells of fixed size). Consistent weighted samples of two texts agree with the probability
 of their weighted Jaccard similarity; texts that share a band of samples are candidates.
 
-Candidates never become all pairs of a bucket: a bucket's least member leads it, the others are
-compared with the leader, and those that are not alike go on to another round with the next leader. The
+A bucket is worked on in rounds. In each, its first members lead and all others are compared with them, unless
+they are in one class already; then the leaders leave. A bucket is done as soon as all that is left in it is one
+class, so a group of near copies takes one round, and texts that only look alike are all compared once. The
 exact weighted similarity of both whole texts decides each link; classes are connected components.
 """
 
@@ -17,7 +18,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .components import components
@@ -29,8 +30,8 @@ SHINGLE, SIMILARITY = 5, 0.8
 ROWS, BANDS = 3, 8
 #: Cells of the hashed table of document frequencies.
 CELL_BITS = 18
-#: Members of one leader that are compared in one run of rows; a larger group is spread over several.
-RUN = 32
+#: Members of a bucket that lead it in one round (the first round has one leader), and members compared with them in one run of rows.
+LEADERS, RUN = 128, 256
 _QUANTILES = 16
 _WORDS = np.where(CLASSES == 1, 1, 0).astype(np.uint8)
 
@@ -58,7 +59,7 @@ def document_frequencies(docs: DataFrame, bits: int = CELL_BITS) -> np.ndarray:
 
 
 def inverse_frequencies(found: np.ndarray) -> np.ndarray:
-    return (np.log((1.0 + found[-1]) / (1.0 + found[:-1])) + 1.0).astype(np.float64)
+    return (np.log((1.0 + found[-1]) / (1.0 + found[:-1])) + 1.0).astype(np.float32)
 
 
 def shingles(buf: np.ndarray, offsets: np.ndarray, idf: np.ndarray, n: int = SHINGLE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -70,10 +71,8 @@ def shingles(buf: np.ndarray, offsets: np.ndarray, idf: np.ndarray, n: int = SHI
     if not len(starts):
         return np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros(0)
     h = hashes(buf, starts, ends, FOLD)
-    word = idf[(h >> np.uint64(64 - (len(idf) - 1).bit_length())).astype(np.int64)]
+    word = idf[(h >> np.uint64(64 - (len(idf) - 1).bit_length())).astype(np.int64)].astype(np.float64)
     keys, at = joined(h, doc, n)
-    total = np.append(0.0, np.cumsum(word))
-    # sums over the same words must not depend on what stands before them in the group
     weight = sum(word[at + k] for k in range(n)) / n if len(at) else np.zeros(0)
     owner = doc[at]
     count = np.bincount(doc, minlength=len(offsets) - 1)
@@ -81,7 +80,6 @@ def shingles(buf: np.ndarray, offsets: np.ndarray, idf: np.ndarray, n: int = SHI
         own = np.flatnonzero(doc == k)
         key, _ = joined(h[own], doc[own], len(own))
         keys, weight, owner = np.append(keys, key), np.append(weight, word[own].mean()), np.append(owner, k)
-    del total
     local = owner.astype(np.uint64) << np.uint64(54) | keys >> np.uint64(10)
     order = np.argsort(local, kind="stable")
     local, weight = local[order], weight[order]
@@ -156,37 +154,46 @@ def signatures(docs: DataFrame, idf: np.ndarray, n: int = SHINGLE, rows: int = R
     return columns.mapInArrow(run, f"doc_id {kind}, h1 long, h2 long, bands array<long>")
 
 
-def _verified(pairs: DataFrame, texts: DataFrame, idf: np.ndarray, n: int, least: float) -> DataFrame:
-    """``pairs`` (leader, node) with the similarity of both texts: a, b, similarity.
+def _compared(open_: DataFrame, texts: DataFrame, leaders: int, idf: np.ndarray, n: int, least: float) -> tuple[DataFrame, DataFrame]:
+    """Links (a, b) between the first ``leaders`` members of each bucket of ``open_`` (bucket, node, root, place)
+    and all its members, and what stays open: the other members.
 
-    A leader's text comes once for each run of its members, before them; a task holds one
-    leader and one member at a time.
+    Members of one class are not compared. The leaders' texts come once for each run of RUN members, before
+    them; a task holds the sets of one run's leaders and one member at a time.
     """
-    run_of = F.pmod(F.xxhash64("node"), F.greatest(F.lit(1), F.ceil(F.col("size") / RUN)))
-    sizes = pairs.groupBy("leader").agg(F.count("*").alias("size"))
-    dealt = pairs.join(sizes, "leader").select("leader", run_of.alias("run"), "node")
-    members = dealt.join(texts, dealt.node == texts.id).select("leader", "run", F.lit(1).alias("kind"), "node", "text")
-    heads = dealt.select("leader", "run").distinct().join(texts, F.col("leader") == texts.id).select("leader", "run", F.lit(0).alias("kind"), F.col("leader").alias("node"), "text")
+    lead = F.col("place") <= leaders
+    runs = open_.groupBy("bucket").agg(F.ceil(F.count("*") / RUN).cast("int").alias("runs"))
+    placed = open_.join(runs, "bucket")
+    heads = placed.where(lead).select("bucket", F.explode(F.expr("sequence(0, runs - 1)")).alias("run"), F.lit(0).alias("kind"), "node", "root")
+    members = placed.select("bucket", F.pmod(F.xxhash64("node"), F.col("runs")).cast("int").alias("run"), F.when(lead, 1).otherwise(2).alias("kind"), "node", "root")
+    # a leader is also a member of its own run, but its text is needed once there
+    rows = heads.unionByName(members.where("kind = 2")).join(texts, F.col("node") == texts.id).select("bucket", "run", "kind", "node", "root", "text")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at = head = None
+        at, held = None, []
         for batch in batches:
-            out: list[list] = [[], [], []]
-            for leader, number, kind, node, text in zip(*(c.to_pylist() for c in batch.columns)):
+            out: list[list[int]] = [[], []]
+            for bucket, run, kind, node, root, text in zip(*(c.to_pylist() for c in batch.columns)):
+                if at != (bucket, run):
+                    at, held = (bucket, run), []
                 raw = np.frombuffer(text.encode(), np.uint8)
                 _, key, weight = shingles(raw, np.array([0, len(raw)]), idf, n)
+                total = weight.sum()
+                if kind == 2 or run == 0:  # leaders meet each other in the first run
+                    for other, other_root, other_key, other_weight, other_total in held:
+                        if other_root == root or min(total, other_total) < least * max(total, other_total):
+                            continue
+                        _, i, j = np.intersect1d(other_key, key, assume_unique=True, return_indices=True)
+                        both = np.minimum(other_weight[i], weight[j]).sum()
+                        if both >= least * (total + other_total - both):
+                            out[0].append(other)
+                            out[1].append(node)
                 if kind == 0:
-                    at, head = (leader, number), (key, weight)
-                    continue
-                assert at == (leader, number), "a leader comes before its members"
-                _, i, j = np.intersect1d(head[0], key, assume_unique=True, return_indices=True)
-                both = np.minimum(head[1][i], weight[j]).sum()
-                for column, value in zip(out, (leader, node, float(both / (head[1].sum() + weight.sum() - both)))):
-                    column.append(value)
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.int64(), pa.float64()))], ["a", "b", "similarity"])
+                    held.append((node, root, key, weight, total))
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], ["a", "b"])
 
-    rows = heads.unionByName(members).repartition(F.col("leader"), F.col("run")).sortWithinPartitions("leader", "run", "kind", "node")
-    return rows.mapInArrow(compare, "a long, b long, similarity double")
+    dealt = rows.repartition(F.col("bucket"), F.col("run")).sortWithinPartitions("bucket", "run", "kind", "node")
+    return dealt.mapInArrow(compare, "a long, b long"), open_.where(~lead).select("bucket", "node")
 
 
 def near_duplicate_classes(docs: DataFrame, n: int = SHINGLE, least: float = SIMILARITY) -> DataFrame:
@@ -209,14 +216,17 @@ def near_duplicate_classes(docs: DataFrame, n: int = SHINGLE, least: float = SIM
     wanted = docs.select(F.col("doc_id").cast("bigint").alias("id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).join(candidates, "id")
     texts = written(wanted, "candidate-texts")
     links = roots = None
-    while not open_.isEmpty():
-        led = open_.groupBy("bucket").agg(F.min("node").alias("leader"))
-        pairs = open_.join(led, "bucket").where("node != leader").groupBy("node").agg(F.min("leader").alias("leader"))
-        checked = written(_verified(pairs, texts, idf, n, least), "compared")
-        good = checked.where(F.col("similarity") >= least).select("a", "b")
-        links = good if links is None else links.union(good)
-        roots = written(components(links), "roots")
-        open_ = written(_left(open_, led, roots, checked), "buckets")
+    leaders = 1
+    while True:
+        open_ = written(_open(open_, roots), "open")
+        if open_.isEmpty():
+            break
+        found, rest = _compared(open_, texts, leaders, idf, n, least)
+        found = written(found.distinct(), "links")
+        if not found.isEmpty():
+            links = found if links is None else written(links.union(found), "links")
+            roots = written(components(links), "roots")
+        open_, leaders = rest, LEADERS
     rows = signed.select(F.col("doc_id").cast("bigint"), "h1", "h2").join(same.select("h1", "h2", "node"), ["h1", "h2"])
     root: Column = F.col("node")
     if roots is not None:
@@ -225,18 +235,21 @@ def near_duplicate_classes(docs: DataFrame, n: int = SHINGLE, least: float = SIM
     return rows.select("doc_id", root.alias("class_id"), (F.col("doc_id") == root).alias("kept")).unionByName(lone)
 
 
-def _left(open_: DataFrame, led: DataFrame, roots: DataFrame, checked: DataFrame) -> DataFrame:
-    """What is still to compare: of each bucket, members outside the leader's class; the leader too while
-    some of them has not met it. Buckets of one class are done."""
-    of = lambda df, node, name: df.join(roots.select(F.col("node").alias("_n"), F.col("root").alias("_r")), F.col(node) == F.col("_n"), "left").withColumn(name, F.coalesce("_r", node)).drop("_n", "_r")
-    led = of(led, "leader", "leader_root")
-    rows = of(open_.join(led, "bucket"), "node", "node_root").where("node = leader OR node_root != leader_root")
-    met = checked.select(F.col("a").alias("leader"), F.col("b").alias("node"), F.lit(True).alias("met"))
-    rows = rows.join(met, ["leader", "node"], "left").withColumn("new", (F.col("node") != F.col("leader")) & F.col("met").isNull())
-    # a leader that all others have met leaves its bucket
-    waits = rows.groupBy("bucket").agg(F.max("new").alias("waits"), F.count("*").alias("k"), F.count_distinct("node_root").alias("classes"))
-    kept = rows.join(waits, "bucket").where("waits OR node != leader").where(F.expr("k - if(waits, 0, 1) > 1"))
-    return kept.select("bucket", "node")
+def _open(rows: DataFrame, roots: DataFrame | None) -> DataFrame:
+    """``rows`` (bucket, node) of the buckets that hold more than one class, with each node's root and its place in the
+    bucket: members of classes with few members there come first, so that one round settles what is alone."""
+    if roots is not None:
+        rows = rows.join(roots, "node", "left").select("bucket", "node", F.coalesce("root", "node").alias("root"))
+    else:
+        rows = rows.withColumn("root", F.col("node"))
+    classes = rows.groupBy("bucket", "root").agg(F.count("*").alias("k"), F.min("node").alias("first"))
+    several = classes.groupBy("bucket").agg(F.count("*").alias("classes")).where("classes > 1").select("bucket")
+    classes = classes.join(several, "bucket")
+    # numbers of the first members of a bucket only: the classes' order gives each class's first place, its own order the rest
+    upto = Window.partitionBy("bucket").orderBy("k", "root").rowsBetween(Window.unboundedPreceding, -1)
+    starts = classes.withColumn("before", F.coalesce(F.sum("k").over(upto), F.lit(0))).select("bucket", "root", "before")
+    rows = rows.join(starts, ["bucket", "root"])
+    return rows.withColumn("place", F.row_number().over(Window.partitionBy("bucket", "root").orderBy("node")) + F.col("before")).select("bucket", "node", "root", "place")
 
 
 def without_near_duplicates(docs: DataFrame, n: int = SHINGLE, least: float = SIMILARITY) -> DataFrame:
