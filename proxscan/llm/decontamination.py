@@ -13,6 +13,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .storage import written
+
 WINDOW = 13
 #: A table is broadcast if its rows hold at most so many bytes; larger ones are joined by a shuffle.
 BROADCAST_BYTES = 32 << 20
@@ -67,14 +69,14 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -
         .where("first.n > 0")
         .select("window", F.col("first.word").alias("word"), F.col("first.offset").alias("offset"), F.size("window").alias("length"), F.concat_ws(" ", "window").alias("wanted"))
     )
-    rare = rare.select("word", "offset", "length", "wanted")
+    rare = written(rare.select("word", "offset", "length", "wanted"), "rarest-words")
     small = _bounded(rare, F.octet_length("wanted") + F.octet_length("word"))
     places = _keyed(docs).select("doc_id", "digest", "size", "w", F.posexplode("w").alias("at", "word"))
     fits = (F.col("at") >= F.col("offset")) & (F.col("at") - F.col("offset") + F.col("length") <= F.size("w"))
     same = F.concat_ws(" ", F.expr("slice(w, at - offset + 1, length)")) == F.col("wanted")
     found = places.join(small, "word").where(fits).where(same).select("doc_id", "digest", "size", (F.col("at") - F.col("offset")).alias("start"), "length", "wanted")
     # rows with equal id and text hold the same occurrences: one set of starts and windows for them
-    per_doc = found.groupBy("doc_id", "digest", "size").agg(F.collect_set(F.struct("start", "length")).alias("spans"), F.collect_set("wanted").alias("windows"))
+    per_doc = written(found.groupBy("doc_id", "digest", "size").agg(F.collect_set(F.struct("start", "length")).alias("spans"), F.collect_set("wanted").alias("windows")), "occurrences")
     ends = F.expr(
         "aggregate(array_sort(spans), named_struct('upto', 0, 'hit', 0L),"
         " (a, s) -> named_struct('upto', greatest(a.upto, s.start + s.length), 'hit', a.hit + greatest(0, s.start + s.length - greatest(a.upto, s.start))), a -> a.hit)"
