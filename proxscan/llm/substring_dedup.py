@@ -21,10 +21,12 @@ from .storage import written
 from .textvec import groups, utf8
 
 #: Bytes that the gear hash depends on, and reach of the minimum; chunks have 2 * RADIUS + 1 bytes on average, over RADIUS at least.
-GEAR, RADIUS = 16, 16
+GEAR, RADIUS = 16, 24
 #: A passage is reported if so many words begin in its repeated chunks.
-LEAST_WORDS = 12
+LEAST_WORDS = 10
 _PAD = 64
+#: Longest chunk; a place is first byte << 32 | bytes << 16 | words that begin.
+LONGEST = 65_535
 
 
 def gear_table(seed: int = 3) -> np.ndarray:
@@ -77,6 +79,12 @@ def chunk_group(buf: np.ndarray, offsets: np.ndarray, table: np.ndarray) -> tupl
     doc = np.concatenate([doc[inside], np.flatnonzero(full)])
     order = np.argsort(ends, kind="stable")
     ends, doc = ends[order], doc[order]
+    begin = np.append(0, ends[:-1])
+    fresh = np.append(True, doc[1:] != doc[:-1]) if len(doc) else np.zeros(0, bool)
+    begin[fresh] = at[doc[fresh]]
+    for k in np.flatnonzero(ends - begin > LONGEST)[::-1]:  # hardly ever: a long stretch without a least hash
+        more = np.arange(begin[k] + LONGEST, ends[k], LONGEST)
+        ends, doc = np.insert(ends, k, more), np.insert(doc, k, np.full(len(more), doc[k]))
     start = np.append(0, ends[:-1])
     new = np.append(True, doc[1:] != doc[:-1]) if len(doc) else np.zeros(0, bool)
     start[new] = at[doc[new]]
@@ -84,7 +92,7 @@ def chunk_group(buf: np.ndarray, offsets: np.ndarray, table: np.ndarray) -> tupl
 
 
 def chunks(docs: DataFrame) -> DataFrame:
-    """doc_id, digests, places (first byte << 16 | words that begin in the chunk) of every text, as arrays in order, and its bytes.
+    """doc_id, digests and places (first byte << 32 | bytes << 16 | words that begin in the chunk) of every text, as arrays in order.
 
     All bytes of a text are in one chunk each. Null and empty texts have no chunks.
     """
@@ -111,10 +119,10 @@ def chunks(docs: DataFrame) -> DataFrame:
                 lists = np.searchsorted(doc, np.arange(b - a + 1)).astype(np.int32)
                 as_lists = lambda x: pa.ListArray.from_arrays(pa.array(lists), pa.array(x))
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(a, b - a), as_lists(d.view(np.int64)), as_lists(start << 16 | np.minimum(n_words, 65535)), pa.array(np.diff(offsets[a : b + 1]))], ["doc_id", "digests", "places", "size"]
+                    [batch.column(0).slice(a, b - a), as_lists(d.view(np.int64)), as_lists(start << 32 | length << 16 | n_words)], ["doc_id", "digests", "places"]
                 )
 
-    return docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, f"doc_id {kind}, digests array<long>, places array<long>, size long")
+    return docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, f"doc_id {kind}, digests array<long>, places array<long>")
 
 
 def repeated_passages(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame:
@@ -124,23 +132,24 @@ def repeated_passages(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFr
     A chunk is repeated if its digest occurs under two or more doc_ids; a passage is a run of repeated
     chunks in which at least ``least_words`` words begin, less up to a chunk and GEAR + RADIUS bytes at
     either end. Bytes are those of the UTF-8 text. Null and empty texts, and repeats within one document
-    only, give no rows; null ids are left out; rows with the same doc_id and equal text count once; an
+    only, give no rows; null ids are left out; rows with the same doc_id are one document; an
     empty table gives no rows. Only doc_id and text are read.
     """
     made = written(chunks(docs.select("doc_id", "text").where("doc_id IS NOT NULL")), "chunks")
     flat = made.select("doc_id", F.explode("digests").alias("digest"))
     shared = flat.groupBy("digest").agg(F.min("doc_id").alias("first_id"), F.max("doc_id").alias("last_id")).where("first_id != last_id").select("digest", "first_id")
-    row = F.xxhash64("digests")
-    placed = made.select("doc_id", row.alias("row"), F.posexplode("digests").alias("k", "digest"), "places", "size").select("doc_id", "row", "k", "digest", F.expr("places[k]").alias("place"), F.expr("coalesce(get(places, k + 1) >> 16, size)").alias("next"))
-    hits = written(placed.join(shared, "digest").select("doc_id", "row", "k", "place", "next", "first_id").distinct(), "repeated-chunks")
-    # consecutive numbers less their rank are equal within a run
-    own = Window.partitionBy("doc_id", "row").orderBy("k")
-    runs = hits.withColumn("run", F.col("k") - F.row_number().over(own))
-    found = runs.groupBy("doc_id", "row", "run").agg(
-        F.shiftright(F.min("place"), 16).alias("first_byte"), F.max_by("next", "k").alias("next"), F.sum(F.col("place").bitwiseAND(65535)).alias("n_words"),
+    placed = made.select("doc_id", F.explode(F.arrays_zip("digests", "places")).alias("c")).select("doc_id", F.col("c.digests").alias("digest"), F.col("c.places").alias("place"))
+    hits = placed.join(shared, "digest").select("doc_id", "place", "first_id").repartition("doc_id").dropDuplicates(["doc_id", "place"])
+    own = Window.partitionBy("doc_id").orderBy("place")
+    start, length = F.shiftright("place", 32), F.shiftright("place", 16).bitwiseAND(65535)
+    hits = hits.withColumn("start", start).withColumn("stop", start + length)
+    new = F.when(F.lag("stop").over(own) == F.col("start"), 0).otherwise(1)
+    runs = hits.withColumn("new", new).withColumn("run", F.sum("new").over(own))
+    found = runs.groupBy("doc_id", "run").agg(
+        F.min("start").alias("first_byte"), F.max("stop").alias("stop"), F.sum(F.col("place").bitwiseAND(65535)).alias("n_words"),
         F.count("*").alias("n_chunks"), F.array_sort(F.collect_set("first_id")).alias("first_doc_ids"),
     ).where(F.col("n_words") >= least_words)
     return found.select(
-        "doc_id", "first_byte", (F.col("next") - F.col("first_byte")).alias("n_bytes"), "n_words", "n_chunks", "first_doc_ids",
+        "doc_id", "first_byte", (F.col("stop") - F.col("first_byte")).alias("n_bytes"), "n_words", "n_chunks", "first_doc_ids",
         (F.array_max("first_doc_ids") == F.col("doc_id")).alias("kept"),
     )
