@@ -25,4 +25,4 @@ def query(sql: str | None = None, name: str | None = None) -> Callable[[Query],
 
 
 def load() -> None:
-    from . import directories, scans  # noqa: F401
+    from . import costs, directories, intervals, joins, scans, statistics, streams  # noqa: F401
