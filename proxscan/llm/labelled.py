@@ -21,8 +21,8 @@ def remainder(parts: int) -> Column:
     return F.crc32(F.col("doc_id").cast("string").cast("binary")) % parts
 
 
-def sample(docs: DataFrame, labels: DataFrame, label: str, parts: int, held: int, rows: int) -> tuple[list, np.ndarray]:
-    """Texts and 0/1 labels of at most ``rows`` labelled rows outside the held-out part.
+def sample(docs: DataFrame, labels: DataFrame, label: str, parts: int, held: int, rows: int) -> DataFrame:
+    """doc_id, text and 0/1 label of at most ``rows`` labelled rows outside the held-out part.
 
     The rows are chosen among the labels, so texts of no other row are moved. Rows with a null
     label or id are not learned from.
@@ -32,10 +32,29 @@ def sample(docs: DataFrame, labels: DataFrame, label: str, parts: int, held: int
         .groupBy("doc_id").agg(F.max(F.col(label).cast("int")).alias("label"))
         .orderBy(F.xxhash64(F.lit(label), "doc_id"), "doc_id").limit(rows)
     )
-    found = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "label").toArrow()
-    texts, ids, y = found.column("text"), found.column("doc_id").to_numpy(), found.column("label").to_numpy()
-    order = np.lexsort((texts.fill_null("").to_numpy(zero_copy_only=False).astype(object), ids)) if len(ids) else np.zeros(0, int)
-    return [texts.take(pa.array(order))] if len(order) else [], y[order].astype(np.float64)
+    return docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "label")
+
+
+def fitted(rows: DataFrame, fit: Callable[[list, np.ndarray], np.ndarray]) -> np.ndarray:
+    """The weights that ``fit`` finds for a sample, in one task (the sample is bounded); only weights other than 0 come to the driver."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = list(batches)
+        t = pa.Table.from_batches(held) if held else None
+        y = t.column("label").to_numpy().astype(np.float64) if t is not None else np.zeros(0)
+        w = fit([t.column("text").combine_chunks()] if len(y) else [], y)
+        used = np.append(np.flatnonzero(w[:-1]), len(w) - 1)
+        yield pa.RecordBatch.from_arrays([pa.array(used), pa.array(w[used].astype(np.float64))], ["at", "weight"])
+
+    # the order of rows must not depend on how they arrive
+    one = rows.repartition(1).sortWithinPartitions("doc_id", F.xxhash64("text"))
+    found = one.mapInArrow(run, "at long, weight double").toArrow()
+    if not len(found):
+        return fit([], np.zeros(0))
+    at = found.column("at").to_numpy()
+    w = np.zeros(int(at.max()) + 1, np.float32)
+    w[at] = found.column("weight").to_numpy()
+    return w
 
 
 def scored(docs: DataFrame, score: Callable[[np.ndarray, np.ndarray], np.ndarray], parts: int, held: int) -> DataFrame:

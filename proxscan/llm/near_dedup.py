@@ -158,7 +158,7 @@ def _compared(open_: DataFrame, texts: DataFrame, leaders: int, idf: np.ndarray,
     """Links (a, b) between the first ``leaders`` members of each bucket of ``open_`` (bucket, node, root, place)
     and all its members, and what stays open: the other members.
 
-    Members of one class are not compared. The leaders' texts come once for each run of RUN members, before
+    Members of one class are not compared, nor those that links found in the same run already join. The leaders' texts come once for each run of RUN members, before
     them; a task holds the sets of one run's leaders and one member at a time.
     """
     lead = F.col("place") <= leaders
@@ -170,24 +170,33 @@ def _compared(open_: DataFrame, texts: DataFrame, leaders: int, idf: np.ndarray,
     rows = heads.unionByName(members.where("kind = 2")).join(texts, F.col("node") == texts.id).select("bucket", "run", "kind", "node", "root", "text")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, held = None, []
+        at, held, up = None, [], {}
+
+        def top(r: int) -> int:
+            """The class of a root, with what this run has linked so far."""
+            while up.get(r, r) != r:
+                up[r] = up.get(up[r], up[r])
+                r = up[r]
+            return r
+
         for batch in batches:
             out: list[list[int]] = [[], []]
             for bucket, run, kind, node, root, text in zip(*(c.to_pylist() for c in batch.columns)):
                 if at != (bucket, run):
-                    at, held = (bucket, run), []
+                    at, held, up = (bucket, run), [], {}
                 raw = np.frombuffer(text.encode(), np.uint8)
                 _, key, weight = shingles(raw, np.array([0, len(raw)]), idf, n)
                 total = weight.sum()
                 if kind == 2 or run == 0:  # leaders meet each other in the first run
                     for other, other_root, other_key, other_weight, other_total in held:
-                        if other_root == root or min(total, other_total) < least * max(total, other_total):
+                        if min(total, other_total) < least * max(total, other_total) or top(other_root) == top(root):
                             continue
                         _, i, j = np.intersect1d(other_key, key, assume_unique=True, return_indices=True)
                         both = np.minimum(other_weight[i], weight[j]).sum()
                         if both >= least * (total + other_total - both):
                             out[0].append(other)
                             out[1].append(node)
+                            up[top(root)] = top(other_root)
                 if kind == 0:
                     held.append((node, root, key, weight, total))
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], ["a", "b"])

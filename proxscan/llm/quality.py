@@ -11,7 +11,7 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import DataFrame
 
-from .labelled import SAMPLE_ROWS, sample, scored
+from .labelled import SAMPLE_ROWS, fitted, sample, scored
 from .textvec import CLASSES, FOLD, groups, hashes, joined, mix, tokens, utf8
 
 BITS = 18
@@ -101,4 +101,4 @@ def quality_scores(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS)
     texts get the score of the bias alone; null ids are scored and never held out; repeated rows
     are scored each; without labels every score is 0.5. Only doc_id and text are read.
     """
-    return scored(docs, scorer(fit(*sample(docs, labels, "quality", PARTS, HELD, rows))), PARTS, HELD)
+    return scored(docs, scorer(fitted(sample(docs, labels, "quality", PARTS, HELD, rows), fit)), PARTS, HELD)

@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .labelled import SAMPLE_ROWS, THRESHOLD, sample, scored, with_scores
+from .labelled import SAMPLE_ROWS, THRESHOLD, fitted, sample, scored, with_scores
 from .textvec import CLASSES, FOLD, groups, hashes, mix, tokens, utf8
 
 BITS = 20
@@ -133,12 +133,12 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS)
     wordless texts have no sentences and score 0; null ids are scored and never held out; repeated
     rows are scored each; without labels scores are about 0. Only doc_id and text are read.
     """
-    return scored(docs, scorer(fit(*sample(docs, labels, "toxic", PARTS, HELD, rows))), PARTS, HELD)
+    return scored(docs, scorer(fitted(sample(docs, labels, "toxic", PARTS, HELD, rows), fit)), PARTS, HELD)
 
 
 def without_toxic(docs: DataFrame, labels: DataFrame, least: float = THRESHOLD, rows: int = SAMPLE_ROWS) -> DataFrame:
     """The rows of ``docs``, with all columns, whose score is below ``least``; scores as in toxicity_scores."""
-    w = fit(*sample(docs, labels, "toxic", PARTS, HELD, rows))
+    w = fitted(sample(docs, labels, "toxic", PARTS, HELD, rows), fit)
     name = "toxicity_score"
     while name in docs.columns:
         name = f"_{name}"
@@ -150,7 +150,7 @@ def offending_sentences(docs: DataFrame, labels: DataFrame, least: float = THRES
 
     A sentence reaches from its first word to the next sentence's first word (or the text's end).
     """
-    w = fit(*sample(docs, labels, "toxic", PARTS, HELD, rows))
+    w = fitted(sample(docs, labels, "toxic", PARTS, HELD, rows), fit)
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
