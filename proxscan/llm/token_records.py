@@ -14,6 +14,7 @@ import sys
 import uuid
 import zlib
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -63,7 +64,7 @@ class Encoder:
         self.whole = Tokenizer.from_file(path)
         spec = json.loads(self.whole.to_str())
         self.by_word = spec["normalizer"] == _NORMALIZER and spec["pre_tokenizer"] == _SPLITTER and not any(" " in a["content"] or a["lstrip"] or a["rstrip"] for a in spec["added_tokens"])
-        self.added = [a["content"] for a in spec["added_tokens"]]
+        self.heads = tuple({a["content"][:2] for a in spec["added_tokens"]})
         self.simple = re.compile("[!-~\xa1-įı-ɏ]+").fullmatch
         self.split = regex.compile(_PIECES).findall
         self.letters = byte_letters()
@@ -71,7 +72,7 @@ class Encoder:
         self.pieces: dict[str, tuple] = {}
 
     def word(self, w: str) -> tuple:
-        if not self.simple(w) or any(a[:2] in w for a in self.added):
+        if not self.simple(w) or any(map(w.__contains__, self.heads)):
             return tuple(self.whole.encode(w, add_special_tokens=False).ids)
         ids: tuple = ()
         for p in self.split(w.lower()):
@@ -86,17 +87,14 @@ class Encoder:
     def __call__(self, text: str) -> list[int]:
         if not self.by_word:
             return self.whole.encode(text, add_special_tokens=False).ids
-        ids: list[int] = []
-        words = self.words
         # the splitter's own white space: Python's split() parts at four more control characters
-        for w in text.split() if not re.search(_ODD, text) else re.split(_SPACE, text):
-            got = words.get(w)
-            if got is None:
-                if len(words) >= REMEMBERED:
-                    words.clear()
-                got = words[w] = self.word(w)
-            ids += got
-        return ids
+        parts = text.split() if not re.search(_ODD, text) else re.split(_SPACE, text)
+        words = self.words
+        if len(words) >= REMEMBERED:
+            words.clear()
+        for w in set(parts).difference(words):
+            words[w] = self.word(w)
+        return list(chain.from_iterable(map(words.__getitem__, parts)))
 
 
 _SPACE = "[\t-\r \x85\xa0  -     　]+"
