@@ -142,12 +142,15 @@ def inner_nodes(directory: SplitDirectory) -> DataFrame:
     )
 
 
-def paginate(directory: SplitDirectory, page_levels: int = 4) -> DataFrame:
-    """bucket_id, page_level, page_prefix: the directory's levels are cut every ``page_levels``; the subtree below a cut is one external page, the top stays in memory."""
-    cut = F.floor((F.col("level") - 1) / page_levels).cast("int") * page_levels
-    return directory.buckets.select("bucket_id", "level", "prefix", F.greatest(cut, F.lit(0)).alias("page_level")).withColumn(
-        "page_prefix", F.expr("shiftright(prefix, cast(level - page_level as int))")
-    ).drop("prefix")
+def paginate(directory: SplitDirectory, references: int = 21) -> DataFrame:
+    """bucket_id, level, page_level, page_prefix: each external page is a largest subtree with at most ``references``
+    buckets (a page is cut like a bucket is); what is above the pages stays in memory. Where the parent has too many
+    buckets and a bucket has no subtree, it is a page of its own."""
+    small = inner_nodes(directory).where(F.col("n_buckets") <= references).select("node_level", "node_prefix")
+    up = directory.buckets.where("level > 0").select("bucket_id", "level", "prefix", F.explode(F.expr("sequence(0, level - 1)")).alias("node_level"))
+    top = up.withColumn("node_prefix", F.expr("shiftright(prefix, cast(level - node_level as int))")).join(small, ["node_level", "node_prefix"]).groupBy("bucket_id").agg(F.min("node_level").alias("top"))
+    pages = directory.buckets.select("bucket_id", "level", "prefix").join(top, "bucket_id", "left").withColumn("page_level", F.coalesce("top", "level"))
+    return pages.withColumn("page_prefix", F.expr("shiftright(prefix, cast(level - page_level as int))")).select("bucket_id", "level", "page_level", "page_prefix")
 
 
 def locate(directory: SplitDirectory, points: DataFrame, spec: PointSpec | None = None) -> DataFrame:

@@ -72,9 +72,12 @@ def dir_utilisation(spark, sf_dir):
     return _uniform(spark, sf_dir).stats()
 
 
-@query(f"""WITH {UNIFORM} SELECT page_level, page_prefix, count(*) AS n_references FROM (SELECT CAST(greatest(((level - 1) // 4) * 4, 0) AS BIGINT) AS page_level, prefix >> (level - greatest(((level - 1) // 4) * 4, 0)) AS page_prefix FROM buckets) GROUP BY ALL""")
+@query(f"""WITH {UNIFORM}, up AS (SELECT bucket_id, prefix, level, node_level, prefix >> (level - node_level)::INT AS node_prefix FROM (SELECT bucket_id, prefix, level, unnest(range(0, level)) AS node_level FROM buckets)),
+small AS (SELECT node_level, node_prefix FROM up GROUP BY ALL HAVING count(*) <= 21),
+top AS (SELECT bucket_id, min(up.node_level) AS top FROM up JOIN small ON up.node_level = small.node_level AND up.node_prefix = small.node_prefix GROUP BY bucket_id)
+SELECT CAST(coalesce(top, level) AS BIGINT) AS page_level, prefix >> (level - coalesce(top, level))::INT AS page_prefix, count(*) AS n_references FROM buckets LEFT JOIN top USING (bucket_id) GROUP BY ALL""")
 def dir_pages(spark, sf_dir):
-    pages = p.paginate(_uniform(spark, sf_dir), 4)
+    pages = p.paginate(_uniform(spark, sf_dir))
     return pages.groupBy(F.col("page_level").cast("bigint").alias("page_level"), "page_prefix").agg(F.count("*").alias("n_references"))
 
 
