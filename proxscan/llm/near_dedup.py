@@ -31,7 +31,7 @@ ROWS, BANDS = 3, 8
 #: Cells of the hashed table of document frequencies.
 CELL_BITS = 18
 #: Members of a bucket that lead it in one round (the first round has one leader), and members compared with them in one run of rows.
-LEADERS, RUN = 128, 256
+LEADERS, RUN = 512, 1024
 _QUANTILES = 16
 _WORDS = np.where(CLASSES == 1, 1, 0).astype(np.uint8)
 
@@ -167,7 +167,7 @@ def _compared(open_: DataFrame, texts: DataFrame, leaders: int, idf: np.ndarray,
     heads = placed.where(lead).select("bucket", F.explode(F.expr("sequence(0, runs - 1)")).alias("run"), F.lit(0).alias("kind"), "node", "root")
     members = placed.select("bucket", F.pmod(F.xxhash64("node"), F.col("runs")).cast("int").alias("run"), F.when(lead, 1).otherwise(2).alias("kind"), "node", "root")
     # a leader is also a member of its own run, but its text is needed once there
-    rows = heads.unionByName(members.where("kind = 2")).join(texts, F.col("node") == texts.id).select("bucket", "run", "kind", "node", "root", "text")
+    rows = heads.unionByName(members.where("kind = 2")).hint("merge").join(texts, F.col("node") == texts.id).select("bucket", "run", "kind", "node", "root", "text")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, held, up = None, [], {}
@@ -222,7 +222,7 @@ def near_duplicate_classes(docs: DataFrame, n: int = SHINGLE, least: float = SIM
     shared = cells.groupBy("bucket").agg(F.count("*").alias("k")).where("k > 1").select("bucket")
     open_ = written(cells.join(shared, "bucket"), "buckets")
     candidates = open_.select(F.col("node").alias("id")).distinct()
-    wanted = docs.select(F.col("doc_id").cast("bigint").alias("id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).join(candidates, "id")
+    wanted = docs.select(F.col("doc_id").cast("bigint").alias("id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).join(candidates.hint("merge"), "id")  # the same plan at every size
     texts = written(wanted, "candidate-texts")
     links = roots = None
     leaders = 1
