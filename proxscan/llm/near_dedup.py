@@ -32,6 +32,9 @@ ROWS, BANDS = 3, 8
 CELL_BITS = 18
 #: Members of a bucket that lead it in one round (the first round has one leader), and members compared with them in one run of rows.
 LEADERS, RUN = 512, 1024
+#: Bits of a shingle's hash; those above them number the text, so that many texts can be worked on together.
+KEY_BITS = 54
+_TEXTS = 1 << 64 - KEY_BITS
 _QUANTILES = 16
 _WORDS = np.where(CLASSES == 1, 1, 0).astype(np.uint8)
 
@@ -63,10 +66,12 @@ def inverse_frequencies(found: np.ndarray) -> np.ndarray:
 
 
 def shingles(buf: np.ndarray, offsets: np.ndarray, idf: np.ndarray, n: int = SHINGLE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Weighted sets of several texts: text index, shingle hash (54 bits), weight; sorted by text and hash.
+    """Weighted sets of at most _TEXTS texts: text index, shingle hash (KEY_BITS), weight; sorted by text and hash.
 
     A text of fewer words, but not none, is one shingle of all its words.
     """
+    if len(offsets) - 1 > _TEXTS:
+        raise ValueError(f"{len(offsets) - 1} texts at once, {_TEXTS} at most")
     starts, ends, doc, _ = tokens(buf, offsets, _WORDS)
     if not len(starts):
         return np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros(0)
@@ -80,12 +85,12 @@ def shingles(buf: np.ndarray, offsets: np.ndarray, idf: np.ndarray, n: int = SHI
         own = np.flatnonzero(doc == k)
         key, _ = joined(h[own], doc[own], len(own))
         keys, weight, owner = np.append(keys, key), np.append(weight, word[own].mean()), np.append(owner, k)
-    local = owner.astype(np.uint64) << np.uint64(54) | keys >> np.uint64(10)
+    local = owner.astype(np.uint64) << np.uint64(KEY_BITS) | keys >> np.uint64(64 - KEY_BITS)
     order = np.argsort(local, kind="stable")
     local, weight = local[order], weight[order]
     first = np.flatnonzero(np.append(True, local[1:] != local[:-1]))
     times = np.diff(np.append(first, len(local)))
-    return (local[first] >> np.uint64(54)).astype(np.int64), local[first] & np.uint64((1 << 54) - 1), weight[first] * times
+    return (local[first] >> np.uint64(KEY_BITS)).astype(np.int64), local[first] & np.uint64((1 << KEY_BITS) - 1), weight[first] * times
 
 
 def gamma_tables() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -135,7 +140,7 @@ def signatures(docs: DataFrame, idf: np.ndarray, n: int = SHINGLE, rows: int = R
             buf, offsets = utf8(batch.column(3))
             found = np.zeros((len(batch), bands), np.uint64)
             worded = np.zeros(len(batch), bool)
-            for a, b in groups(offsets, 1 << 19):
+            for a, b in groups(offsets, 1 << 19, _TEXTS):
                 owner, key, weight = shingles(buf[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], idf, n)
                 if not len(owner):
                     continue

@@ -56,12 +56,12 @@ def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return held[ends[0] : ends[-1]], ends - ends[0]
 
 
-def groups(offsets: np.ndarray, limit: int = GROUP_BYTES) -> Iterator[tuple[int, int]]:
-    """Ranges of texts of at most ``limit`` bytes together, or of one text."""
+def groups(offsets: np.ndarray, limit: int = GROUP_BYTES, most: int | None = None) -> Iterator[tuple[int, int]]:
+    """Ranges of at most ``most`` texts of at most ``limit`` bytes together, or of one text."""
     first, n = 0, len(offsets) - 1
     while first < n:
         last = int(np.searchsorted(offsets, offsets[first] + limit, side="right")) - 1
-        last = min(n, max(first + 1, last))
+        last = min(n, max(first + 1, last), first + (most or n))
         yield first, last
         first = last
 

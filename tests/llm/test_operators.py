@@ -171,6 +171,36 @@ def test_near_duplicates(spark, docs, none, rows):
     assert left.columns == docs.columns and sorted(r["doc_id"] for r in left.collect() if r["doc_id"] is not None) == sorted({c for c in classes.values() if c is not None})
 
 
+def test_near_duplicates_of_many_short_texts_in_one_batch(spark):
+    rng = random.Random(8)
+    texts = [prose(rng, rng.randrange(1, 45)) if k % 7 else ("", None)[k % 2] for k in range(2600)]
+    for k in range(400):  # near copies of texts before and behind the 1,024th
+        words = prose(rng, 40).split()
+        texts[3 + 6 * k] = " ".join(words)
+        texts.append(" ".join([*words[:-1], "changed"]))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
+    idf = near_dedup.inverse_frequencies(near_dedup.document_frequencies(docs))
+    sets, owners = [], collections.defaultdict(list)
+    for k, text in enumerate(texts):
+        raw = np.frombuffer((text or "").encode(), np.uint8)
+        _, key, weight = near_dedup.shingles(raw, np.array([0, len(raw)]), idf)
+        sets.append(dict(zip(key.tolist(), weight.tolist())))
+        for x in key.tolist() or ["no words"]:
+            owners[x].append(k)
+    root = list(range(len(texts)))
+
+    def top(k):
+        return k if root[k] == k else top(root[k])
+
+    for a, b in {(a, b) for at in owners.values() for b in at for a in at if a < b}:
+        both = sum(min(w, sets[b].get(x, 0)) for x, w in sets[a].items())
+        if (texts[a] or "") == (texts[b] or "") or sets[a] and both >= 0.8 * (sum(sets[a].values()) + sum(sets[b].values()) - both):
+            root[max(top(a), top(b))] = min(top(a), top(b))
+    expected = {k: top(k) for k in range(len(texts))}
+    assert sum(expected[2600 + k] == 3 + 6 * k for k in range(400)) > 380
+    assert {r["doc_id"]: r["class_id"] for r in near_dedup.near_duplicate_classes(docs).collect()} == expected
+
+
 def test_samples_agree_like_similarity():
     rng = np.random.default_rng(1)
     key = np.arange(400, dtype=np.uint64)
