@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 P2 = (0.108, 0.587)
+#: Objects of the published tables; only comparisons with those pass it as ``upto``.
 N_UNIFORM = 100_000
 #: Of the boxes: summed area over the area of the space.
 AREA_RATIO = 2.5
@@ -21,10 +22,15 @@ def uniform(key: str, j: int, salt: str = "") -> Column:
     return F.conv(F.substring(F.md5(text.cast("binary")), 8 * j + 1, 8), 16, 10).cast("double") / F.lit(4294967296.0)
 
 
-def uniform_points(spark: SparkSession, sf_dir: str, k: int = 2) -> DataFrame:
-    """id, x, y, ...: up to 100,000 uniform points; with the order's other columns."""
+def _orders(spark: SparkSession, sf_dir: str, upto: int | None) -> DataFrame:
+    orders = table(spark, sf_dir, "orders")
+    return orders if upto is None else orders.where(F.col("o_orderkey") < upto)
+
+
+def uniform_points(spark: SparkSession, sf_dir: str, k: int = 2, upto: int | None = None) -> DataFrame:
+    """id, x, y, ...: a uniform point for each order (of those below ``upto``); with the order's other columns."""
     names = ["x", "y", "z", "u4", "u5", "u6", "u7", "u8"][:k]
-    orders = table(spark, sf_dir, "orders").where(F.col("o_orderkey") < N_UNIFORM)
+    orders = _orders(spark, sf_dir, upto)
     cols = [uniform("o_orderkey", d % 4, "" if d < 4 else "a").alias(n) for d, n in enumerate(names)]
     return orders.select(F.col("o_orderkey").alias("id"), *cols, "o_orderpriority", "o_orderstatus", "o_totalprice", "o_custkey")
 
@@ -33,9 +39,9 @@ def box_half(n: int, k: int) -> float:
     return (AREA_RATIO / n) ** (1.0 / k)
 
 
-def uniform_boxes(spark: SparkSession, sf_dir: str, k: int = 2, n: int | None = None) -> DataFrame:
-    """id, lo0, hi0, ...: boxes with uniform centers and half extensions in [0, H], so that their summed volume is about 2.5."""
-    orders = table(spark, sf_dir, "orders").where(F.col("o_orderkey") < N_UNIFORM)
+def uniform_boxes(spark: SparkSession, sf_dir: str, k: int = 2, n: int | None = None, upto: int | None = None) -> DataFrame:
+    """id, lo0, hi0, ... of each order (of those below ``upto``): boxes with uniform centers and half extensions in [0, H], so that their summed volume is about 2.5."""
+    orders = _orders(spark, sf_dir, upto)
     n = orders.count() if n is None else n
     h = box_half(n, k)
     df = orders.select(F.col("o_orderkey").alias("id"), *[uniform("o_orderkey", d).alias(f"c{d}") for d in range(k)], *[(F.lit(h) * (uniform("o_orderkey", 2 + d) if k < 3 else uniform("o_orderkey", d, "a"))).alias(f"h{d}") for d in range(k)])
