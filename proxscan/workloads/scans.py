@@ -324,7 +324,7 @@ def json_restriction(spark, sf_dir):
 
 @query(f"SELECT o_orderkey AS id, CAST(date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) AS BIGINT) AS day, CAST(year(o_orderdate) * 100 + month(o_orderdate) AS BIGINT) AS month FROM orders WHERE o_orderkey < 2000")
 def time_axis_days(spark, sf_dir):
-    o = i.table(spark, sf_dir, "orders").where("o_orderkey < 2000")
+    o = i.table(spark, sf_dir, "orders")
     return o.select(F.col("o_orderkey").alias("id"), F.datediff(F.col("o_orderdate").cast("date"), F.lit("1995-01-01").cast("date")).cast("bigint").alias("day"), (F.year("o_orderdate") * 100 + F.month("o_orderdate")).cast("bigint").alias("month"))
 
 
@@ -353,7 +353,7 @@ def sql_box_functions(spark, sf_dir):
     from ..sources.sql import register
 
     register(spark)
-    i.uniform_boxes(spark, sf_dir).where("id < 5000").createOrReplaceTempView("px_boxes")
+    i.uniform_boxes(spark, sf_dir).createOrReplaceTempView("px_boxes")
     at = f"lo0, lo1, hi0, hi1, {P[0]}D, {P[1]}D"
     return spark.sql(f"SELECT id, CAST(floor(box_mindist2d({at}) * 1000000D) AS BIGINT) AS mind_u, CAST(floor(box_maxdist2d({at}) * 1000000D) AS BIGINT) AS maxd_u FROM px_boxes")
 

@@ -1,6 +1,7 @@
 """Registered queries read their whole tables, whatever the ids."""
 
 import datetime
+import math
 
 import pytest
 
@@ -28,3 +29,16 @@ def test_published_number_is_an_argument(spark, sf_dir):
     below = [k for k in KEYS if k < inputs.N_UNIFORM]
     for made in (inputs.uniform_points, inputs.uniform_boxes):
         assert sorted(r["id"] for r in made(spark, sf_dir, upto=inputs.N_UNIFORM).collect()) == below
+
+
+def test_projections_give_every_order(spark, sf_dir):
+    days = {r["id"]: (r["day"], r["month"]) for r in workloads.QUERIES["time_axis_days"](spark, sf_dir).collect()}
+    assert days == {k: ((datetime.date(1996, 2, 1 + n) - datetime.date(1995, 1, 1)).days, 199602) for n, k in enumerate(KEYS)}
+    boxes = {r["id"]: r for r in inputs.uniform_boxes(spark, sf_dir).collect()}
+    got = workloads.QUERIES["sql_box_functions"](spark, sf_dir).collect()
+    assert sorted(r["id"] for r in got) == KEYS
+    for r in got:
+        b = boxes[r["id"]]
+        sides = [(b[f"lo{d}"], b[f"hi{d}"], v) for d, v in enumerate(inputs.P2)]
+        least, most = (math.hypot(*(f(lo, hi, v) for lo, hi, v in sides)) for f in (lambda lo, hi, v: max(lo - v, v - hi, 0.0), lambda lo, hi, v: max(abs(v - lo), abs(v - hi))))
+        assert abs(r["mind_u"] - least * 1e6) <= 1 and abs(r["maxd_u"] - most * 1e6) <= 1
