@@ -127,11 +127,12 @@ def chunks(docs: DataFrame) -> DataFrame:
 
 def repeated_passages(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame:
     """Passages that documents share, one row for each place: doc_id, first_byte, n_bytes, n_words, n_chunks,
-    first_doc_ids (of each chunk the least doc_id that has it, distinct and sorted), kept (this document has them first).
+    first_doc_ids (of each chunk the least doc_id that has it, distinct and sorted), kept (all chunks are first here).
 
     A chunk is repeated if its digest occurs under two or more doc_ids; a passage is a run of repeated
     chunks in which at least ``least_words`` words begin, less up to a chunk and GEAR + RADIUS bytes at
-    either end. Bytes are those of the UTF-8 text. Null and empty texts, and repeats within one document
+    either end. A passage of which some chunks are first here and others not comes in parts, one row each,
+    however few words a part has. Bytes are those of the UTF-8 text. Null and empty texts, and repeats within one document
     only, give no rows; null ids are left out; rows with the same doc_id are one document; an
     empty table gives no rows. Only doc_id and text are read.
     """
@@ -144,12 +145,12 @@ def repeated_passages(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFr
     start, length = F.shiftright("place", 32), F.shiftright("place", 16).bitwiseAND(65535)
     hits = hits.withColumn("start", start).withColumn("stop", start + length)
     new = F.when(F.lag("stop").over(own) == F.col("start"), 0).otherwise(1)
-    runs = hits.withColumn("new", new).withColumn("run", F.sum("new").over(own))
-    found = runs.groupBy("doc_id", "run").agg(
+    turn = F.when((F.col("new") == 0) & (F.lag("kept").over(own) == F.col("kept")), 0).otherwise(1)
+    hits = hits.withColumn("kept", F.col("first_id") == F.col("doc_id"))
+    runs = hits.withColumn("new", new).withColumn("turn", turn).withColumn("run", F.sum("new").over(own)).withColumn("part", F.sum("turn").over(own))
+    parts = runs.groupBy("doc_id", "run", "part").agg(
         F.min("start").alias("first_byte"), F.max("stop").alias("stop"), F.sum(F.col("place").bitwiseAND(65535)).alias("n_words"),
-        F.count("*").alias("n_chunks"), F.array_sort(F.collect_set("first_id")).alias("first_doc_ids"),
-    ).where(F.col("n_words") >= least_words)
-    return found.select(
-        "doc_id", "first_byte", (F.col("stop") - F.col("first_byte")).alias("n_bytes"), "n_words", "n_chunks", "first_doc_ids",
-        (F.array_max("first_doc_ids") == F.col("doc_id")).alias("kept"),
+        F.count("*").alias("n_chunks"), F.array_sort(F.collect_set("first_id")).alias("first_doc_ids"), F.first("kept").alias("kept"),
     )
+    found = parts.withColumn("passage_words", F.sum("n_words").over(Window.partitionBy("doc_id", "run"))).where(F.col("passage_words") >= least_words)
+    return found.select("doc_id", "first_byte", (F.col("stop") - F.col("first_byte")).alias("n_bytes"), "n_words", "n_chunks", "first_doc_ids", "kept")

@@ -110,6 +110,21 @@ def test_chunks_and_passages(docs, none, rows):
     assert substring_dedup.repeated_passages(none).count() == 0
 
 
+def test_passages_first_elsewhere_are_not_kept(spark):
+    rng = random.Random(9)
+    shared, rest, tail = prose(rng, 120), prose(rng, 120), prose(rng, 120)
+    copy = f"{rest} {shared} {tail}"
+    docs = spark.createDataFrame([(3, prose(rng, 50) + " " + shared + " " + prose(rng, 50)), (500, copy), (501, copy)], "doc_id long, text string")
+    got = substring_dedup.repeated_passages(docs).collect()
+    for r in got:
+        assert r["kept"] == (r["first_doc_ids"] == [r["doc_id"]]) and (r["kept"] or r["doc_id"] not in r["first_doc_ids"])
+    of = {k: sorted((r["first_byte"], r["n_bytes"], r["kept"]) for r in got if r["doc_id"] == k) for k in (3, 500, 501)}
+    assert [k for *_, k in of[3]] == [True] and [k for *_, k in of[500]] == [True, False, True] and not any(k for *_, k in of[501])
+    assert sum(n for _, n, _ in of[500]) == sum(n for _, n, _ in of[501]) == len(copy.encode())
+    at, n, _ = of[500][1]
+    assert len(rest) <= at < len(rest) + 200 and at + n <= len(rest) + 2 + len(shared) and n > len(shared) - 400
+
+
 def brute_contamination(rows, items):
     words = lambda t: re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
     wins = {(i, tuple(w[k : k + 13])) for i, t in items for w in [words(t)] for k in range(max(1, len(w) - 12)) if w}
