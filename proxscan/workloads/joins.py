@@ -80,6 +80,14 @@ def interval_overlap_join(spark, sf_dir):
     return j.interval_overlap_join(a, b, 0.1).select("a_id", "b_id")
 
 
+@query()
+def interval_overlap_join_events(spark, sf_dir):
+    """The whole table against itself: ordered pairs of different events whose minutes (ts to 60 s later, ends included) meet."""
+    at = F.unix_micros(F.col("ts").cast("timestamp")) / F.lit(1000000.0)
+    a, b = (i.table(spark, sf_dir, "events").select(F.col("event_id").alias(f"{n}_id"), at.alias(f"{n}_lo"), (at + 60.0).alias(f"{n}_hi")) for n in "ab")
+    return j.interval_overlap_join(a, b, 60.0).where("a_id != b_id").select("a_id", "b_id")
+
+
 @query(f"WITH {UNIFORM} SELECT q AS region, bucket_id FROM (VALUES (0, 0.1::DOUBLE, 0.2::DOUBLE), (1, 0.3::DOUBLE, 0.7::DOUBLE), (2, 0.85::DOUBLE, 0.9::DOUBLE)) v(q, a, b), buckets WHERE lo0 <= b AND hi0 >= a AND lo1 <= b AND hi1 >= a")
 def range_join_nodes(spark, sf_dir):
     """Query regions against bucket regions: the few regions are the broadcast side."""

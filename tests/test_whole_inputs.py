@@ -2,6 +2,7 @@
 
 import datetime
 import math
+import random
 
 import pytest
 
@@ -42,3 +43,12 @@ def test_projections_give_every_order(spark, sf_dir):
         sides = [(b[f"lo{d}"], b[f"hi{d}"], v) for d, v in enumerate(inputs.P2)]
         least, most = (math.hypot(*(f(lo, hi, v) for lo, hi, v in sides)) for f in (lambda lo, hi, v: max(lo - v, v - hi, 0.0), lambda lo, hi, v: max(abs(v - lo), abs(v - hi))))
         assert abs(r["mind_u"] - least * 1e6) <= 1 and abs(r["maxd_u"] - most * 1e6) <= 1
+
+
+def test_overlap_join_of_whole_tables(spark, tmp_path):
+    rng = random.Random(3)
+    start = datetime.datetime(2024, 1, 1)
+    at = {k: rng.randrange(3_000) * 1000 for k in range(150)} | {150: 0, 151: 60_000, 152: 120_001}
+    spark.createDataFrame([(k, start + datetime.timedelta(milliseconds=ms)) for k, ms in at.items()], "event_id long, ts timestamp_ntz").write.parquet(f"{tmp_path}/events.parquet")
+    got = [(r["a_id"], r["b_id"]) for r in workloads.QUERIES["interval_overlap_join_events"](spark, str(tmp_path)).collect()]
+    assert sorted(got) == sorted((a, b) for a in at for b in at if a != b and abs(at[a] - at[b]) <= 60_000)
