@@ -33,8 +33,8 @@ def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def shard(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """A uniform shuffle into shards of equal size: the place of each row, by doc_id."""
-    return sharding.uniform_shards(docs)
+    """A uniform shuffle into shards of equal size: whole rows, with _shard and _slot."""
+    return sharding.sharded_rows(docs)
 
 
 STAGES = [

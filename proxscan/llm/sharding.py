@@ -7,7 +7,7 @@
 3. A row's place in its partition and the partition's line of the matrix give its shard.
 4. After the exchange the rows of a shard are permuted again, in many small random buckets.
 
-All of it is DataFrame and SQL expressions; text never leaves the scan.
+All of it is DataFrame and SQL expressions. Whole rows go through both permutations and the exchange.
 """
 
 from __future__ import annotations
@@ -94,39 +94,46 @@ def communication_matrix(counts: DataFrame, capacities: list[int], top: int, see
     return nodes.withColumnRenamed("node", "pid")
 
 
-def uniform_shards(docs: DataFrame, shards: int = SHARDS, seed: int = SEED, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def sharded_rows(docs: DataFrame, shards: int = SHARDS, seed: int = SEED, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Deal all rows of ``docs`` into ``shards`` shards of sizes at most one apart, as a uniform shuffle.
 
-    Returns doc_id, size (UTF-8 bytes plus 8; null text: 8), text_crc32 (null: as empty), law,
-    shard, slot (0.. without gaps in each shard) and grown_shard (null). Null ids, repeated rows
-    and ties are kept, each row in one place; an empty table gives no rows. Other columns of
-    ``docs``, whatever their names, are not read.
+    Returns all columns of ``docs``, whatever their names, and _shard and _slot (0.. without gaps in each shard). Null
+    ids, repeated rows and ties are kept, each row in one place; an empty table gives no rows.
     """
     text = F.coalesce(F.col(text_col).cast("string"), F.lit("")).cast("binary")
-    slim = docs.select(F.col(id_col).alias("doc_id"), (F.octet_length(text).cast("bigint") + 8).alias("size"), F.crc32(text).alias("text_crc32"))
-    local = F.xxhash64(F.lit(seed), "doc_id", "text_crc32", "size")
+    local = F.xxhash64(F.lit(seed), F.col(id_col), F.crc32(text), F.octet_length(text).cast("bigint") + 8)
     placed = written(
-        slim.withColumn("key", local).sortWithinPartitions("key", "doc_id", "text_crc32", "size")
-        .select("doc_id", "size", "text_crc32", F.monotonically_increasing_id().alias("place")),
+        docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), local.alias("key")).sortWithinPartitions("key")
+        .select("row", F.monotonically_increasing_id().alias("place")),
         "shard-rows",
-    ).select("doc_id", "size", "text_crc32", F.shiftright("place", _LOCAL_BITS).alias("pid"), F.col("place").bitwiseAND((1 << _LOCAL_BITS) - 1).alias("pos"))
+    ).select("row", F.shiftright("place", _LOCAL_BITS).alias("pid"), F.col("place").bitwiseAND((1 << _LOCAL_BITS) - 1).alias("pos"))
     n, last = placed.agg(F.count("*"), F.max("pid")).first()
     capacities = [n // shards + (j < n % shards) for j in range(shards)]
     counts = placed.groupBy("pid").agg(F.count("*").alias("n"))
-    matrix = communication_matrix(counts, capacities, (last or 0) + 1, seed)
+    matrix = written(communication_matrix(counts, capacities, (last or 0) + 1, seed), "shard-matrix")
     ends = F.expr("transform(sequence(1, size(c)), i -> aggregate(slice(c, 1, i), 0L, (a, x) -> a + x))")
     buckets = max(LEAST_BUCKETS, -(-n // (shards * BUCKET_ROWS)))
-    key = F.xxhash64(F.lit(seed + 1), "doc_id", "text_crc32", "size", "pid", "pos")
+    # one line a partition of the input: broadcast, so that the rows move once only, to their shards
     dealt = (
-        placed.join(matrix.select("pid", ends.alias("ends")), "pid")
-        .select("doc_id", "size", "text_crc32", F.expr("size(filter(ends, e -> e <= pos))").alias("shard"), key.alias("key"))
+        placed.join(F.broadcast(matrix.select("pid", ends.alias("ends"))), "pid")
+        .select("row", "pid", "pos", F.expr("size(filter(ends, e -> e <= pos))").alias("shard"), F.xxhash64(F.lit(seed + 1), "pid", "pos").alias("key"))
         .withColumn("bucket", F.pmod(F.shiftright("key", 20), F.lit(buckets)))
     )
-    dealt = written(dealt, "shard-dealt")
     before = Window.partitionBy("shard").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = dealt.groupBy("shard", "bucket").agg(F.count("*").alias("k")).select("shard", "bucket", F.coalesce(F.sum("k").over(before), F.lit(0)).alias("before"))
-    inside = F.row_number().over(Window.partitionBy("shard", "bucket").orderBy("key", "doc_id", "text_crc32"))
-    return dealt.withColumn("inside", inside).join(offsets, ["shard", "bucket"]).select(
-        "doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard",
-        (F.col("before") + F.col("inside") - 1).cast("bigint").alias("slot"), F.lit(None).cast("int").alias("grown_shard"),
+    sizes = dealt.groupBy("shard", "bucket").agg(F.count("*").alias("k"))
+    offsets = written(sizes.select("shard", "bucket", F.coalesce(F.sum("k").over(before), F.lit(0)).alias("before")), "shard-offsets")
+    inside = F.row_number().over(Window.partitionBy("shard", "bucket").orderBy("key", "pid", "pos"))
+    return dealt.withColumn("inside", inside).join(F.broadcast(offsets), ["shard", "bucket"]).select(
+        "row.*", F.col("shard").alias("_shard"), (F.col("before") + F.col("inside") - 1).cast("bigint").alias("_slot")
+    )
+
+
+def uniform_shards(docs: DataFrame, shards: int = SHARDS, seed: int = SEED, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """What lies where in sharded_rows: doc_id, size (UTF-8 bytes plus 8; null text: 8), text_crc32 (null: as empty), law,
+    shard, slot and grown_shard (null), from the rows that came to the shards."""
+    rows = sharded_rows(docs, shards, seed, id_col, text_col)
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit("")).cast("binary")
+    return rows.select(
+        F.col(id_col).alias("doc_id"), (F.octet_length(text).cast("bigint") + 8).alias("size"), F.crc32(text).alias("text_crc32"), F.lit("rows").alias("law"),
+        F.col("_shard").alias("shard"), F.col("_slot").alias("slot"), F.lit(None).cast("int").alias("grown_shard"),
     )

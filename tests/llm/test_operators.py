@@ -55,6 +55,18 @@ def test_sharding(docs, none, rows):
     assert sharding.uniform_shards(none, 5).count() == 0
 
 
+def test_sharded_rows_are_whole(docs, none, rows):
+    twice = docs.unionByName(docs.where("doc_id < 9"))
+    got = sharding.sharded_rows(twice, 5)
+    assert got.columns == [*docs.columns, "_shard", "_slot"] and sharding.sharded_rows(none, 5).count() == 0
+    found = got.collect()
+    expected = collections.Counter(tuple(r) for r in [*rows, *(r for r in rows if r[0] is not None and r[0] < 9)])
+    assert collections.Counter(tuple(r)[:-2] for r in found) == expected
+    assert len({(r["_shard"], r["_slot"]) for r in found}) == len(found)
+    slots = [sorted(r["_slot"] for r in found if r["_shard"] == s) for s in range(5)]
+    assert all(x == list(range(len(x))) for x in slots) and max(map(len, slots)) - min(map(len, slots)) <= 1
+
+
 def test_hypergeometric_law(spark):
     from math import comb
 
@@ -311,3 +323,11 @@ def test_pipeline_stages(spark, tmp_path):
     out = corpus_pipeline.run(spark, d).collect()
     kept = {r["doc_id"] for r in out}
     assert 61 not in kept and 62 not in kept and len(kept) > 30
+
+
+def test_pipeline_ends_with_whole_rows(spark, docs):
+    import corpus_pipeline
+
+    out = corpus_pipeline.STAGES[-1][1](spark, docs, "")
+    assert out.columns == [*docs.columns, "_shard", "_slot"]
+    assert collections.Counter(tuple(r)[:-2] for r in out.collect()) == collections.Counter(map(tuple, docs.collect()))
