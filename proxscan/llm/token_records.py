@@ -8,7 +8,6 @@ number of ids, so records can be read in any order. Files follow each other in a
 from __future__ import annotations
 
 import json
-import re
 import struct
 import sys
 import uuid
@@ -23,10 +22,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .storage import new_folder, written
+from .textvec import groups, utf8
 
 END_ID = 1
-#: Words and pieces that one worker remembers before it forgets all and starts again.
-REMEMBERED = 500_000
+#: Pieces that one worker remembers before it keeps only the half it needs most; new ones that are encoded together.
+REMEMBERED, LEARNED = 300_000, 30_000
+#: Bytes of texts that are encoded together.
+GROUP = 1 << 21
 #: Added to a rotated checksum, so that checksums of data that hold checksums stay telling; fixed value.
 MASK = 0xA282EAD8
 #: A record's head (length, its checksum) and the start of its body (id given, id, bytes of one token id).
@@ -50,55 +52,161 @@ def byte_letters() -> dict[int, int]:
     return {b: b for b in plain} | {b: 256 + k for k, b in enumerate(rest)}
 
 
+class Ragged:
+    """Lists of ids by name, held as one array: a name's code says where its list is."""
+
+    def __init__(self) -> None:
+        self.code: dict[str, int] = {}
+        self.ids, self.size, self.first, self.asked = (np.zeros(0, np.int32) for _ in range(4))
+
+    def add(self, names: list[str], ids: np.ndarray, size: np.ndarray) -> None:
+        self.code.update(zip(names, range(len(self.code), len(self.code) + len(names))))
+        self.first = np.append(self.first, (len(self.ids) + np.cumsum(size) - size).astype(np.int32))
+        self.ids, self.size = np.append(self.ids, ids.astype(np.int32)), np.append(self.size, size.astype(np.int32))
+        self.asked = np.append(self.asked, np.zeros(len(names), np.int32))
+
+    def trimmed(self, most: int) -> None:
+        """Where more than ``most`` names are held, keep the half that was asked for most often."""
+        if len(self.code) <= most:
+            return
+        kept = np.sort(np.argsort(-self.asked, kind="stable")[: most // 2])
+        kept = kept[self.asked[kept] > 1]
+        names, ids, size = list(self.code), self.gathered(kept)[0], self.size[kept]
+        names = [names[k] for k in kept.tolist()]
+        self.__init__()
+        self.add(names, ids, size)
+
+    def codes(self, names: list[str]) -> np.ndarray:
+        return np.fromiter(map(self.code.__getitem__, names), np.int32, len(names))
+
+    def gathered(self, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The lists of the codes, one after another, and where each begins (and the last ends)."""
+        n = self.size[codes]
+        upto = np.append(0, np.cumsum(n, dtype=np.int64))
+        return self.ids[np.arange(upto[-1]) + np.repeat(self.first[codes] - upto[:-1], n)], upto
+
+
+def _kinds() -> np.ndarray:
+    """Of each byte: 0 white space, 1 letter (of ASCII, or a byte of U+00C0 to U+00FF), 2 digit, 3 other ASCII, 4 anything else."""
+    table = np.full(256, 4, np.uint8)
+    table[33:127] = 3
+    table[[9, 10, 11, 12, 13, 32]] = 0
+    table[48:58] = 2
+    for first, last in ((65, 91), (97, 123), (0x80, 0xC0), (0xC3, 0xC4)):
+        table[first:last] = 1
+    return table
+
+
+KINDS = _kinds()
+
+
 class Encoder:
-    """Ids of texts by a tokenizer file; words seen before are not encoded again.
+    """Ids of texts by a tokenizer file; pieces of words seen before are not encoded again.
 
-    The ids equal those of ``Tokenizer.encode(text, add_special_tokens=False)``: the splitter never
-    joins what white space parts, and the normaliser works on each character (Latin words need no composing).
+    The ids equal those of ``Tokenizer.encode(text, add_special_tokens=False)``: the splitter never joins what white space
+    parts, so words can be taken one by one. Words of ASCII and the letters U+00C0 to U+00FF are folded and
+    split here, by array operations on their bytes, into the splitter's own pieces; a word with anything else in it is
+    given to the tokenizer whole.
     """
 
     def __init__(self, path: str):
-        import regex
         from tokenizers import Tokenizer
 
         self.whole = Tokenizer.from_file(path)
         spec = json.loads(self.whole.to_str())
         self.by_word = spec["normalizer"] == _NORMALIZER and spec["pre_tokenizer"] == _SPLITTER and not any(" " in a["content"] or a["lstrip"] or a["rstrip"] for a in spec["added_tokens"])
-        self.heads = tuple({a["content"][:2] for a in spec["added_tokens"]})
-        self.simple = re.compile("[!-~\xa1-įı-ɏ]+").fullmatch
-        self.split = regex.compile(_PIECES).findall
+        self.heads = {a["content"].encode()[:2] for a in spec["added_tokens"]}
         self.letters = byte_letters()
-        self.words: dict[str, tuple] = {}
-        self.pieces: dict[str, tuple] = {}
-
-    def word(self, w: str) -> tuple:
-        if not self.simple(w) or any(map(w.__contains__, self.heads)):
-            return tuple(self.whole.encode(w, add_special_tokens=False).ids)
-        ids: tuple = ()
-        for p in self.split(w.lower()):
-            got = self.pieces.get(p)
-            if got is None:
-                if len(self.pieces) >= REMEMBERED:
-                    self.pieces.clear()
-                got = self.pieces[p] = tuple(t.id for t in self.whole.model.tokenize(p.encode().decode("latin1").translate(self.letters)))
-            ids += got
-        return ids
+        self.pieces = Ragged()
 
     def __call__(self, text: str) -> list[int]:
+        raw = np.frombuffer(text.encode(), np.uint8)
+        return self.many(raw, np.array([0, len(raw)]))[0].tolist()
+
+    def split(self, buf: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The folded bytes, where pieces begin (white space is pieces too; the end of the bytes last), and which pieces are whole words for the tokenizer."""
+        n = len(buf)
+        kind = KINDS[buf]
+        after = np.append(buf[1:], np.uint8(0))
+        lead = buf == 0xC3
+        # letters of two bytes: only the pairs C3 80 .. C3 BF without the signs of multiplication and division
+        tail = np.zeros(n, bool)
+        tail[1:] = lead[:-1]
+        odd = (kind == 4) | (kind == 1) & (buf >= 0x80) & (buf < 0xC0) & ~tail | lead & ((after == 0x97) | (after == 0xB7))
+        for head in self.heads:
+            odd |= (buf == head[0]) & (after == head[1]) if len(head) > 1 else buf == head[0]
+        low = buf.copy()
+        low[(buf >= 65) & (buf <= 90) | tail & (buf < 0x9F)] += 32
+        white = kind == 0
+        first = np.empty(n + 1, bool)
+        first[0] = first[n] = True
+        np.not_equal(kind[1:], kind[:-1], out=first[1:n])
+        first[:n] |= kind == 2
+        first[offsets] = True
+        # a lone apostrophe takes some endings with it
+        quote = np.flatnonzero((low == 39) & first[:-1] & first[1:])
+        quote = quote[quote + 1 < n]
+        one, two = low[quote + 1], low[np.minimum(quote + 2, n - 1)]
+        none = first[np.minimum(quote + 2, n)]  # the letters end after one
+        short = (one == 115) | (one == 116) | (one == 109) | (one == 100)
+        long = ((one == 114) | (one == 118)) & (two == 101) | (one == 108) & (two == 108)
+        take = np.where(kind[quote + 1] != 1, 0, np.where(short, 2, np.where(long & ~none, 3, 0)))
+        joined_ = (take > 0) & ~np.isin(quote + 1, offsets)
+        first[quote[joined_] + 1] = False
+        first[quote[joined_] + take[joined_]] = True
+        whole = np.zeros(0, np.int64)
+        if odd.any():
+            # back to whole words where a byte is odd
+            edge = np.empty(n, bool)
+            edge[0] = True
+            np.not_equal(white[1:], white[:-1], out=edge[1:])
+            edge[offsets[offsets < n]] = True
+            word = np.cumsum(edge) - 1
+            strange = np.zeros(int(word[-1]) + 1, bool)
+            strange[word[odd]] = True
+            inside = strange[word]
+            first[:n] = np.where(inside, edge, first[:n])
+            low[inside] = buf[inside]
+            whole = np.flatnonzero(inside & edge)
+        starts = np.flatnonzero(first)
+        return low, starts, np.isin(starts[:-1], whole) if len(whole) else np.zeros(len(starts) - 1, bool)
+
+    def learn(self, names: list[bytes], whole: list[bool]) -> None:
+        """Encode distinct pieces that are not known yet; words for the tokenizer have a 0 byte before them."""
+        plain, rest = [p for p, w in zip(names, whole) if not w], [p for p, w in zip(names, whole) if w]
+        spelled = [p.decode("latin1").translate(self.letters) for p in plain]
+        found = [[] if p.isspace() else [t.id for t in self.whole.model.tokenize(x)] for p, x in zip(plain, spelled)]
+        found += [e.ids for e in self.whole.encode_batch([p[1:].decode() for p in rest], add_special_tokens=False)] if rest else []
+        self.pieces.add(plain + rest, np.fromiter(chain.from_iterable(found), np.int32), np.fromiter(map(len, found), np.int32, len(found)))
+
+    def many(self, buf: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all texts (UTF-8 bytes and the texts' offsets), one after another, and how many each has."""
+        n = len(offsets) - 1
         if not self.by_word:
-            return self.whole.encode(text, add_special_tokens=False).ids
-        # the splitter's own white space: Python's split() parts at four more control characters
-        parts = text.split() if not re.search(_ODD, text) else re.split(_SPACE, text)
-        words = self.words
-        if len(words) >= REMEMBERED:
-            words.clear()
-        for w in set(parts).difference(words):
-            words[w] = self.word(w)
-        return list(chain.from_iterable(map(words.__getitem__, parts)))
-
-
-_SPACE = "[\t-\r \x85\xa0  -     　]+"
-_ODD = "[\x1c-\x1f]"
+            found = [self.whole.encode(buf[a:b].tobytes().decode(), add_special_tokens=False).ids for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist())]
+            return np.fromiter(chain.from_iterable(found), np.int64), np.fromiter(map(len, found), np.int64, n)
+        if not len(buf):
+            return np.zeros(0, np.int64), np.zeros(n, np.int64)
+        low, starts, strange = self.split(buf, offsets)
+        parts = pa.Array.from_buffers(pa.binary(), len(starts) - 1, [None, pa.py_buffer(starts.astype(np.int32)), pa.py_buffer(low)])
+        coded = parts.dictionary_encode()
+        names, place = coded.dictionary.to_numpy(zero_copy_only=False).tolist(), coded.indices.to_numpy()
+        if strange.any():  # equal bytes may be a piece here and a whole word there
+            where = np.flatnonzero(strange)
+            own, number = np.unique(place[where], return_inverse=True)
+            place = place.copy()
+            place[where] = len(names) + number
+            names += [b"\0" + names[k] for k in own.tolist()]
+        self.pieces.trimmed(REMEMBERED)
+        held = self.pieces.code
+        new = [p for p in names if p not in held]
+        for k in range(0, len(new), LEARNED):
+            part = new[k : k + LEARNED]
+            self.learn(part, [p[:1] == b"\0" for p in part])
+        codes = self.pieces.codes(names)
+        self.pieces.asked[codes] += 1
+        ids, upto = self.pieces.gathered(codes[place])
+        return ids, np.diff(upto[np.searchsorted(starts, offsets)])
 
 
 def encoder(path: str) -> Encoder:
@@ -151,8 +259,15 @@ def encoded(docs: DataFrame, tokenizer_path: str, width: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode = encoder(tokenizer_path)
         for batch in batches:
-            out = [np.array([*encode(t or ""), END_ID], f"<u{width}").tobytes() for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.binary())], ["doc_id", "ids"])
+            buf, offsets = utf8(batch.column(1))
+            for a, b in groups(offsets, GROUP):
+                ids, n = encode.many(buf[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
+                stops = np.cumsum(n + 1)
+                packed = np.full(int(stops[-1]), END_ID, f"<u{width}")
+                packed[np.arange(len(ids)) + np.repeat(np.arange(b - a), n)] = ids
+                ends = np.append(0, stops * width).astype(np.int32)
+                out = pa.Array.from_buffers(pa.binary(), b - a, [None, pa.py_buffer(ends), pa.py_buffer(packed)])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), out], ["doc_id", "ids"])
 
     return docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, f"doc_id {kind}, ids binary")
 
