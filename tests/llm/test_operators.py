@@ -166,6 +166,23 @@ def test_decontamination(spark, docs, none, rows):
     assert decontamination.contamination(docs, bench.limit(0)).where("n_hit > 0").count() == 0
 
 
+def test_clean_rows_that_share_an_id_stay(spark):
+    passage = " ".join(f"w{k}" for k in range(20))
+    rows = [(5, passage, "a"), (5, " ".join(f"v{k}" for k in range(20)), "b"), (None, passage, "c"), (None, " ".join(f"u{k}" for k in range(20)), "d"), (None, None, "e"), (6, passage + " " + "z " * 400, "f")]
+    docs = spark.createDataFrame([*rows, rows[1]], "doc_id long, text string, hit_doc_id string")
+    bench = spark.createDataFrame([(1, passage)], "item_id long, text string")
+    left = decontamination.without_contaminated(docs, bench)
+    assert left.columns == docs.columns and sorted(r[2] for r in left.collect()) == ["b", "b", "d", "e", "f"]
+
+
+def test_decontamination_without_broadcast(spark, docs, rows, monkeypatch):
+    items = [(1, " ".join(rows[3][1].split()[:20])), (2, "ONE"), (5, " ".join(rows[44][1].split()[30:60])), (6, "one two three"), (1, "a b a b")]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    monkeypatch.setattr(decontamination, "BROADCAST_BYTES", -1)
+    columns = ("doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
+    assert collections.Counter(tuple(r[c] for c in columns) for r in decontamination.contamination(docs, bench).collect()) == brute_contamination(rows, items)
+
+
 def test_minimum_cut_is_least():
     import itertools
 
