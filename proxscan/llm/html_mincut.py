@@ -1,16 +1,17 @@
 """Main text of web pages by a minimum cut.
 
-A page's text blocks are nodes. Each block's cost of being called content or boilerplate, from its place
-in the page and its words, is a capacity from or to a terminal; blocks that follow each other and
-blocks with a common parent or grandparent are joined by smoothness edges. The cut of least
-capacity, found by maximum flow, is the labelling of least total cost.
+The nodes are a page's text blocks and the elements around them. A block's own words (how many, how they end, how many
+are links, what kind of block it is) say how likely it is content; an element's name, classes and role say the same of what is
+in it, once for each block below. These log-odds are the capacities from one terminal and to the other. Smoothness edges
+join blocks that follow each other, each block with its element and each element with the one around it, so what
+an element says reaches its blocks through the graph alone. The cut of least capacity, found by maximum flow, labels
+blocks and elements at least total cost.
 """
 
 from __future__ import annotations
 
 import html as entities
 import re
-from collections import deque
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -30,32 +31,44 @@ BAD_WORDS = frozenset(
 )
 GOOD_WORDS = frozenset("article articlebody content main post entry story body text".split())
 BAD_ROLES = frozenset("navigation banner contentinfo complementary search form alert dialog menu menubar".split())
-#: Costs: longer text, sentence end, links, content or boilerplate surroundings, paragraphs; and the edges' weights.
-WORDS_FULL, LONG, SHORT, SENTENCE, LINKS, GOOD, BAD, PARAGRAPH, PLAIN_HEADER = 15, 1.5, -0.8, 0.6, -3.0, 2.5, -8.0, 0.5, -4.0
-NEXT, PARENT, GRANDPARENT = 0.3, 0.4, 0.2
+#: A block's log-odds: number of words, sentence end, links, paragraph-like element.
+WORDS_FULL, LONG, SHORT, SENTENCE, LINKS, PARAGRAPH = 15, 1.5, -0.8, 0.6, -3.0, 0.5
+#: An element's log-odds for each block below: says content, says boilerplate, is a header.
+GOOD, BAD, PLAIN_HEADER = 2.5, -9.0, -6.0
+#: Smoothness, each block below: of a boilerplate part inside content surroundings, of a content part inside boilerplate surroundings,
+#: of the other way round in both, of parts of neutral surroundings; and of blocks that follow each other.
+LEAVES_GOOD, LEAVES_BAD, OTHERWISE, NEUTRAL, NEXT = 2.0, 6.0, 0.2, 0.5, 0.3
 
 _TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>?", re.S)
+_RAW_ENDS = {name: re.compile("</" + name, re.I) for name in RAW}
 _ATTR = re.compile(r"""\b(class|id|role|hidden|style|aria-hidden)\b(?:\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+))?""", re.I)
 _PART = re.compile(r"[A-Z]+(?![a-z])|[A-Z]?[a-z]+|[0-9]+")
 _P_ENDS = frozenset("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul li dd dt".split())
 
 
 class Block:
-    __slots__ = ("parts", "linked", "tag", "parent", "grandparent", "good", "bad", "header")
+    """A run of text without a block element's border in it; ``element`` is the number of the element around it."""
 
-    def __init__(self, stack: list) -> None:
+    __slots__ = ("parts", "linked", "element", "tag")
+
+    def __init__(self, element: int, tag: str) -> None:
         self.parts: list[str] = []
         self.linked = 0
-        top = next((e for e in reversed(stack) if e[0] not in INLINE), (None, 0, 0, 0, 0))
-        self.tag, self.parent, self.good, self.bad, self.header = top
-        above = [e[1] for e in stack if e[0] not in INLINE]
-        self.grandparent = above[-3] if len(above) > 2 else 0
-        self.parent = above[-2] if len(above) > 1 else 0
+        self.element, self.tag = element, tag
 
     def text(self) -> str:
         return " ".join(entities.unescape("".join(self.parts)).split())
 
 
+class Element:
+    """An element that can part blocks: the one around it, and whether it says content, says boilerplate, or is a header."""
+
+    __slots__ = ("above", "good", "bad", "header")
+
+    def __init__(self, above: int, good: int = 0, bad: int = 0, header: int = 0) -> None:
+        self.above, self.good, self.bad, self.header = above, good, bad, header
+
+
 def _surroundings(name: str, attributes: str) -> tuple[int, int]:
     """Whether an element itself says content, and boilerplate."""
     good, bad = int(name in GOOD_TAGS), int(name in BAD_TAGS)
@@ -72,19 +85,19 @@ def _surroundings(name: str, attributes: str) -> tuple[int, int]:
     return good, bad
 
 
-def blocks(page: str) -> list[Block]:
-    """Text blocks in page order. An open element is a tuple: name, number, content around, boilerplate around, in a header."""
+def blocks(page: str) -> tuple[list[Block], list[Element]]:
+    """Text blocks in page order, and the elements around them (number 0 is the page). Open elements are pairs of name and number (0: an inline element)."""
     out: list[Block] = []
-    stack: list[tuple[str, int, int, int, int]] = []
+    elements = [Element(-1)]
+    stack: list[tuple[str, int]] = []
     now: Block | None = None
-    links, number, at, n = 0, 0, 0, len(page)
-    lower = None
+    links, at, n = 0, 0, len(page)
     while at <= n:
         m = _TAG.search(page, at)
         piece = page[at : m.start()] if m else page[at:]
         if piece:
             if now is None and not piece.isspace():
-                now = Block(stack)
+                now = Block(next((k for _, k in reversed(stack) if k), 0), next((e for e, _ in reversed(stack) if e not in INLINE), ""))
                 out.append(now)
             if now is not None:
                 now.parts.append(piece)
@@ -111,17 +124,15 @@ def blocks(page: str) -> list[Block]:
                 if stack[k][0] not in INLINE and name in INLINE:
                     break
             if name not in INLINE:
-                links = sum(e[0] == "a" for e in stack)
+                links = sum(e == "a" for e, _ in stack)
             continue
         if name in RAW and not m[3].endswith("/"):
-            if lower is None:
-                lower = page.lower()
-            end = lower.find("</" + name, at)
+            end = _RAW_ENDS[name].search(page, at)
             if name not in INLINE:
                 now = None
-            if end < 0:
+            if end is None:
                 break
-            at = page.find(">", end) + 1 or n + 1
+            at = page.find(">", end.start()) + 1 or n + 1
             continue
         if name in INLINE:
             if name == "br":
@@ -133,7 +144,9 @@ def blocks(page: str) -> list[Block]:
             if name == "a":
                 links += 1
             good, bad = _surroundings(name, m[3])
-            if not (good or bad) and name != "a":
+            if not (good or bad):
+                if name == "a":
+                    stack.append((name, 0))
                 continue
             if bad:
                 now = None
@@ -143,137 +156,159 @@ def blocks(page: str) -> list[Block]:
                 for k in range(len(stack) - 1, -1, -1):
                     if stack[k][0] == "p":
                         del stack[k:]
-                        links = sum(e[0] == "a" for e in stack)
+                        links = sum(e == "a" for e, _ in stack)
                         break
                     if stack[k][0] not in INLINE:
                         break
             if name in VOID:
                 continue
             good, bad = _surroundings(name, m[3])
-        number += 1
-        above = stack[-1] if stack else ("", 0, 0, 0, 0)
-        header = 1 if name == "header" else above[4]
-        if name in GOOD_TAGS:
-            header = 0
-        inside = above[2] or good
-        stack.append((name, number, inside, above[3] or bad, header + 1 if name == "header" and above[2] else header))
-    return out
+        elements.append(Element(next((k for _, k in reversed(stack) if k), 0), good, bad, int(name == "header")))
+        stack.append((name, len(elements) - 1))
+    return out, elements
 
 
 def cost(block: Block, text: str) -> float:
-    """Log-odds of content: positive to the content terminal, negative to the other."""
+    """A block's own log-odds of content, from its text."""
     words = text.count(" ") + 1
     s = SHORT + LONG * min(1.0, words / WORDS_FULL)
     if text[-1] in ".!?…:;\"'”»)":
         s += SENTENCE
     s += LINKS * min(1.0, block.linked / max(1, len(text)))
-    if block.good:
-        s += GOOD
     if block.tag in ("p", "h1", "blockquote", "pre"):
         s += PARAGRAPH
-    if block.bad:
-        s += BAD
-    if block.header and not (block.header > 1 and block.tag == "h1"):
-        s += PLAIN_HEADER
     return s
 
 
-def edges(found: list[Block]) -> list[tuple[int, int, float]]:
-    out = [(k, k + 1, NEXT) for k in range(len(found) - 1)]
-    for weight, of in ((PARENT, lambda b: b.parent), (GRANDPARENT, lambda b: b.grandparent)):
-        last: dict[int, int] = {}
-        for k, b in enumerate(found):
-            if of(b) in last:
-                out.append((last[of(b)], k, weight))
-            last[of(b)] = k
-    return out
+def graph(found: list[tuple[Block, str]], elements: list[Element]) -> tuple[list[float], list[tuple[int, int, float, float]]]:
+    """Log-odds of blocks and of those elements that have blocks below, and edges (a, b, paid if only a is content, paid if only b is).
 
+    An element with one part, that says nothing itself, is left out: its part is joined with what is around it.
+    """
+    n = len(found)
+    below, titles, parts = [0] * len(elements), [0] * len(elements), [0] * len(elements)
+    for b, _ in found:
+        below[b.element] += 1
+        parts[b.element] += 1
+        titles[b.element] += b.tag == "h1"
+    for k in range(len(elements) - 1, 0, -1):  # an element's number is above that of the one around it
+        e = elements[k]
+        if below[k]:
+            below[e.above] += below[k]
+            titles[e.above] += titles[k]
+            parts[e.above] += 1
+    # kind of surroundings: 0 neutral, 1 content, 2 boilerplate; and the node of each element
+    kind, node = [0] * len(elements), [-1] * len(elements)
+    odds, pairs = [cost(b, t) for b, t in found], []
+
+    def join(part: int, size: int, around: int) -> None:
+        if kind[around] == 1:
+            pairs.append((part, node[around], OTHERWISE * size, LEAVES_GOOD * size))
+        elif kind[around] == 2:
+            pairs.append((part, node[around], LEAVES_BAD * size, OTHERWISE * size))
+        else:
+            pairs.append((part, node[around], NEUTRAL, NEUTRAL))
 
-def minimum_cut(costs: list[float], pairs: list[tuple[int, int, float]]) -> list[bool]:
-    """The labels (True: content) of least cost: a block against its sign pays |cost|, a parted pair its weight.
+    for k, e in enumerate(elements):
+        if not below[k]:
+            continue
+        over = kind[e.above] if k else 0
+        # a title in the header of an article is part of it
+        plain = below[k] - (titles[k] if over == 1 else 0) if e.header else 0
+        says = GOOD * e.good * below[k] + BAD * e.bad * below[k] + PLAIN_HEADER * plain
+        kind[k] = 2 if over == 2 or e.bad or plain else 1 if e.good else over
+        if k and not says and parts[k] == 1:
+            node[k] = node[e.above]
+            continue
+        node[k] = len(odds)
+        odds.append(says)
+        if k:
+            join(node[k], max(1, plain) if e.header else below[k], e.above)
+    for k, (b, _) in enumerate(found):
+        around = b.element
+        if b.tag == "h1":
+            up = around
+            while up > 0:
+                if elements[up].header and kind[elements[up].above] == 1:
+                    around = elements[up].above
+                up = elements[up].above
+        join(k, 1, around)
+    pairs += [(k, k + 1, NEXT, NEXT) for k in range(n - 1)]
+    return odds, pairs
 
-    A block whose cost outweighs all its edges keeps its sign in some least cut; such blocks are
-    settled first and their edges become costs of their neighbours. The rest is a maximum flow.
+
+def minimum_cut(odds: list[float], pairs: list[tuple[int, int, float, float]]) -> list[bool]:
+    """The labels (True: content) of least cost: a node against its sign pays |odds|; a pair (a, b, x, y) pays x if only a is content, y if only b is.
+
+    A maximum flow by shortest augmenting paths in levels, from the terminal of the positive odds to that of
+    the negative ones; content is what the first terminal still reaches.
     """
-    n = len(costs)
-    s = list(costs)
-    around: list[dict[int, float]] = [{} for _ in range(n)]
-    for a, b, w in pairs:
+    n = len(odds)
+    first, last = n, n + 1
+    head: list[list[int]] = [[] for _ in range(n + 2)]  # numbers of arcs; an arc and its reverse differ in the last bit
+    to: list[int] = []
+    left: list[float] = []
+    for a, b, x, y in [*pairs, *((first, k, s, 0.0) if s > 0 else (k, last, -s, 0.0) for k, s in enumerate(odds) if s)]:
         if a != b:
-            around[a][b] = around[a].get(b, 0.0) + w
-            around[b][a] = around[b].get(a, 0.0) + w
-    label: list[bool | None] = [None] * n
-    ready = deque(range(n))
-    while ready:
-        k = ready.popleft()
-        if label[k] is not None or abs(s[k]) < sum(around[k].values()) or s[k] == 0 and around[k]:
-            continue
-        label[k] = s[k] > 0
-        for b, w in around[k].items():
-            del around[b][k]
-            s[b] += w if label[k] else -w
-            ready.append(b)
-        around[k] = {}
-    rest = [k for k in range(n) if label[k] is None]
-    if rest:
-        _flow(rest, s, around, label)
-    return [bool(x) for x in label]
-
-
-def _flow(rest: list[int], s: list[float], around: list[dict[int, float]], label: list) -> None:
-    """Shortest augmenting paths by levels (blocking flows) between the terminals -1 and -2."""
-    left: dict[int, dict[int, float]] = {-1: {}, -2: {}}
-    for k in rest:
-        left[k] = dict(around[k])
-    for k in rest:
-        if s[k] > 0:
-            left[-1][k], left[k][-1] = s[k], 0.0
-        elif s[k] < 0:
-            left[k][-2], left[-2][k] = -s[k], 0.0
+            head[a].append(len(to))
+            head[b].append(len(to) + 1)
+            to += b, a
+            left += x, y
     while True:
-        level = {-1: 0}
-        line = deque([-1])
-        while line:
-            u = line.popleft()
-            for v, c in left[u].items():
-                if c > 1e-12 and v not in level:
+        level = [-1] * (n + 2)
+        level[first] = 0
+        line = [first]
+        for u in line:
+            if u == last:
+                continue
+            for e in head[u]:
+                v = to[e]
+                if left[e] > 1e-12 and level[v] < 0:
                     level[v] = level[u] + 1
                     line.append(v)
-        if -2 not in level:
-            break
-        order, turn = {u: list(e) for u, e in left.items()}, dict.fromkeys(left, 0)
-        path = [-1]
-        while path:
-            u = path[-1]
-            if u == -2:
-                least = min(left[a][b] for a, b in zip(path, path[1:]))
-                for a, b in zip(path, path[1:]):
-                    left[a][b] -= least
-                    left[b][a] = left[b].get(a, 0.0) + least
-                path = [-1]
+        if level[last] < 0:
+            return [x >= 0 for x in level[:n]]
+        turn = [0] * (n + 2)
+        path: list[int] = []
+        u = first
+        while True:
+            if u == last:
+                least = min([left[e] for e in path])
+                cut = 0
+                for k, e in enumerate(path):
+                    left[e] -= least
+                    left[e ^ 1] += least
+                    if left[e] <= 1e-12 and not cut:
+                        cut = k + 1
+                del path[cut - 1 :]  # go on from before the first arc that is full
+                u = to[path[-1]] if path else first
                 continue
-            while turn[u] < len(order[u]):
-                v = order[u][turn[u]]
-                if left[u][v] > 1e-12 and level.get(v) == level[u] + 1:
-                    path.append(v)
-                    break
+            arcs, k = head[u], turn[u]
+            while k < len(arcs) and not (left[arcs[k]] > 1e-12 and level[to[arcs[k]]] == level[u] + 1):
+                k += 1
+            turn[u] = k
+            if k < len(arcs):
+                path.append(arcs[k])
+                u = to[arcs[k]]
+            elif path:
+                u = to[path.pop() ^ 1]
                 turn[u] += 1
             else:
-                path.pop()
-                if path:
-                    turn[path[-1]] += 1
-    for k in rest:
-        label[k] = k in level
+                break
+
+
+def labelled(page: str) -> list[tuple[str, bool, bool]]:
+    """Each block's text, its label by the cut, and the label that its own words alone would give it."""
+    made, elements = blocks(page)
+    found = [(b, t) for b in made if (t := b.text())]
+    if not found:
+        return []
+    odds, pairs = graph(found, elements)
+    return [(t, k, s > 0) for (_, t), k, s in zip(found, minimum_cut(odds, pairs), odds)]
 
 
 def main_text(page: str | None) -> str:
-    found = []
-    for b in blocks(page or ""):
-        text = b.text()
-        if text:
-            found.append((b, text))
-    keep = minimum_cut([cost(b, t) for b, t in found], edges([b for b, _ in found]))
-    return "\n".join(t for (_, t), k in zip(found, keep) if k)
+    return "\n".join(t for t, keep, _ in labelled(page or "") if keep)
 
 
 def extracted(pages: DataFrame) -> DataFrame:

@@ -190,11 +190,48 @@ def test_minimum_cut_is_least():
     for _ in range(400):
         n = rng.randrange(1, 9)
         c = [rng.choice([0, 1, -1, 2, -3]) * rng.random() for _ in range(n)]
-        e = [(a, b, rng.random()) for a, b in ((rng.randrange(n), rng.randrange(n)) for _ in range(rng.randrange(14))) if a != b]
-        total = lambda x: sum(abs(c[k]) for k in range(n) if c[k] and (c[k] > 0) != x[k]) + sum(w for a, b, w in e if x[a] != x[b])
+        e = [(a, b, rng.random(), rng.choice([0, 1, 5]) * rng.random()) for a, b in ((rng.randrange(n), rng.randrange(n)) for _ in range(rng.randrange(14))) if a != b]
+        total = lambda x: sum(abs(c[k]) for k in range(n) if c[k] and (c[k] > 0) != x[k]) + sum((x[a] and not x[b]) * w + (x[b] and not x[a]) * v for a, b, w, v in e)
         assert abs(total(html_mincut.minimum_cut(c, e)) - min(map(total, itertools.product([0, 1], repeat=n)))) < 1e-9
 
 
+LONG_LINE = "The harbour was quiet that morning and nobody expected the boats to come back before noon."
+#: Pages, and for each the blocks that are its article.
+HAND_BUILT = [
+    (f"<body><nav><a href=/>Home</a> <a href=/x>More</a></nav><article><h1>Boats</h1><p>{LONG_LINE}</p><p>Yes</p><ul><li>first</li><li>second</li></ul><p>{LONG_LINE}</p></article><footer>All rights reserved by the publishers of this newspaper since 1920.</footer></body>",
+     ["Boats", LONG_LINE, "Yes", "first", "second", LONG_LINE]),
+    (f"<div id=wrap><div class=menu-bar><p>Our newest offers for all of the guests who want to stay.</p></div><div class='entry-content'><div><div><p>{LONG_LINE}</p>So it was</div></div><div class=share-box>Tell your friends about this long and wonderful story today.</div></div></div>",
+     [LONG_LINE, "So it was"]),
+    (f"<body><p>{LONG_LINE}</p><p>{LONG_LINE}</p><p>And then</p><p>{LONG_LINE}</p><div><a href=1>One</a> <a href=2>Two</a></div></body>", [LONG_LINE, LONG_LINE, "And then", LONG_LINE]),
+    (f"<main><header><h1>Title of it</h1><p>By somebody on Monday</p></header><section><p>{LONG_LINE}</p><blockquote>Quiet</blockquote></section><section class=comments><article><p>{LONG_LINE}</p></article></section></main>",
+     ["Title of it", LONG_LINE, "Quiet"]),
+    ("İİİİİİİİİİİİİİİİİİİİ" + f"<SCRIPT>x</ScRiPt><main><p>first {LONG_LINE}</p></main>", ["first " + LONG_LINE]),
+]
+
+
+def test_the_cut_beats_words_alone():
+    def f1(found, expected):
+        a, b = collections.Counter(found), collections.Counter(expected)
+        return 2 * sum((a & b).values()) / (sum(a.values()) + sum(b.values()))
+
+    cut = [f1([t for t, k, _ in html_mincut.labelled(page) if k], want) for page, want in HAND_BUILT]
+    alone = [f1([t for t, _, k in html_mincut.labelled(page) if k], want) for page, want in HAND_BUILT]
+    assert min(cut[:4]) == 1 and cut[4] >= 0.6 and sum(alone) < 4.2
+    for page, want in HAND_BUILT[:4]:
+        assert html_mincut.main_text(page) == "\n".join(want)
+    assert html_mincut.main_text(HAND_BUILT[4][0]).endswith("first " + LONG_LINE)
+
+
+def test_html_rows(spark):
+    page = f"<main><p>{LONG_LINE}</p></main>"
+    rows = [(1, "u", page, "a", 1), (1, "u", page, "a", 1), (None, None, "<MAIN><P>É È ß.</P></MAIN>", None, None), (2, "v", f"<p>{LONG_LINE} " * 4000, "t", 2)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string, text string, n_chars long")
+    got = html_mincut.extracted(pages)
+    assert got.columns == ["page_id", "url", "text", "n_chars"]
+    assert sorted((r[0] or 0, r[2][:40], r[3]) for r in got.collect()) == [(0, "É È ß.", 6), (1, LONG_LINE[:40], len(LONG_LINE)), (1, LONG_LINE[:40], len(LONG_LINE)), (2, LONG_LINE[:40], 4000 * (len(LONG_LINE) + 1) - 1)]
+    assert html_mincut.extracted(pages.limit(0)).count() == 0
+
+
 def test_html(spark):
     page = """<html><head><title>t</title></head><body><header><h1>Site</h1></header><nav><a href=/>Home</a></nav><div id="cookie-notice">We use cookies. Accept all of them now please.</div>
     <article><h1>Head &amp; line</h1><p>One two three   four
