@@ -11,7 +11,7 @@ from __future__ import annotations
 import hashlib
 import struct
 import zlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -24,6 +24,8 @@ from .textvec import utf8
 WIDTH, FRAME_ROWS, DELAY_MS = 64, 1024, 100
 #: Levels of each channel in a colour histogram (their cube is the number of bins).
 LEVELS = 4
+#: Most pixels of an image or a screen that a task is to hold.
+MOST_PIXELS = 1 << 26
 #: Bit of a row's start and step in the four passes of an interlaced image; fixed values.
 PASSES = ((0, 8), (4, 8), (2, 4), (1, 2))
 
@@ -170,58 +172,56 @@ def encode(width: int, height: int, frames: list[Frame], loop: bool = False) ->
     return b"".join([*out, b"\x3b"])
 
 
-def decode(data: bytes) -> tuple[int, int, list[Frame]]:
-    """Screen width, height and the stored frames of a GIF87a or GIF89a stream."""
+def screen_size(data: bytes) -> tuple[int, int]:
+    """Width and height of a GIF87a or GIF89a stream's screen."""
     if data[:6] not in (b"GIF87a", b"GIF89a") or len(data) < 13:
         raise BadGif("no GIF header")
-    width, height, flags, _, _ = struct.unpack("<HHBBB", data[6:13])
-    at, shared, frames = 13, None, []
+    return struct.unpack("<HH", data[6:10])
+
+
+def frames(data: bytes, most_pixels: int = MOST_PIXELS) -> Iterator[Frame]:
+    """The stored frames of a stream, each decoded when it is asked for.
+
+    Raises BadGif at the first thing that is not as it must be: a stream cut off, a code size outside 2 .. 8, an image
+    without a palette, of more than ``most_pixels`` or with pixels missing, an unknown block.
+    """
+    screen_size(data)
+    flags, at, shared = data[10], 13, None
     control: dict = {}
 
-    def colours(bits: int) -> np.ndarray:
+    def take(n: int) -> bytes:
         nonlocal at
-        n = 3 << bits
         if at + n > len(data):
-            raise BadGif("cut off in a palette")
+            raise BadGif("cut off")
         at += n
-        return np.frombuffer(data, np.uint8, n, at - n).reshape(-1, 3)
+        return data[at - n : at]
+
+    def colours(bits: int) -> np.ndarray:
+        return np.frombuffer(take(3 << bits), np.uint8).reshape(-1, 3)
 
     def blocks() -> bytes:
-        nonlocal at
         parts = []
-        while True:
-            if at >= len(data):
-                raise BadGif("cut off in a block")
-            n = data[at]
-            if not n:
-                at += 1
-                return b"".join(parts)
-            parts.append(data[at + 1 : at + 1 + n])
-            at += 1 + n
+        while n := take(1)[0]:
+            parts.append(take(n))
+        return b"".join(parts)
 
     if flags & 0x80:
         shared = colours((flags & 7) + 1)
-    while True:
-        if at >= len(data):
-            raise BadGif("no trailer")
-        kind = data[at]
-        at += 1
-        if kind == 0x3B:
-            return width, height, frames
+    while (kind := take(1)[0]) != 0x3B:
         if kind == 0x21:
-            label = data[at]
-            at += 1
-            body = blocks()
+            label, body = take(1)[0], blocks()
             if label == 0xF9 and len(body) >= 4:
                 control = {"delay_ms": 10 * struct.unpack("<H", body[1:3])[0], "disposal": body[0] >> 2 & 7, "transparent": body[3] if body[0] & 1 else None}
         elif kind == 0x2C:
-            left, top, w, h, own = struct.unpack("<HHHHB", data[at : at + 9])
-            at += 9
+            left, top, w, h, own = struct.unpack("<HHHHB", take(9))
+            if w * h > most_pixels:
+                raise BadGif(f"an image of {w} x {h} pixels")
             palette = colours((own & 7) + 1) if own & 0x80 else shared
             if palette is None:
                 raise BadGif("an image without a palette")
-            first = data[at]
-            at += 1
+            first = take(1)[0]
+            if not 2 <= first <= 8:
+                raise BadGif(f"a code size of {first} bits")
             indices = lzw_decode(blocks(), first, w * h)
             if len(indices) < w * h:
                 raise BadGif("an image that lacks pixels")
@@ -230,16 +230,23 @@ def decode(data: bytes) -> tuple[int, int, list[Frame]]:
                 grid = np.empty((h, w), np.uint8)
                 grid[rows] = np.frombuffer(indices, np.uint8).reshape(h, w)
                 indices = grid.tobytes()
-            frames.append(Frame(left, top, w, h, palette, indices, **control))
+            yield Frame(left, top, w, h, palette, indices, **control)
             control = {}
         else:
             raise BadGif("an unknown block")
 
 
-def canvases(width: int, height: int, frames: list[Frame]) -> Iterator[np.ndarray]:
-    """The RGBA picture on the screen during each frame: palettes, transparency and disposal applied."""
+def decode(data: bytes) -> tuple[int, int, list[Frame]]:
+    """Screen width, height and all stored frames of a stream."""
+    return *screen_size(data), list(frames(data))
+
+
+def canvases(width: int, height: int, stored: Iterable[Frame], most_pixels: int = MOST_PIXELS) -> Iterator[tuple[Frame, np.ndarray]]:
+    """Each frame and the RGBA picture on the screen during it: palettes, transparency and disposal applied. One picture is held at a time."""
+    if width * height > most_pixels:
+        raise BadGif(f"a screen of {width} x {height} pixels")
     screen = np.zeros((height, width, 4), np.uint8)
-    for f in frames:
+    for f in stored:
         before = screen.copy() if f.disposal == 3 else None
         area = screen[f.top : f.top + f.height, f.left : f.left + f.width]
         grid = np.frombuffer(f.indices, np.uint8).reshape(f.height, f.width)[: area.shape[0], : area.shape[1]]
@@ -252,7 +259,7 @@ def canvases(width: int, height: int, frames: list[Frame]) -> Iterator[np.ndarra
         else:
             seen = grid != f.transparent
             area[seen] = drawn[seen]
-        yield screen.copy()
+        yield f, screen.copy()
         if f.disposal == 2:
             area[:] = 0
         elif before is not None:
@@ -261,34 +268,51 @@ def canvases(width: int, height: int, frames: list[Frame]) -> Iterator[np.ndarra
 
 def histogram(picture: np.ndarray) -> np.ndarray:
     """Visible pixels by colour, LEVELS per channel."""
-    seen = picture[picture[..., 3] > 0].astype(np.int64) * LEVELS >> 8
-    return np.bincount((seen[:, 0] * LEVELS + seen[:, 1]) * LEVELS + seen[:, 2], minlength=LEVELS**3)
+    level = (picture.astype(np.uint16) * LEVELS >> 8)[picture[..., 3] > 0]
+    return np.bincount((level[:, 0] * LEVELS + level[:, 1]) * LEVELS + level[:, 2], minlength=LEVELS**3)
+
+
+@dataclass
+class Timed:
+    """A picture as it is shown."""
 
+    number: int
+    start_ms: int
+    frame: Frame
+    picture: np.ndarray
+    histogram: np.ndarray
 
-def frames_table(media: DataFrame, id_col: str = "id", media_col: str = "media") -> DataFrame:
+
+def timed_frames(data: bytes, most_pixels: int = MOST_PIXELS) -> Iterator[Timed]:
+    """The pictures of a stream in order, with their times and colour histograms."""
+    start = 0
+    for k, (f, picture) in enumerate(canvases(*screen_size(data), frames(data, most_pixels), most_pixels)):
+        yield Timed(k, start, f, picture, histogram(picture))
+        start += f.delay_ms
+
+
+def frames_table(media: DataFrame, id_col: str = "id", media_col: str = "media", most_pixels: int = MOST_PIXELS) -> DataFrame:
     """One row for each frame of each GIF: id, frame, start_ms, delay_ms, width, height, pixels (RGBA of the
-    whole screen) and histogram. Null media give no row; broken streams give one row with ``error`` set."""
+    whole screen) and histogram. Null media give no row. A broken stream, or one with an image or screen of more than
+    ``most_pixels`` (a bound for memory), gives the frames before the fault and then one row with ``error`` set."""
     kind = media.schema[id_col].dataType.simpleString()
     names = ["id", "frame", "start_ms", "delay_ms", "width", "height", "pixels", "histogram", "error"]
     types = [pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.list_(pa.int64()), pa.string()]
 
+    def rows(data: bytes) -> Iterator[tuple]:
+        try:
+            for t in timed_frames(data, most_pixels):
+                h, w = t.picture.shape[:2]
+                yield t.number, t.start_ms, t.frame.delay_ms, w, h, t.picture.tobytes(), t.histogram.tolist(), None
+        except BadGif as wrong:
+            yield None, None, None, None, None, None, None, str(wrong)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for key, data in zip(batch.column(0), batch.column(1)):
-                rows = []
-                if not data.is_valid:
-                    continue
-                try:
-                    w, h, frames = decode(data.as_py())
-                    start = 0
-                    for k, (f, picture) in enumerate(zip(frames, canvases(w, h, frames))):
-                        rows.append((k, start, f.delay_ms, w, h, picture.tobytes(), histogram(picture).tolist(), None))
-                        start += f.delay_ms
-                except (BadGif, IndexError, struct.error) as wrong:
-                    rows = [(None, None, None, None, None, None, None, str(wrong) or "cut off")]
-                if rows:
-                    columns = [pa.array([key.as_py()] * len(rows), batch.schema.field(0).type)] + [pa.array(x, t) for x, t in zip(zip(*rows), types)]
-                    yield pa.RecordBatch.from_arrays(columns, names)
+                if data.is_valid:
+                    for row in rows(data.as_py()):
+                        yield pa.RecordBatch.from_arrays([pa.array([key.as_py()], batch.schema.field(0).type), *(pa.array([x], t) for x, t in zip(row, types))], names)
 
     schema = f"id {kind}, frame int, start_ms long, delay_ms long, width int, height int, pixels binary, histogram array<long>, error string"
     return media.select(id_col, media_col).mapInArrow(run, schema)
@@ -298,34 +322,34 @@ GREYS = np.repeat(np.arange(256, dtype=np.uint8)[:, None], 3, axis=1)
 
 
 def payload_gif(payload: bytes) -> bytes:
-    """Bytes (a positive multiple of WIDTH) as frames of grey pixels, one byte a pixel, FRAME_ROWS rows a frame."""
+    """Bytes (a positive multiple of WIDTH) as frames of grey pixels, one byte a pixel, FRAME_ROWS rows a frame; each frame clears the screen behind it."""
     step = WIDTH * FRAME_ROWS
     parts = [payload[k : k + step] for k in range(0, len(payload), step)]
-    frames = [Frame(0, 0, WIDTH, len(p) // WIDTH, GREYS, p, DELAY_MS, 1) for p in parts]
-    return encode(WIDTH, frames[0].height, frames)
+    stored = [Frame(0, 0, WIDTH, len(p) // WIDTH, GREYS, p, DELAY_MS, 2) for p in parts]
+    return encode(WIDTH, stored[0].height, stored)
 
 
-def gif_payload(media: bytes) -> tuple[bytes, str]:
-    """The bytes that payload_gif stored, and a feature: screen size, frames, time and grey levels of all pixels."""
-    w, h, frames = decode(media)
-    payload = b"".join(f.indices for f in frames)
-    counts = np.zeros(LEVELS, np.int64)
-    for f in frames:
-        level = f.palette.astype(np.int64).sum(axis=1) * LEVELS // 768
-        counts += np.bincount(level, weights=np.bincount(np.frombuffer(f.indices, np.uint8), minlength=256)[: len(level)], minlength=LEVELS).astype(np.int64)
-    return payload, f"{w}x{h}/{len(frames)}/{sum(f.delay_ms for f in frames)}ms/" + ",".join(map(str, counts))
+def gif_payload(media: bytes) -> tuple[bytes, int, int, np.ndarray, str]:
+    """What payload_gif stored, read from the painted pictures: the bytes, number of frames, time, histogram of all pictures, and a feature that says it all."""
+    parts, total, n, time = [], np.zeros(LEVELS**3, np.int64), 0, 0
+    for t in timed_frames(media):
+        parts.append(t.picture[: t.frame.height, :, 0].tobytes())
+        total += t.histogram
+        n, time = t.number + 1, t.start_ms + t.frame.delay_ms
+    w, h = screen_size(media)
+    return b"".join(parts), n, time, total, f"{w}x{h}/{n}/{time}ms/" + ",".join(f"{k}:{total[k]}" for k in np.flatnonzero(total))
 
 
 def text_media(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Every whole text as a GIF and what is read back from its bytes.
+    """Every whole text as a GIF and what is read back from its bytes, painted frame by frame.
 
     Returns doc_id, n_bytes, payload_bytes, payload_sha256, tail_crc32, media_bytes, media_sha256,
-    feature. Null and empty texts are 64 zero bytes; equal texts give equal values; repeated rows
-    and null ids are kept. Other columns are not read.
+    feature, n_frames, duration_ms, histogram. Null and empty texts are 64 zero bytes; equal texts give equal values; repeated rows
+    and null ids are kept; an empty table gives no rows. Other columns are not read.
     """
     kind = docs.schema[id_col].dataType.simpleString()
-    names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
-    types = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
+    names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "n_frames", "duration_ms", "histogram"]
+    types = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int32(), pa.int64(), pa.list_(pa.int64())]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -334,10 +358,10 @@ def text_media(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
             for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist()):
                 raw = buf[a:b].tobytes()
                 media = payload_gif(raw + bytes(-len(raw) % WIDTH if raw else WIDTH))
-                payload, feature = gif_payload(media)
-                rows.append((b - a, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]), len(media), hashlib.sha256(media).hexdigest(), feature))
+                payload, n, time, total, feature = gif_payload(media)
+                rows.append((b - a, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]), len(media), hashlib.sha256(media).hexdigest(), feature, n, time, total.tolist()))
             columns = [pa.array(x, t) for x, t in zip(zip(*rows), types)] if rows else [pa.array([], t) for t in types]
             yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names)
 
-    schema = f"doc_id {kind}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+    schema = f"doc_id {kind}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, n_frames int, duration_ms long, histogram array<long>"
     return docs.select(F.col(id_col), F.col(text_col).cast("string")).mapInArrow(run, schema)

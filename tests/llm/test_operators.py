@@ -93,13 +93,28 @@ def test_gif_round_trip(docs, rows):
         raw = (text or "").encode()
         raw += bytes(-len(raw) % 64 if raw else 64)
         assert got[doc_id]["payload_sha256"] == hashlib.sha256(raw).hexdigest() and got[doc_id]["tail_crc32"] == zlib.crc32(raw[-64:]) and got[doc_id]["payload_bytes"] == len(raw)
+        assert sum(got[doc_id]["histogram"]) == len(raw) and got[doc_id]["duration_ms"] == 100 * got[doc_id]["n_frames"] == 100 * -(-len(raw) // 65536)
+
+
+def test_broken_gifs_are_rows(spark, none):
+    good = gif_media.payload_gif(bytes(range(64)) * 3)
+    bad = [good[:-1], good[:40], b"", b"GIF89a", good[:10] + b"\x00" + good[11:]]
+    at = 13 + 768 + 8 + 10  # behind the header, the palette, the frame's control block and the image's own head
+    bad += [good[:at] + bytes([n]) + good[at + 1 :] for n in (0, 1, 9, 12, 255)]
+    bad += [good[:6] + b"\xff\xff\xff\xff" + good[10:], good[: at - 5] + b"\xff\xff\xff\xff" + good[at - 1 :]]
+    media = spark.createDataFrame([(k, bytearray(x)) for k, x in enumerate([good, *bad])] + [(None, bytearray(good)), (0, bytearray(good))], "id long, media binary")
+    got = gif_media.frames_table(media).collect()
+    assert sorted(r["id"] for r in got if r["error"]) == list(range(1, len(bad) + 1))
+    whole = [r for r in got if r["error"] is None and r["id"] in (0, None)]
+    assert len(whole) == 3 and all(bytes(r["pixels"])[::4] == bytes(range(64)) * 3 and sum(r["histogram"]) == 192 for r in whole)
+    assert gif_media.frames_table(media.limit(0)).count() == 0 and gif_media.text_media(none).count() == 0
 
 
 def test_gif_disposal_and_transparency(spark):
     red, two = np.array([[255, 0, 0], [0, 255, 0]], np.uint8), np.array([[0, 0, 255], [9, 9, 9]], np.uint8)
     frames = [gif_media.Frame(0, 0, 2, 2, red, bytes([0, 1, 1, 0]), 50, 1), gif_media.Frame(0, 0, 2, 1, two, bytes([1, 0]), 30, 2, 1), gif_media.Frame(1, 1, 1, 1, two, bytes([0]), 20, 3)]
     data = gif_media.encode(2, 2, frames, loop=True)
-    pictures = list(gif_media.canvases(*gif_media.decode(data)))
+    pictures = [p for _, p in gif_media.canvases(*gif_media.decode(data))]
     assert pictures[0][0, 0].tolist() == [255, 0, 0, 255] and pictures[1][0, 0].tolist() == [255, 0, 0, 255] and pictures[1][0, 1].tolist() == [0, 0, 255, 255]
     assert pictures[2][0, 0].tolist() == [0, 0, 0, 0] and pictures[2][1, 1].tolist() == [0, 0, 255, 255]
     t = gif_media.frames_table(spark.createDataFrame([(1, bytearray(data)), (2, bytearray(b"GIF89a")), (3, None)], "id long, media binary")).collect()
