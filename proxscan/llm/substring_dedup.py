@@ -1,10 +1,10 @@
 """Repeated passages by content-defined chunks.
 
 A gear hash rolls over the bytes of a text (each byte's value from a table of random words, shifted
-once per byte, so it depends on the last GEAR bytes only). A chunk ends where that hash is least among the
-RADIUS bytes to both sides. Ends thus depend on nearby content alone: an insertion moves no
+once per byte, so it depends on the last GEAR bytes only). A chunk ends where that hash is below those of the
+RADIUS bytes before and not above those of the RADIUS bytes behind. Ends thus depend on nearby content alone: an insertion moves no
 end farther away, and two texts that share a passage share its inner chunks. Chunks are deduplicated by
-digest; runs of chunks that other documents have too are the repeated passages.
+a digest of 128 bits; runs of chunks that occur in other places too are the repeated passages.
 """
 
 from __future__ import annotations
@@ -20,13 +20,14 @@ from pyspark.sql import functions as F
 from .storage import written
 from .textvec import groups, utf8
 
-#: Bytes that the gear hash depends on, and reach of the minimum; chunks have 2 * RADIUS + 1 bytes on average, over RADIUS at least.
+#: Bytes that the gear hash depends on, and reach of the minimum; chunks have 2 * RADIUS + 1 bytes on average, over RADIUS at least (the last of a text may be shorter).
 GEAR, RADIUS = 16, 24
 #: A passage is reported if so many words begin in its repeated chunks.
 LEAST_WORDS = 10
 _PAD = 64
-#: Longest chunk; a place is first byte << 32 | bytes << 16 | words that begin.
-LONGEST = 65_535
+#: Longest chunk: a stretch without a single least hash (one byte over and over, a short period) is cut every so many bytes from its
+#: beginning. A place is first byte << 32 | bytes << 16 | words that begin.
+LONGEST = 2_048
 
 
 def gear_table(seed: int = 3) -> np.ndarray:
@@ -49,19 +50,15 @@ def chunk_ends(buf: np.ndarray, table: np.ndarray) -> np.ndarray:
     """Indices behind which a chunk may end, for texts that are parted by _PAD zero bytes."""
     h = gear_hashes(buf, table)
     least, span = h, 1
-    width = 2 * RADIUS + 1
-    while span * 2 <= width:
+    while span < RADIUS:  # least[i]: the minimum of the next ``span`` hashes, RADIUS in the end
+        step = min(span, RADIUS - span)
         shifted = np.full_like(least, np.uint32(0xFFFFFFFF))
-        shifted[:-span] = least[span:]
+        shifted[:-step] = least[step:]
         least = np.minimum(least, shifted)
-        span *= 2
-    rest = width - span
-    if rest:
-        shifted = np.full_like(least, np.uint32(0xFFFFFFFF))
-        shifted[:-rest] = least[rest:]
-        least = np.minimum(least, shifted)
-    # least[i] is the minimum over i .. i + 2 * RADIUS
-    return np.flatnonzero(h[RADIUS : len(h) - RADIUS] == least[: len(h) - 2 * RADIUS]) + RADIUS
+        span += step
+    inner = h[RADIUS : len(h) - RADIUS]
+    # of equal hashes the first counts, and only if none is as low before it
+    return np.flatnonzero((inner < least[: len(inner)]) & (inner <= least[RADIUS + 1 : RADIUS + 1 + len(inner)])) + RADIUS
 
 
 def chunk_group(buf: np.ndarray, offsets: np.ndarray, table: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -82,7 +79,7 @@ def chunk_group(buf: np.ndarray, offsets: np.ndarray, table: np.ndarray) -> tupl
     begin = np.append(0, ends[:-1])
     fresh = np.append(True, doc[1:] != doc[:-1]) if len(doc) else np.zeros(0, bool)
     begin[fresh] = at[doc[fresh]]
-    for k in np.flatnonzero(ends - begin > LONGEST)[::-1]:  # hardly ever: a long stretch without a least hash
+    for k in np.flatnonzero(ends - begin > LONGEST)[::-1]:
         more = np.arange(begin[k] + LONGEST, ends[k], LONGEST)
         ends, doc = np.insert(ends, k, more), np.insert(doc, k, np.full(len(more), doc[k]))
     start = np.append(0, ends[:-1])
@@ -92,7 +89,7 @@ def chunk_group(buf: np.ndarray, offsets: np.ndarray, table: np.ndarray) -> tupl
 
 
 def chunks(docs: DataFrame) -> DataFrame:
-    """doc_id, digests and places (first byte << 32 | bytes << 16 | words that begin in the chunk) of every text, as arrays in order.
+    """doc_id, digests (high and low halves) and places (first byte << 32 | bytes << 16 | words that begin in the chunk) of every text, as arrays in order.
 
     All bytes of a text are in one chunk each. Null and empty texts have no chunks.
     """
@@ -100,14 +97,14 @@ def chunks(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = gear_table()
-        digest = xxhash.xxh3_64_intdigest
+        digest = xxhash.xxh3_128_digest
         for batch in batches:
             buf, offsets = utf8(batch.column(1))
             for a, b in groups(offsets):
                 doc, start, length = chunk_group(buf, offsets[a : b + 1], table)
                 raw = memoryview(buf)
                 base = start + offsets[a + doc]
-                d = np.array([digest(raw[x : x + n]) for x, n in zip(base.tolist(), length.tolist())], np.uint64)
+                d = np.frombuffer(b"".join([digest(raw[x : x + n]) for x, n in zip(base.tolist(), length.tolist())]), np.int64).reshape(-1, 2)
                 blank = np.ones(int(offsets[b] - offsets[a]) + 1, bool)
                 part = buf[offsets[a] : offsets[b]]
                 blank[1:] = part <= 32
@@ -119,38 +116,75 @@ def chunks(docs: DataFrame) -> DataFrame:
                 lists = np.searchsorted(doc, np.arange(b - a + 1)).astype(np.int32)
                 as_lists = lambda x: pa.ListArray.from_arrays(pa.array(lists), pa.array(x))
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(a, b - a), as_lists(d.view(np.int64)), as_lists(start << 32 | length << 16 | n_words)], ["doc_id", "digests", "places"]
+                    [batch.column(0).slice(a, b - a), as_lists(d[:, 0].copy()), as_lists(d[:, 1].copy()), as_lists(start << 32 | length << 16 | n_words)], ["doc_id", "high", "low", "places"]
                 )
 
-    return docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, f"doc_id {kind}, digests array<long>, places array<long>")
+    return docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, f"doc_id {kind}, high array<long>, low array<long>, places array<long>")
 
 
 def repeated_passages(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame:
-    """Passages that documents share, one row for each place: doc_id, first_byte, n_bytes, n_words, n_chunks,
-    first_doc_ids (of each chunk the least doc_id that has it, distinct and sorted), kept (all chunks are first here).
+    """Repeated passages, one row for each place: doc_id, first_byte, n_bytes, n_words, n_chunks,
+    first_doc_ids (of each chunk the least doc_id that has it, distinct and sorted), n_documents (the most documents that
+    share one of its chunks; 1: it is repeated in its own document only), kept (all chunks are in their first place here).
 
-    A chunk is repeated if its digest occurs under two or more doc_ids; a passage is a run of repeated
+    A chunk is repeated if its digest occurs in two or more places (doc_id and byte), be they in one document. Its first place is the one of the
+    least doc_id, there of the least byte. A passage is a run of repeated
     chunks in which at least ``least_words`` words begin, less up to a chunk and GEAR + RADIUS bytes at
-    either end. A passage of which some chunks are first here and others not comes in parts, one row each,
-    however few words a part has. Bytes are those of the UTF-8 text. Null and empty texts, and repeats within one document
-    only, give no rows; null ids are left out; rows with the same doc_id are one document; an
+    either end. A passage of which some chunks are first here and others not, or some shared with other documents and others not, comes in parts, one row each,
+    however few words a part has. Bytes are those of the UTF-8 text. Null and empty texts give no rows; null ids are left out; rows with the same doc_id are one document; an
     empty table gives no rows. Only doc_id and text are read.
     """
     made = written(chunks(docs.select("doc_id", "text").where("doc_id IS NOT NULL")), "chunks")
-    flat = made.select("doc_id", F.explode("digests").alias("digest"))
-    shared = flat.groupBy("digest").agg(F.min("doc_id").alias("first_id"), F.max("doc_id").alias("last_id")).where("first_id != last_id").select("digest", "first_id")
-    placed = made.select("doc_id", F.explode(F.arrays_zip("digests", "places")).alias("c")).select("doc_id", F.col("c.digests").alias("digest"), F.col("c.places").alias("place"))
-    hits = placed.join(shared, "digest").select("doc_id", "place", "first_id").repartition("doc_id").dropDuplicates(["doc_id", "place"])
-    own = Window.partitionBy("doc_id").orderBy("place")
+    placed = made.select("doc_id", F.explode(F.arrays_zip("high", "low", "places")).alias("c")).select("doc_id", "c.high", "c.low", F.col("c.places").alias("place"))
+    # of a document's own copies of a chunk one line goes on, so that a chunk that is everywhere meets one line a document
+    own = placed.groupBy("high", "low", "doc_id").agg(F.min("place").alias("place"), F.max("place").alias("last_place"))
+    first = F.min(F.struct("doc_id", "place"))
+    found = own.groupBy("high", "low").agg(first.alias("first"), F.count("*").alias("n_documents"), F.max(F.col("place") != F.col("last_place")).alias("again"))
+    found = found.where("n_documents > 1 OR again").select("high", "low", F.col("first.doc_id").alias("first_id"), F.col("first.place").alias("first_place"), "n_documents")
+    hits = placed.join(found, ["high", "low"]).select("doc_id", "place", "first_id", "first_place", "n_documents").repartition("doc_id").dropDuplicates(["doc_id", "place"])
+    by = Window.partitionBy("doc_id").orderBy("place")
     start, length = F.shiftright("place", 32), F.shiftright("place", 16).bitwiseAND(65535)
-    hits = hits.withColumn("start", start).withColumn("stop", start + length)
-    new = F.when(F.lag("stop").over(own) == F.col("start"), 0).otherwise(1)
-    turn = F.when((F.col("new") == 0) & (F.lag("kept").over(own) == F.col("kept")), 0).otherwise(1)
-    hits = hits.withColumn("kept", F.col("first_id") == F.col("doc_id"))
-    runs = hits.withColumn("new", new).withColumn("turn", turn).withColumn("run", F.sum("new").over(own)).withColumn("part", F.sum("turn").over(own))
+    hits = hits.withColumns({"start": start, "stop": start + length, "kept": (F.col("first_id") == F.col("doc_id")) & (F.col("first_place") == F.col("place")), "alone": F.col("n_documents") == 1})
+    new = F.when(F.lag("stop").over(by) == F.col("start"), 0).otherwise(1)
+    turn = F.when((F.col("new") == 0) & (F.lag("kept").over(by) == F.col("kept")) & (F.lag("alone").over(by) == F.col("alone")), 0).otherwise(1)
+    runs = hits.withColumn("new", new).withColumn("turn", turn).withColumn("run", F.sum("new").over(by)).withColumn("part", F.sum("turn").over(by))
     parts = runs.groupBy("doc_id", "run", "part").agg(
         F.min("start").alias("first_byte"), F.max("stop").alias("stop"), F.sum(F.col("place").bitwiseAND(65535)).alias("n_words"),
-        F.count("*").alias("n_chunks"), F.array_sort(F.collect_set("first_id")).alias("first_doc_ids"), F.first("kept").alias("kept"),
+        F.count("*").alias("n_chunks"), F.array_sort(F.collect_set("first_id")).alias("first_doc_ids"), F.max("n_documents").alias("n_documents"), F.first("kept").alias("kept"),
     )
-    found = parts.withColumn("passage_words", F.sum("n_words").over(Window.partitionBy("doc_id", "run"))).where(F.col("passage_words") >= least_words)
-    return found.select("doc_id", "first_byte", (F.col("stop") - F.col("first_byte")).alias("n_bytes"), "n_words", "n_chunks", "first_doc_ids", "kept")
+    long = parts.withColumn("passage_words", F.sum("n_words").over(Window.partitionBy("doc_id", "run"))).where(F.col("passage_words") >= least_words)
+    return long.select("doc_id", "first_byte", (F.col("stop") - F.col("first_byte")).alias("n_bytes"), "n_words", "n_chunks", "first_doc_ids", "n_documents", "kept")
+
+
+def without_repeats(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame:
+    """``docs``, with all columns, and its text without the passages that are not kept: each repeated passage stays in its first place only.
+
+    Cuts begin and end between characters. Rows without an id, null texts and texts without cuts stay as they are; rows that share
+    an id are one document and are cut at the same places, so they should have equal texts.
+    """
+    cuts = repeated_passages(docs, least_words).where("NOT kept").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("first_byte", "n_bytes"))).alias("cuts"))
+    key, spans = "_cut_id", "_cuts"
+    while key in docs.columns or spans in docs.columns:
+        key, spans = f"_{key}", f"_{spans}"
+    cuts = cuts.select(F.col("doc_id").alias(key), F.transform("cuts", lambda c: F.array(c["first_byte"], c["first_byte"] + c["n_bytes"])).alias(spans))
+    joined = docs.join(cuts, docs["doc_id"] == cuts[key], "left").drop(key)
+    at, names = docs.columns.index("text"), docs.columns
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = batch.column(at).to_pylist()
+            for k, spans_ in enumerate(batch.column(len(names)).to_pylist()):
+                if spans_ and texts[k]:
+                    raw, out, upto = texts[k].encode(), [], 0
+                    for a, b in spans_:
+                        while a < len(raw) and raw[a] & 0xC0 == 0x80:
+                            a += 1
+                        while b < len(raw) and raw[b] & 0xC0 == 0x80:
+                            b -= 1
+                        out.append(raw[upto:a])
+                        upto = max(a, b)
+                    texts[k] = b"".join([*out, raw[upto:]]).decode()
+            columns = [pa.array(texts, batch.schema.field(at).type) if k == at else c for k, c in enumerate(batch.columns[:-1])]
+            yield pa.RecordBatch.from_arrays(columns, names)
+
+    return joined.mapInArrow(run, docs.schema)

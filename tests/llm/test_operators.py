@@ -131,12 +131,83 @@ def test_chunks_and_passages(docs, none, rows):
     texts = {r[0]: (r[1] or "").encode() for r in rows}
     found = {r["doc_id"] for r in got}
     assert {40, 41, 42, 43, 44, 45} <= found and not found & set(range(40))
+    assert all(r["n_documents"] == 1 for r in got if r["doc_id"] in (52, 53))  # "a b a b ..." and "xxx..." repeat in themselves
     for r in got:
         piece = texts[r["doc_id"]][r["first_byte"] : r["first_byte"] + r["n_bytes"]]
         assert len(piece) == r["n_bytes"] and (r["doc_id"] >= min(r["first_doc_ids"]))
     assert substring_dedup.repeated_passages(none).count() == 0
 
 
+def test_chunks_of_equal_bytes_are_long():
+    table = substring_dedup.gear_table()
+    for raw in (b"x" * 5000, b"ab" * 2500, b"x" * 30 + b"abc " * 3000):
+        _, _, length = substring_dedup.chunk_group(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]), table)
+        assert int(length.sum()) == len(raw) and len(length) <= 5 + len(raw) / substring_dedup.LONGEST and (length <= substring_dedup.LONGEST).all()
+    rng = random.Random(5)
+    raw = prose(rng, 20_000).encode()
+    ends = np.cumsum(substring_dedup.chunk_group(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]), table)[2])
+    assert (np.diff(ends)[:-1] > substring_dedup.RADIUS).all()
+    moved = raw[:5000] + b"inserted words" + raw[5000:]
+    later = np.cumsum(substring_dedup.chunk_group(np.frombuffer(moved, np.uint8), np.array([0, len(moved)]), table)[2])
+    lost = set(ends.tolist()) - set(later[later <= 5000].tolist()) - set((later[later > 5000] - 14).tolist())
+    assert len(lost) <= 4
+
+
+def brute_passages(texts):
+    """Places of all chunks, those whose bytes occur twice, and their runs, by dictionaries."""
+    table, places = substring_dedup.gear_table(), collections.defaultdict(set)
+    cut = {}
+    for k, t in texts.items():
+        raw = (t or "").encode()
+        _, start, length = substring_dedup.chunk_group(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]), table)
+        cut[k] = [(a, raw[a : a + n]) for a, n in zip(start.tolist(), length.tolist())]
+        for a, piece in cut[k]:
+            places[piece].add((k, a))
+    out = set()
+    for k, pieces in cut.items():
+        raw = (texts[k] or "").encode()
+        begins = lambda a, b: sum(raw[x] > 32 and (x == 0 or raw[x - 1] <= 32) for x in range(a, b))
+        run, stop = [], None
+        for a, piece in [*pieces, (1 << 40, b"")]:
+            at = places[piece]
+            if run and (stop != a or len(at) < 2):
+                if sum(p[2] for p in run) >= substring_dedup.LEAST_WORDS:
+                    part = []
+                    for x in [*run, None]:
+                        if part and (x is None or x[3:5] != part[-1][3:5]):
+                            out.add((k, part[0][0], part[-1][1] - part[0][0], sum(p[2] for p in part), len(part), tuple(sorted({p[5] for p in part})), max(p[6] for p in part), part[0][3]))
+                            part = []
+                        part.append(x)
+                run = []
+            if len(at) > 1:
+                stop = a + len(piece)
+                n = len({d for d, _ in at})
+                run.append((a, stop, begins(a, stop), min(at) == (k, a), n == 1, min(at)[0], n))
+    return out
+
+
+def test_passages_by_brute_force(spark):
+    rng = random.Random(12)
+    shared = [prose(rng, n) for n in (12, 30, 80, 200)]
+    texts = {k: " ".join(rng.choice([prose(rng, 25), rng.choice(shared), "é ü ß " * 20]) for _ in range(rng.randrange(1, 9))) for k in range(60)} | {60: None, 61: "", 62: shared[3] * 3}
+    docs = spark.createDataFrame([*texts.items(), (5, texts[5]), (None, shared[2])], "doc_id long, text string").repartition(5)
+    got = substring_dedup.repeated_passages(docs).collect()
+    found = {(r["doc_id"], r["first_byte"], r["n_bytes"], r["n_words"], r["n_chunks"], tuple(r["first_doc_ids"]), r["n_documents"], r["kept"]) for r in got}
+    assert found == brute_passages(texts) and len(found) == len(got) > 50
+
+
+def test_without_repeats(spark):
+    rng = random.Random(13)
+    shared = prose(rng, 150)
+    rows = [(1, "a " + shared + " end of one", 7), (2, "é" * 30 + " " + shared + " " + "ü" * 40, 7), (3, prose(rng, 60), 7), (None, shared, 7), (4, None, 7), (5, (prose(rng, 40) + ". ") * 3, 7)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, first_byte long")
+    left = substring_dedup.without_repeats(docs)
+    got = {r["doc_id"]: r["text"] for r in left.collect()}
+    assert left.columns == docs.columns and len(got) == 6 and all(got[k] == t for k, t, _ in rows if k in (1, 3, None, 4))
+    assert got[2].startswith("é" * 30) and got[2].endswith("ü" * 40) and len(got[2]) < 70 + 300 and len(got[5]) < 0.6 * len(rows[5][1])
+    assert substring_dedup.without_repeats(docs.limit(0)).count() == 0
+
+
 def test_passages_first_elsewhere_are_not_kept(spark):
     rng = random.Random(9)
     shared, rest, tail = prose(rng, 120), prose(rng, 120), prose(rng, 120)
