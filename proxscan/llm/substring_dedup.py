@@ -124,8 +124,8 @@ def chunks(docs: DataFrame) -> DataFrame:
 
 def repeated_passages(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame:
     """Repeated passages, one row for each place: doc_id, first_byte, n_bytes, n_words, n_chunks,
-    first_doc_ids (of each chunk the least doc_id that has it, distinct and sorted), n_documents (the most documents that
-    share one of its chunks; 1: it is repeated in its own document only), kept (all chunks are in their first place here).
+    first_doc_ids (of each chunk the least doc_id that has it, distinct and sorted), across (other documents
+    have it too; else it is repeated in its own document only), kept (all chunks are in their first place here).
 
     A chunk is repeated if its digest occurs in two or more places (doc_id and byte), be they in one document. Its first place is the one of the
     least doc_id, there of the least byte. A passage is a run of repeated
@@ -136,24 +136,22 @@ def repeated_passages(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFr
     """
     made = written(chunks(docs.select("doc_id", "text").where("doc_id IS NOT NULL")), "chunks")
     placed = made.select("doc_id", F.explode(F.arrays_zip("high", "low", "places")).alias("c")).select("doc_id", "c.high", "c.low", F.col("c.places").alias("place"))
-    # of a document's own copies of a chunk one line goes on, so that a chunk that is everywhere meets one line a document
-    own = placed.groupBy("high", "low", "doc_id").agg(F.min("place").alias("place"), F.max("place").alias("last_place"))
-    first = F.min(F.struct("doc_id", "place"))
-    found = own.groupBy("high", "low").agg(first.alias("first"), F.count("*").alias("n_documents"), F.max(F.col("place") != F.col("last_place")).alias("again"))
-    found = found.where("n_documents > 1 OR again").select("high", "low", F.col("first.doc_id").alias("first_id"), F.col("first.place").alias("first_place"), "n_documents")
-    hits = placed.join(found, ["high", "low"]).select("doc_id", "place", "first_id", "first_place", "n_documents").repartition("doc_id").dropDuplicates(["doc_id", "place"])
+    at = F.struct("doc_id", "place")
+    found = placed.groupBy("high", "low").agg(F.min(at).alias("first"), F.max(at).alias("last")).where("first != last")
+    found = found.select("high", "low", F.col("first.doc_id").alias("first_id"), F.col("first.place").alias("first_place"), F.expr("first.doc_id != last.doc_id").alias("across"))
+    hits = placed.join(found, ["high", "low"]).select("doc_id", "place", "first_id", "first_place", "across").repartition("doc_id").dropDuplicates(["doc_id", "place"])
     by = Window.partitionBy("doc_id").orderBy("place")
     start, length = F.shiftright("place", 32), F.shiftright("place", 16).bitwiseAND(65535)
-    hits = hits.withColumns({"start": start, "stop": start + length, "kept": (F.col("first_id") == F.col("doc_id")) & (F.col("first_place") == F.col("place")), "alone": F.col("n_documents") == 1})
+    hits = hits.withColumns({"start": start, "stop": start + length, "kept": (F.col("first_id") == F.col("doc_id")) & (F.col("first_place") == F.col("place"))})
     new = F.when(F.lag("stop").over(by) == F.col("start"), 0).otherwise(1)
-    turn = F.when((F.col("new") == 0) & (F.lag("kept").over(by) == F.col("kept")) & (F.lag("alone").over(by) == F.col("alone")), 0).otherwise(1)
+    turn = F.when((F.col("new") == 0) & (F.lag("kept").over(by) == F.col("kept")) & (F.lag("across").over(by) == F.col("across")), 0).otherwise(1)
     runs = hits.withColumn("new", new).withColumn("turn", turn).withColumn("run", F.sum("new").over(by)).withColumn("part", F.sum("turn").over(by))
     parts = runs.groupBy("doc_id", "run", "part").agg(
         F.min("start").alias("first_byte"), F.max("stop").alias("stop"), F.sum(F.col("place").bitwiseAND(65535)).alias("n_words"),
-        F.count("*").alias("n_chunks"), F.array_sort(F.collect_set("first_id")).alias("first_doc_ids"), F.max("n_documents").alias("n_documents"), F.first("kept").alias("kept"),
+        F.count("*").alias("n_chunks"), F.array_sort(F.collect_set("first_id")).alias("first_doc_ids"), F.first("across").alias("across"), F.first("kept").alias("kept"),
     )
     long = parts.withColumn("passage_words", F.sum("n_words").over(Window.partitionBy("doc_id", "run"))).where(F.col("passage_words") >= least_words)
-    return long.select("doc_id", "first_byte", (F.col("stop") - F.col("first_byte")).alias("n_bytes"), "n_words", "n_chunks", "first_doc_ids", "n_documents", "kept")
+    return long.select("doc_id", "first_byte", (F.col("stop") - F.col("first_byte")).alias("n_bytes"), "n_words", "n_chunks", "first_doc_ids", "across", "kept")
 
 
 def without_repeats(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame:

@@ -131,7 +131,7 @@ def test_chunks_and_passages(docs, none, rows):
     texts = {r[0]: (r[1] or "").encode() for r in rows}
     found = {r["doc_id"] for r in got}
     assert {40, 41, 42, 43, 44, 45} <= found and not found & set(range(40))
-    assert all(r["n_documents"] == 1 for r in got if r["doc_id"] in (52, 53))  # "a b a b ..." and "xxx..." repeat in themselves
+    assert not any(r["across"] for r in got if r["doc_id"] in (52, 53))  # "a b a b ..." and "xxx..." repeat in themselves
     for r in got:
         piece = texts[r["doc_id"]][r["first_byte"] : r["first_byte"] + r["n_bytes"]]
         assert len(piece) == r["n_bytes"] and (r["doc_id"] >= min(r["first_doc_ids"]))
@@ -175,14 +175,14 @@ def brute_passages(texts):
                     part = []
                     for x in [*run, None]:
                         if part and (x is None or x[3:5] != part[-1][3:5]):
-                            out.add((k, part[0][0], part[-1][1] - part[0][0], sum(p[2] for p in part), len(part), tuple(sorted({p[5] for p in part})), max(p[6] for p in part), part[0][3]))
+                            out.add((k, part[0][0], part[-1][1] - part[0][0], sum(p[2] for p in part), len(part), tuple(sorted({p[5] for p in part})), part[0][6], part[0][3]))
                             part = []
                         part.append(x)
                 run = []
             if len(at) > 1:
                 stop = a + len(piece)
                 n = len({d for d, _ in at})
-                run.append((a, stop, begins(a, stop), min(at) == (k, a), n == 1, min(at)[0], n))
+                run.append((a, stop, begins(a, stop), min(at) == (k, a), n > 1, min(at)[0], n > 1))
     return out
 
 
@@ -192,7 +192,7 @@ def test_passages_by_brute_force(spark):
     texts = {k: " ".join(rng.choice([prose(rng, 25), rng.choice(shared), "é ü ß " * 20]) for _ in range(rng.randrange(1, 9))) for k in range(60)} | {60: None, 61: "", 62: shared[3] * 3}
     docs = spark.createDataFrame([*texts.items(), (5, texts[5]), (None, shared[2])], "doc_id long, text string").repartition(5)
     got = substring_dedup.repeated_passages(docs).collect()
-    found = {(r["doc_id"], r["first_byte"], r["n_bytes"], r["n_words"], r["n_chunks"], tuple(r["first_doc_ids"]), r["n_documents"], r["kept"]) for r in got}
+    found = {(r["doc_id"], r["first_byte"], r["n_bytes"], r["n_words"], r["n_chunks"], tuple(r["first_doc_ids"]), r["across"], r["kept"]) for r in got}
     assert found == brute_passages(texts) and len(found) == len(got) > 50
 
 
