@@ -66,10 +66,13 @@ def scored(docs: DataFrame, score: Callable[[np.ndarray, np.ndarray], np.ndarray
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(values, pa.float64())], ["doc_id", "score"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    rows = docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, f"doc_id {kind}, score double")
-    return rows.select(
-        "doc_id", F.coalesce(remainder(parts) == held, F.lit(False)).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted")
-    )
+    return judgement(docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, f"doc_id {kind}, score double"), parts, held)
+
+
+def judgement(rows: DataFrame, parts: int, held: int) -> DataFrame:
+    """``rows`` (doc_id, score, ...) as doc_id, held_out, score, predicted, ...; null ids are never held out."""
+    out = F.coalesce(remainder(parts) == held, F.lit(False))
+    return rows.select("doc_id", out.alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"), *rows.columns[2:])
 
 
 def with_scores(docs: DataFrame, score: Callable[[np.ndarray, np.ndarray], np.ndarray], name: str) -> DataFrame:

@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .labelled import SAMPLE_ROWS, THRESHOLD, fitted, sample, scored, with_scores
+from .labelled import SAMPLE_ROWS, THRESHOLD, fitted, judgement, sample, with_scores
 from .textvec import CLASSES, FOLD, groups, hashes, mix, tokens, utf8
 
 BITS = 20
@@ -126,14 +126,48 @@ def scorer(w: np.ndarray):
     return score
 
 
+def judged(w: np.ndarray, buf: np.ndarray, offsets: np.ndarray) -> Iterator[tuple[int, int, np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """Groups of texts a .. b - 1, with each sentence's probability, text (from a on), number in it, first byte and end byte there.
+
+    A sentence reaches from its first word to the next sentence's first word (or the text's end).
+    """
+    for a, b in groups(offsets):
+        base = offsets[a]
+        z, doc, at = sentence_log_odds(w, buf[base : offsets[b]], offsets[a : b + 1] - base)
+        ends = offsets[a + doc + 1] - base
+        following = np.append(at[1:], ends[-1:])
+        begin = offsets[a + doc] - base
+        yield a, b, 1 / (1 + np.exp(-z)), doc, np.arange(len(doc)) - np.searchsorted(doc, doc), at - begin, np.minimum(following, ends) - begin
+
+
 def toxicity_scores(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> DataFrame:
-    """doc_id, held_out, score (0 to 1) and predicted of every row of ``docs``.
+    """doc_id, held_out, score (0 to 1) and predicted of every row of ``docs``; and which sentences say so: n_sentences, the worst
+    one's number, first byte, end byte and own probability (null where there is none), and the numbers of all whose own probability is THRESHOLD or more.
 
     Learned from at most ``rows`` labelled rows of the parts that are not held out. Null, empty and
     wordless texts have no sentences and score 0; null ids are scored and never held out; repeated
-    rows are scored each; without labels scores are about 0. Only doc_id and text are read.
+    rows are scored each; of equally bad sentences the first is the worst; without labels scores are about 0. Only doc_id and text are read.
     """
-    return scored(docs, scorer(fitted(sample(docs, labels, "toxic", PARTS, HELD, rows), fit)), PARTS, HELD)
+    w = fitted(sample(docs, labels, "toxic", PARTS, HELD, rows), fit)
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    names = ["doc_id", "score", "n_sentences", "worst_sentence", "worst_first", "worst_last", "worst_score", "offending"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for a, b, p, doc, number, first, last in judged(w, *utf8(batch.column(1))):
+                n = np.bincount(doc, minlength=b - a)
+                score = -np.expm1(np.bincount(doc, weights=np.log1p(-np.minimum(p, 1 - 1e-16)), minlength=b - a))
+                worst = np.full(b - a, -1)
+                order = np.lexsort((-number, p))  # the last of a text's is its worst
+                worst[doc[order]] = order
+                none = worst < 0
+                take = lambda x, t: pa.array(x[np.maximum(worst, 0)] if len(x) else np.zeros(b - a), t, mask=none)
+                hit = np.flatnonzero(p >= THRESHOLD)
+                lists = pa.ListArray.from_arrays(pa.array(np.searchsorted(doc[hit], np.arange(b - a + 1)).astype(np.int32)), pa.array(number[hit], pa.int32()))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(score), pa.array(n, pa.int32()), take(number, pa.int32()), take(first, pa.int64()), take(last, pa.int64()), take(p, pa.float64()), lists], names)
+
+    schema = f"doc_id {kind}, score double, n_sentences int, worst_sentence int, worst_first long, worst_last long, worst_score double, offending array<int>"
+    return judgement(docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, schema), PARTS, HELD)
 
 
 def without_toxic(docs: DataFrame, labels: DataFrame, least: float = THRESHOLD, rows: int = SAMPLE_ROWS) -> DataFrame:
@@ -148,7 +182,7 @@ def without_toxic(docs: DataFrame, labels: DataFrame, least: float = THRESHOLD,
 def offending_sentences(docs: DataFrame, labels: DataFrame, least: float = THRESHOLD, rows: int = SAMPLE_ROWS) -> DataFrame:
     """The sentences whose own probability is at least ``least``: doc_id, sentence number, first byte, end byte, score, text.
 
-    A sentence reaches from its first word to the next sentence's first word (or the text's end).
+    Bytes are those of the UTF-8 text. Texts without words have no sentences; an empty table gives no rows.
     """
     w = fitted(sample(docs, labels, "toxic", PARTS, HELD, rows), fit)
     kind = docs.schema["doc_id"].dataType.simpleString()
@@ -156,16 +190,13 @@ def offending_sentences(docs: DataFrame, labels: DataFrame, least: float = THRES
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             buf, offsets = utf8(batch.column(1))
-            z, doc, at = sentence_log_odds(w, buf, offsets)
-            number = np.arange(len(doc)) - np.searchsorted(doc, doc)
-            end = np.append(at[1:], len(buf))
-            end = np.minimum(end, offsets[doc + 1]) if len(doc) else end[:0]
-            p = 1 / (1 + np.exp(-z))
-            hit = np.flatnonzero(p >= least)
-            pieces = [bytes(buf[at[k] : end[k]]).decode("utf-8", "replace").strip() for k in hit]
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0).take(pa.array(doc[hit])), pa.array(number[hit]), pa.array(at[hit] - offsets[doc[hit]]), pa.array(end[hit] - offsets[doc[hit]]), pa.array(p[hit]), pa.array(pieces, pa.string())],
-                ["doc_id", "sentence", "first", "last", "score", "text"],
-            )
+            for a, _, p, doc, number, first, last in judged(w, buf, offsets):
+                hit = np.flatnonzero(p >= least)
+                base = offsets[a + doc[hit]]
+                pieces = [bytes(buf[x:y]).decode("utf-8", "replace").strip() for x, y in zip((base + first[hit]).tolist(), (base + last[hit]).tolist())]
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column(0).take(pa.array(a + doc[hit])), pa.array(number[hit]), pa.array(first[hit]), pa.array(last[hit]), pa.array(p[hit]), pa.array(pieces, pa.string())],
+                    ["doc_id", "sentence", "first", "last", "score", "text"],
+                )
 
     return docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, f"doc_id {kind}, sentence long, first long, last long, score double, text string")

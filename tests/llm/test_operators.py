@@ -401,6 +401,15 @@ def test_classifiers(spark):
         assert scores(docs.limit(0), labels).count() == 0 and scores(docs, labels.limit(0)).count() == len(rows) + 2
     hits = toxicity.offending_sentences(docs, labels).collect()
     assert hits and all("vilesnark" in r["text"] for r in hits)
+    texts = dict(rows)
+    for r in toxicity.toxicity_scores(docs.unionByName(docs.where("doc_id = 7")), labels).collect():
+        if r["doc_id"] is None or r["doc_id"] == 1000:
+            assert (r["n_sentences"], r["worst_sentence"], r["worst_score"], r["offending"], r["score"]) == (0, None, None, [], 0)
+        elif r["predicted"] and r["offending"]:
+            found = texts[r["doc_id"]].encode()[r["worst_first"] : r["worst_last"]].decode()
+            assert "vilesnark" in found and r["worst_sentence"] in r["offending"] and 0.3 <= r["worst_score"] <= r["score"] + 1e-9
+    long = spark.createDataFrame([(1, "good words. " * 60_000 + "vilesnark here. " + "more. " * 9)], "doc_id long, text string")
+    assert [r["sentence"] for r in toxicity.offending_sentences(docs.unionByName(long.withColumn("doc_id", F.lit(5000).cast("long"))), labels).where("doc_id = 5000").collect()] == [60_000]
     assert toxicity.without_toxic(docs, labels).where("text LIKE '%vilesnark%'").count() <= 4  # of 86
 
 
