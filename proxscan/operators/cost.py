@@ -53,28 +53,32 @@ def trace(made: DataFrame, total: int, at: Sequence[int] = CHECKPOINTS) -> DataF
     return upto.select("n", F.col("bucket_accesses").cast("bigint"), F.col("max_candidates").cast("bigint"), F.greatest("seen", "n").cast("bigint").alias("examined"))
 
 
-def region_queue(made: DataFrame, paths: DataFrame, total: int, at: Sequence[int] = CHECKPOINTS) -> DataFrame:
-    """n and max_regions: most regions waiting until n objects are final.
+def replay(order: DataFrame, objects: DataFrame) -> DataFrame:
+    """``order`` (the events of a region queue, from ``plans.nodes``) with delivered and waiting.
 
-    ``paths``: (bucket_id, node_level) pairs of every bucket with the nodes above it as (level, prefix). A node waits from
-    the step at which its parent is taken apart until the step of its first bucket.
+    ``objects`` has one column, dist. After an opened bucket the objects up to the distance of the queue's next region are
+    delivered; waiting are those of opened buckets that were not delivered before. Both are null where an inner node is taken.
     """
-    opened = paths.join(made.select("bucket_id", "step"), "bucket_id").groupBy("node_level", "node_prefix").agg(F.min("step").alias("opens"))
-    parent = opened.select((F.col("node_level") + 1).alias("node_level"), F.col("node_prefix").alias("up"), F.col("opens").alias("queued"))
-    spans = opened.withColumn("up", F.expr("shiftright(node_prefix, 1)")).join(parent, ["node_level", "up"]).where("queued < opens")
-    change = spans.select(F.col("queued").alias("step"), F.lit(1).alias("v")).union(spans.select(F.col("opens").alias("step"), F.lit(-1).alias("v"))).groupBy("step").agg(F.sum("v").alias("v"))
-    size = running(change, "step", [], {"waiting_regions": F.col("v")})
-    points = made.sparkSession.createDataFrame([(n,) for n in checkpoints(total, at)], "n long")
-    until = made.crossJoin(F.broadcast(points)).where("delivered >= n").groupBy("n").agg(F.min("step").alias("last"))
-    return size.crossJoin(F.broadcast(until)).where("step <= last").groupBy("n").agg(F.max("waiting_regions").cast("bigint").alias("max_regions"))
+    marks = objects.select("dist", F.lit(0).alias("kind"), F.lit(None).cast("bigint").alias("step")).unionByName(
+        order.where("bucket_id IS NOT NULL AND next_d IS NOT NULL").select(F.col("next_d").alias("dist"), F.lit(1).alias("kind"), "step")
+    )
+    counted = running(marks, "dist", ["kind", "step"], {"delivered": F.when(F.col("kind") == 0, 1).otherwise(0)}, cuts=ring_cuts(objects, "dist"))
+    opened = order.where("bucket_id IS NOT NULL").join(counted.where("kind = 1").select("step", "delivered"), "step", "left")
+    opened = opened.select("step", "opened", "examined", F.coalesce("delivered", "examined").alias("delivered"))
+    before = opened.select((F.col("opened") + 1).alias("opened"), F.col("delivered").alias("gone"))
+    held = opened.join(before, "opened", "left").select("step", "delivered", (F.col("examined") - F.coalesce("gone", F.lit(0))).alias("waiting"))
+    return order.join(held, "step", "left")
 
 
-def page_accesses(made: DataFrame, pages: DataFrame, total: int, at: Sequence[int] = CHECKPOINTS) -> DataFrame:
-    """n and page_accesses: distinct pages (page_level, page_prefix) of the regions opened until n objects are final."""
-    first = made.select("bucket_id", "step").join(pages, "bucket_id").groupBy("page_level", "page_prefix").agg(F.min("step").alias("step"))
+def queue_trace(made: DataFrame, total: int, at: Sequence[int] = CHECKPOINTS) -> DataFrame:
+    """n, max_candidates, max_regions, bucket_accesses, page_accesses and examined until n objects are final, from ``replay``."""
     points = made.sparkSession.createDataFrame([(n,) for n in checkpoints(total, at)], "n long")
-    until = made.crossJoin(F.broadcast(points)).where("delivered >= n").groupBy("n").agg(F.min("step").alias("last"))
-    return first.crossJoin(F.broadcast(until)).where("step <= last").groupBy("n").agg(F.count("*").cast("bigint").alias("page_accesses"))
+    # a handful of checkpoints against the events
+    last = made.crossJoin(F.broadcast(points)).where("delivered >= n").groupBy("n").agg(F.min("step").alias("last"))
+    upto = made.crossJoin(F.broadcast(last)).where("step <= last").groupBy("n").agg(
+        *[F.max(c).cast("bigint").alias(name) for c, name in (("waiting", "max_candidates"), ("queue", "max_regions"), ("opened", "bucket_accesses"), ("loaded", "page_accesses"), ("examined", "seen"))]
+    )
+    return upto.select("n", "max_candidates", "max_regions", "bucket_accesses", "page_accesses", F.greatest("seen", "n").alias("examined"))
 
 
 # --- the model: N uniform objects in the unit square, regions an equal grid, utilisation u -----------------------------

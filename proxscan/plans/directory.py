@@ -18,9 +18,11 @@ from pyspark.sql import functions as F
 
 from ..functions.geometry import maxdist, mindist
 from ..objects import IntervalSpec, PointSpec
-from ..sources.shared import written
+from ..sources.shared import bounded, written
 
 BITS = 20
+#: Rules that work level by level number buckets like nodes of a binary tree (1; 2, 3; 4 ..); the path is what is behind the highest bit.
+_OWN_PREFIX = "bucket_id - shiftleft(1L, length(bin(bucket_id)) - 1)"
 
 
 def cell(unit: Column, bits: int) -> Column:
@@ -142,26 +144,19 @@ def inner_nodes(directory: SplitDirectory) -> DataFrame:
     )
 
 
-def paginate(directory: SplitDirectory, references: int = 21) -> DataFrame:
-    """bucket_id, level, page_level, page_prefix: each external page is a largest subtree with at most ``references``
-    buckets (a page is cut like a bucket is); what is above the pages stays in memory. Where the parent has too many
-    buckets and a bucket has no subtree, it is a page of its own."""
-    small = inner_nodes(directory).where(F.col("n_buckets") <= references).select("node_level", "node_prefix")
-    up = directory.buckets.where("level > 0").select("bucket_id", "level", "prefix", F.explode(F.expr("sequence(0, level - 1)")).alias("node_level"))
-    top = up.withColumn("node_prefix", F.expr("shiftright(prefix, cast(level - node_level as int))")).join(small, ["node_level", "node_prefix"]).groupBy("bucket_id").agg(F.min("node_level").alias("top"))
-    pages = directory.buckets.select("bucket_id", "level", "prefix").join(top, "bucket_id", "left").withColumn("page_level", F.coalesce("top", "level"))
-    return pages.withColumn("page_prefix", F.expr("shiftright(prefix, cast(level - page_level as int))")).select("bucket_id", "level", "page_level", "page_prefix")
-
-
 def locate(directory: SplitDirectory, points: DataFrame, spec: PointSpec | None = None) -> DataFrame:
-    """``points`` with the bucket whose cell holds each; null where the cell is empty (not stored)."""
+    """``points`` (each row once, whatever its id) with the bucket whose cell holds it; null where the cell is empty (not stored).
+
+    Only levels that have buckets are looked at. A small bucket table is sent to the rows; otherwise distinct cells, not rows, meet it.
+    """
     spec = spec or directory.spec
-    code = points.where(spec.usable()).withColumn("_code", path_code(spec, directory.bits))
     depth = directory.depth
-    levels = code.withColumn("_level", F.explode(F.sequence(F.lit(0), F.lit(depth)))).withColumn("_prefix", F.expr(f"shiftright(_code, {depth} - _level)"))
-    b = directory.buckets.select(F.col("level").alias("_level"), F.col("prefix").alias("_prefix"), "bucket_id")
-    hit = levels.join(b, ["_level", "_prefix"]).select(spec.id, "bucket_id")
-    return code.join(hit, spec.id, "left").drop("_code")
+    code = points.where(spec.usable()).withColumn("_code", path_code(spec, directory.bits))
+    levels = sorted(r[0] for r in directory.buckets.select("level").distinct().collect())  # at most one for each bit of the path
+    paths = F.explode(F.array(*[F.lit(x) for x in levels])) if levels else F.explode(F.expr("cast(array() as array<int>)"))
+    b = bounded(directory.buckets.select(F.col("level").alias("_level"), F.col("prefix").alias("_prefix"), "bucket_id"), 24)
+    hit = code.select("_code").distinct().withColumn("_level", paths).withColumn("_prefix", F.expr(f"shiftright(_code, {depth} - _level)")).join(b, ["_level", "_prefix"]).select("_code", "bucket_id")
+    return code.join(hit, "_code", "left").drop("_code")
 
 
 def level_directory(df: DataFrame, spec: PointSpec, capacity: int = 10, split: str = "mean", max_levels: int = 40) -> SplitDirectory:
@@ -203,62 +198,81 @@ def level_directory(df: DataFrame, spec: PointSpec, capacity: int = 10, split: s
         ).drop("dim", "at")
         data = written(data, "level")
     tight = [f"{t}{d}" for d in range(k) for t in ("tight_lo", "tight_hi")]
-    buckets = nodes.select("bucket_id", F.floor(F.log2(F.col("bucket_id").cast("double"))).cast("int").alias("level"), F.col("bucket_id").alias("prefix"), "n_rows", (F.col("n_rows") > capacity).alias("overflow"), *[F.col(f"tight_{n}{d}").alias(f"{n}{d}") for d in range(k) for n in ("lo", "hi")], *tight)
+    buckets = nodes.select("bucket_id", (F.length(F.bin("bucket_id")) - 1).alias("level"), F.expr(_OWN_PREFIX).alias("prefix"), "n_rows", (F.col("n_rows") > capacity).alias("overflow"), *[F.col(f"tight_{n}{d}").alias(f"{n}{d}") for d in range(k) for n in ("lo", "hi")], *tight)
     return SplitDirectory(spec, data, buckets, capacity, BITS)
 
 
-def interval_directory(df: DataFrame, spec: IntervalSpec, capacity: int = 10, split: str = "interval", max_levels: int = 40) -> SplitDirectory:
+def interval_directory(df: DataFrame, spec: IntervalSpec, capacity: int = 10, split: str = "interval", max_levels: int = 60, domain: tuple[Sequence[float], Sequence[float]] | None = None) -> SplitDirectory:
     """Boxes as points of center and half extension, split level by level.
 
     ``interval``: on level i, dimension i mod k is split either at the middle of the node's centers' region or at the
-    mean of its half extensions, whichever leaves the smaller summed area of the two sons' tight regions.
-    ``image``: the middle of each of the 2k image dimensions in turn. A node that a
-    rule can't part tries the next level's; one with equal boxes only stays an overflow bucket.
+    mean of its half extensions, whichever leaves the smaller summed area of the two sons' tight regions; a rule that parts nothing is not chosen if the other does.
+    ``image``: the middle of the node's region in each of the 2k image dimensions in turn. ``domain``: lower and upper bounds of the centers (the
+    unit box if none is given); half extensions reach from 0 to the greatest that there is. A node of equal boxes is
+    an overflow bucket at once. Only the rows of overfull nodes are read and written again; rows of finished buckets are put aside.
     """
+    if split not in ("interval", "image"):
+        raise ValueError(split)
     k = spec.k
+    lower, upper = domain or ([0.0] * k, [1.0] * k)
+    image = [x for d in range(k) for x in (f"_c{d}", f"_h{d}")]
     data = df.where(spec.usable()).withColumns({f"_c{d}": (F.col(a) + F.col(b)) / 2.0 for d, (a, b) in enumerate(zip(spec.lo, spec.hi))} | {f"_h{d}": (F.col(b) - F.col(a)) / 2.0 for d, (a, b) in enumerate(zip(spec.lo, spec.hi))})
-    data = data.withColumn("bucket_id", F.lit(1).cast("bigint")).withColumns({f"_r{d}": F.lit(0.0) for d in range(k)} | {f"_s{d}": F.lit(1.0) for d in range(k)})
+    widest = [float(x or 0.0) for x in data.agg(*[F.max(f"_h{d}") for d in range(k)]).first()]
+    # bounds of a node's region: centers _r.. _s, half extensions _t .. _u
+    data = data.withColumn("bucket_id", F.lit(1).cast("bigint")).withColumns(
+        {f"_r{d}": F.lit(float(lower[d])) for d in range(k)} | {f"_s{d}": F.lit(float(upper[d])) for d in range(k)} | {f"_t{d}": F.lit(0.0) for d in range(k)} | {f"_u{d}": F.lit(widest[d]) for d in range(k)}
+    )
+    finished: list[DataFrame] = []
+    data = written(data, "interval-level")
     for level in range(max_levels):
-        d = level % k
-        middle = (F.col(f"_r{d}") + F.col(f"_s{d}")) / 2.0
-        sizes = data.groupBy("bucket_id").agg(F.count("*").alias("_n"), F.avg(f"_h{d}").alias("_mean"))
-        over = sizes.where(F.col("_n") > capacity)
+        d = level % k if split == "interval" else (level // 2) % k
+        equal = reduce(lambda a, b: a & b, [F.min(c) == F.max(c) for c in image])
+        sizes = data.groupBy("bucket_id").agg(F.count("*").alias("_n"), F.avg(f"_h{d}").alias("_mean"), equal.alias("_equal"))
+        over = sizes.where((F.col("_n") > capacity) & ~F.col("_equal")).select("bucket_id", "_mean")
+        over = bounded(written(over, "overfull"), 48)
+        done = data.join(over, "bucket_id", "left_anti")
         rows = data.join(over, "bucket_id")
-        if rows.isEmpty():
-            break
-        c_left, h_left = F.col(f"_c{d}") <= middle, F.col(f"_h{d}") <= F.col("_mean")
-        areas, tests = [], [c_left, h_left]
-        for t in tests:
-            for side in (t, ~t):
-                areas.append(reduce(lambda a, b: a * b, [F.coalesce(F.max(F.when(side, F.col(b))) - F.min(F.when(side, F.col(a))), F.lit(0.0)) for a, b in zip(spec.lo, spec.hi)]))
-        picked = rows.groupBy("bucket_id").agg(
-            (areas[0] + areas[1]).alias("_ac"), (areas[2] + areas[3]).alias("_ah"), F.first("_mean").alias("_mean"),
-            F.sum(c_left.cast("int")).alias("_nc"), F.sum(h_left.cast("int")).alias("_nh"), F.count("*").alias("_n"),
-        )
-        c_parts, h_parts = (F.col("_nc") > 0) & (F.col("_nc") < F.col("_n")), (F.col("_nh") > 0) & (F.col("_nh") < F.col("_n"))
+        finished.append(written(done, "interval-buckets"))
+        middle = (F.col(f"_r{d}") + F.col(f"_s{d}")) / 2.0
         if split == "interval":
-            use_c = F.when(c_parts & h_parts, F.col("_ac") <= F.col("_ah")).otherwise(~h_parts)
+            c_left, h_left = F.col(f"_c{d}") <= middle, F.col(f"_h{d}") <= F.col("_mean")
+            areas = []
+            for t in (c_left, h_left):
+                for side in (t, ~t):
+                    areas.append(reduce(lambda a, b: a * b, [F.coalesce(F.max(F.when(side, F.col(b))) - F.min(F.when(side, F.col(a))), F.lit(0.0)) for a, b in zip(spec.lo, spec.hi)]))
+            picked = rows.groupBy("bucket_id").agg(
+                (areas[0] + areas[1]).alias("_ac"), (areas[2] + areas[3]).alias("_ah"), F.sum(c_left.cast("int")).alias("_nc"), F.sum(h_left.cast("int")).alias("_nh"), F.count("*").alias("_n"),
+            )
+            c_parts, h_parts = (F.col("_nc") > 0) & (F.col("_nc") < F.col("_n")), (F.col("_nh") > 0) & (F.col("_nh") < F.col("_n"))
+            picked = picked.select("bucket_id", F.when(c_parts & h_parts, F.col("_ac") <= F.col("_ah")).otherwise(~h_parts).alias("_use_c"))
+            rows = rows.join(bounded(written(picked, "picked"), 32), "bucket_id")
+            half = F.col("_mean")
         else:
-            use_c = F.lit((level // k) % 2 == 0)
-        picked = picked.select("bucket_id", "_mean", use_c.alias("_use_c"), (c_parts | h_parts).alias("_parts"))
-        joined = data.join(picked, "bucket_id", "left")
-        left = F.when(F.col("_use_c"), c_left).otherwise(h_left)
-        moved = F.col("_use_c").isNotNull()
-        data = joined.withColumn("_left", left).withColumns({
-            "bucket_id": F.when(moved, F.col("bucket_id") * 2 + F.when(F.col("_left"), 0).otherwise(1)).otherwise(F.col("bucket_id")),
-            f"_s{d}": F.when(moved & F.col("_use_c") & F.col("_left"), middle).otherwise(F.col(f"_s{d}")),
-            f"_r{d}": F.when(moved & F.col("_use_c") & ~F.col("_left"), middle).otherwise(F.col(f"_r{d}")),
-        }).drop("_mean", "_use_c", "_parts", "_left")
-        data = written(data, "interval-level")
+            half, h_left = (F.col(f"_t{d}") + F.col(f"_u{d}")) / 2.0, None
+            rows = rows.withColumn("_use_c", F.lit(level % 2 == 0))
+            c_left, h_left = F.col(f"_c{d}") <= middle, F.col(f"_h{d}") <= half
+        left, use_c = F.when(F.col("_use_c"), c_left).otherwise(h_left), F.col("_use_c")
+        rows = rows.withColumn("_left", left).withColumns({
+            "bucket_id": F.col("bucket_id") * 2 + F.when(F.col("_left"), 0).otherwise(1),
+            f"_s{d}": F.when(use_c & F.col("_left"), middle).otherwise(F.col(f"_s{d}")), f"_r{d}": F.when(use_c & ~F.col("_left"), middle).otherwise(F.col(f"_r{d}")),
+            f"_u{d}": F.when(~use_c & F.col("_left"), half).otherwise(F.col(f"_u{d}")), f"_t{d}": F.when(~use_c & ~F.col("_left"), half).otherwise(F.col(f"_t{d}")),
+        }).drop("_mean", "_use_c", "_left")
+        data = written(rows, "interval-level")
+        if data.isEmpty():
+            break
+    else:
+        finished.append(data)
+    data = reduce(DataFrame.unionByName, finished)
     tight = [f(c).alias(f"{n}{d}") for d in range(k) for n, f, c in (("tight_lo", F.min, spec.lo[d]), ("tight_hi", F.max, spec.hi[d]))]
-    wide = [F.min(f"_r{d}").alias(f"_r{d}") for d in range(k)] + [F.max(f"_s{d}").alias(f"_s{d}") for d in range(k)] + [F.max(f"_h{d}").alias(f"_h{d}") for d in range(k)]
+    # centers may lie outside the domain, so the region also takes in what is there
+    wide = [F.least(F.min(f"_r{d}"), F.min(f"_c{d}")).alias(f"_r{d}") for d in range(k)] + [F.greatest(F.max(f"_s{d}"), F.max(f"_c{d}")).alias(f"_s{d}") for d in range(k)] + [F.max(f"_u{d}").alias(f"_u{d}") for d in range(k)]
     buckets = data.groupBy("bucket_id").agg(F.count("*").cast("bigint").alias("n_rows"), *tight, *wide)
     buckets = buckets.select(
-        "bucket_id", F.floor(F.log2(F.col("bucket_id").cast("double"))).cast("int").alias("level"), F.col("bucket_id").alias("prefix"), "n_rows", (F.col("n_rows") > capacity).alias("overflow"),
-        *[e.alias(f"{n}{d}") for d in range(k) for n, e in (("lo", F.col(f"_r{d}") - F.col(f"_h{d}")), ("hi", F.col(f"_s{d}") + F.col(f"_h{d}")))], *[f"{t}{d}" for d in range(k) for t in ("tight_lo", "tight_hi")],
+        "bucket_id", (F.length(F.bin("bucket_id")) - 1).alias("level"), F.expr(_OWN_PREFIX).alias("prefix"), "n_rows", (F.col("n_rows") > capacity).alias("overflow"),
+        *[e.alias(f"{n}{d}") for d in range(k) for n, e in (("lo", F.col(f"_r{d}") - F.col(f"_u{d}")), ("hi", F.col(f"_s{d}") + F.col(f"_u{d}")))], *[f"{t}{d}" for d in range(k) for t in ("tight_lo", "tight_hi")],
     )
     point = PointSpec(spec.id, tuple(f"c{d}" for d in range(k)))
-    return SplitDirectory(point, data.drop(*[f"_{n}{d}" for n in "chrs" for d in range(k)]), buckets, capacity, BITS)
+    return SplitDirectory(point, data.drop(*[f"_{n}{d}" for n in "chrstu" for d in range(k)]), written(buckets, "bucket-table"), capacity, BITS)
 
 
 def grid_buckets(df: DataFrame, spec: PointSpec, m: int) -> DataFrame:
@@ -282,13 +296,32 @@ def packed_boxes(df: DataFrame, spec: IntervalSpec, per_box: int = 100) -> DataF
     cuts = rows.select(F.expr(f"approx_percentile(_c0, array({', '.join(str(i / slices) for i in range(1, slices))}), 10000)")).first()[0] if slices > 1 else []
     part = F.size(F.filter(F.array(*[F.lit(float(c)) for c in cuts]), lambda c: c < F.col("_c0"))) if cuts else F.lit(0)
     order = Window.partitionBy("_slice").orderBy("_c1", spec.id)
-    rows = rows.withColumn("_slice", part).withColumn("_no", F.floor((F.row_number().over(order) - 1) / per_box))
+    rows = rows.withColumn("_slice", part).withColumn("_no", F.floor((F.row_number().over(order) - 1) / per_box).cast("bigint"))
     tight = [f(c).alias(f"{n}{d}") for d in range(spec.k) for n, f, c in (("tight_lo", F.min, spec.lo[d]), ("tight_hi", F.max, spec.hi[d]))]
-    return rows.groupBy("_slice", "_no").agg(F.count("*").cast("bigint").alias("n_rows"), *tight).select((F.col("_slice") * 1000000 + F.col("_no")).cast("bigint").alias("bucket_id"), "n_rows", *[f"{t}{d}" for d in range(spec.k) for t in ("tight_lo", "tight_hi")])
+    return rows.groupBy("_slice", "_no").agg(F.count("*").cast("bigint").alias("n_rows"), *tight).select((F.shiftleft(F.col("_slice").cast("bigint"), 40) + F.col("_no")).alias("bucket_id"), "n_rows", *[f"{t}{d}" for d in range(spec.k) for t in ("tight_lo", "tight_hi")])
+
+
+def region_codes(directory: SplitDirectory, bits: int = 8) -> DataFrame:
+    """The bucket table with code_lo.., code_hi..: bounds of the tight region in steps of the region that is computed, rounded outwards."""
+    top, k = float((1 << bits) - 1), directory.spec.k
+    part = lambda t, d: F.coalesce(F.try_divide(F.col(t) - F.col(f"lo{d}"), F.col(f"hi{d}") - F.col(f"lo{d}")), F.lit(0.0)) * top
+    return directory.buckets.withColumns(
+        {f"code_lo{d}": F.floor(part(f"tight_lo{d}", d)).cast("bigint") for d in range(k)} | {f"code_hi{d}": F.ceil(part(f"tight_hi{d}", d)).cast("bigint") for d in range(k)}
+    )
+
+
+def with_coded_regions(directory: SplitDirectory, bits: int = 8) -> SplitDirectory:
+    """The directory with tight regions as their codes give them back: never smaller, so scans stay exact, and in 2 * k * ``bits`` bits a reference."""
+    top, k = float((1 << bits) - 1), directory.spec.k
+    at = lambda c, d: F.col(f"lo{d}") + F.col(c) / top * (F.col(f"hi{d}") - F.col(f"lo{d}"))
+    # least and greatest: a step's product may be rounded past the bound itself
+    back = {f"tight_lo{d}": F.least(f"tight_lo{d}", at(f"code_lo{d}", d)) for d in range(k)} | {f"tight_hi{d}": F.greatest(f"tight_hi{d}", at(f"code_hi{d}", d)) for d in range(k)}
+    buckets = region_codes(directory, bits).withColumns(back).select(*directory.buckets.columns)
+    return SplitDirectory(directory.spec, directory.data, buckets, directory.capacity, directory.bits)
 
 
 def with_distances(buckets: DataFrame, p: Sequence[float], lo: Sequence[str], hi: Sequence[str]) -> DataFrame:
     return buckets.withColumn("mind", mindist(lo, hi, p)).withColumn("maxd", maxdist(lo, hi, p))
 
 
-__all__ = ["SplitDirectory", "build_middle", "grid_buckets", "inner_nodes", "interval_directory", "level_directory", "locate", "packed_boxes", "paginate", "with_distances"]
+__all__ = ["SplitDirectory", "build_middle", "grid_buckets", "inner_nodes", "interval_directory", "level_directory", "locate", "packed_boxes", "region_codes", "with_coded_regions", "with_distances"]

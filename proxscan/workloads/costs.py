@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -11,6 +11,7 @@ from ..functions import geometry as g
 from ..objects import IntervalSpec, PointSpec
 from ..operators import cost
 from ..plans import directory as p
+from ..plans import nodes
 from ..sources import inputs as i
 from . import duck as d
 from . import query
@@ -58,21 +59,72 @@ query(_trace_sql(UNIFORM, P, "lo", "hi"), "abl_tight_none_points")(partial(_poin
 query(_trace_sql(UNIFORM, P, "lo", "hi", last=True), "abl_last_opened")(partial(_points, tight=False, rule="last_opened"))
 
 
-@query()
-def trace_points_queues(spark, sf_dir):
-    """Most candidates and most waiting regions at the checkpoints, beside the model's bound."""
+def _replayed(directory: p.SplitDirectory, objects: DataFrame, at, tight_for: str = "references", descent: str = "best_first") -> DataFrame:
+    """All counters of a full scan at the checkpoints. ``objects``: one column, dist."""
+    from ..sources.shared import written
+
+    made = written(cost.replay(nodes.events(directory, at, tight_for, descent), written(objects, "distances")), "replay")
+    return cost.queue_trace(made, int(made.agg(F.max("examined")).first()[0] or 0))
+
+
+def _points_queues(spark, sf_dir, **options) -> DataFrame:
     directory = p.build_middle(i.uniform_points(spark, sf_dir), POINTS)
-    made, n = _steps(directory, P, True)
-    up = directory.buckets.select("bucket_id", "level", "prefix", F.explode(F.expr("sequence(0, level)")).alias("node_level")).select("bucket_id", "node_level", F.expr("shiftright(prefix, cast(level - node_level as int))").alias("node_prefix"))
+    return _replayed(directory, directory.data.select(POINTS.distance(P).alias("dist")), P, **options)
+
+
+NODES = """up AS (SELECT buckets.*, (CAST(1 AS BIGINT) << level::INT) | prefix AS heap, unnest(range(0, level + 1)) AS up FROM buckets),
+nodes AS MATERIALIZED (SELECT heap >> up::INT AS node, min(level - up) AS level, max(CASE WHEN up = 0 THEN bucket_id END) AS bucket_id, count(DISTINCT CASE WHEN up > 0 THEN (heap >> (up - 1)::INT) & 1 END) AS sons,
+  sum(n_rows) AS n_rows, count(*) AS n_buckets, min(lo0) AS lo0, max(hi0) AS hi0, min(lo1) AS lo1, max(hi1) AS hi1, min(tight_lo0) AS tight_lo0, max(tight_hi0) AS tight_hi0, min(tight_lo1) AS tight_lo1, max(tight_hi1) AS tight_hi1 FROM up GROUP BY ALL),
+units AS MATERIALIZED (SELECT n.node, n.bucket_id, n.n_buckets, n.level FROM nodes n JOIN nodes a ON a.node = n.node >> 1 WHERE n.n_buckets <= 26 AND a.n_buckets > 26),
+over AS MATERIALIZED (SELECT node, count(*) AS n FROM (SELECT node >> up::INT AS node FROM (SELECT node, unnest(range(1, level + 1)) AS up FROM units)) GROUP BY node),
+pages AS MATERIALIZED (SELECT node, 'leaf' AS kind, n_buckets AS n FROM units WHERE bucket_id IS NULL UNION ALL SELECT o.node, 'upper', o.n FROM over o JOIN over a ON a.node = o.node >> 1 WHERE o.n <= 26 AND a.n > 26)"""
+
+
+def _queues_sql(tight_for: str = "references") -> str:
+    cells, tight = (d.mindist((f"{t}lo0", f"{t}lo1"), (f"{t}hi0", f"{t}hi1"), P) for t in ("", "tight_"))
+    by = {"references": f"CASE WHEN nodes.bucket_id IS NOT NULL OR pages.node IS NOT NULL THEN {tight} ELSE {cells} END", "all": tight, "none": cells}[tight_for]
+    taken = "SELECT node, level, d, bucket_id, CASE WHEN bucket_id IS NULL THEN 0 ELSE n_rows END AS n_rows, CASE WHEN bucket_id IS NULL THEN sons - 1 ELSE -1 END AS change, page AS loaded FROM measured"
+    return f"""WITH {UNIFORM}, {NODES},
+measured AS (SELECT nodes.node, nodes.level, nodes.bucket_id, sons, n_rows, {by} AS d, CASE WHEN pages.node IS NULL THEN 0 ELSE 1 END AS page FROM nodes LEFT JOIN pages ON pages.node = nodes.node),
+taken AS ({taken}),
+o AS MATERIALIZED (SELECT row_number() OVER w AS step, bucket_id, d, 1 + sum(change) OVER w AS queue, count(bucket_id) OVER w AS opened, sum(n_rows) OVER w AS examined, sum(loaded) OVER w AS loaded, lead(d) OVER w AS next_d FROM taken WINDOW w AS (ORDER BY d, level, node)),
+marks AS (SELECT {d.euclid(("x", "y"), P)} AS dist, 0 AS kind, NULL AS step FROM cells UNION ALL SELECT next_d, 1, step FROM o WHERE bucket_id IS NOT NULL AND next_d IS NOT NULL),
+counted AS (SELECT kind, step, sum(CASE WHEN kind = 0 THEN 1 ELSE 0 END) OVER (ORDER BY dist, kind, step ROWS UNBOUNDED PRECEDING) AS delivered FROM marks),
+s AS (SELECT o.*, coalesce(delivered, examined) AS delivered FROM o LEFT JOIN counted ON counted.kind = 1 AND counted.step = o.step WHERE bucket_id IS NOT NULL),
+s2 AS MATERIALIZED (SELECT *, examined - coalesce(lag(delivered) OVER (ORDER BY step), 0) AS waiting FROM s),
+total AS (SELECT count(*) AS t FROM cells),
+pts AS (SELECT n FROM (VALUES (1), (16), (256), (4096), (16384), (65536)) v(n), total WHERE n < t UNION SELECT t FROM total),
+a AS MATERIALIZED (SELECT n, min(step) AS last FROM s2, pts WHERE delivered >= n GROUP BY n),
+q AS (SELECT n, max(queue) AS queue, max(opened) AS opened, max(loaded) AS loaded, max(examined) AS examined FROM a, o WHERE step <= last GROUP BY n),
+c AS (SELECT n, max(waiting) AS waiting FROM a, s2 WHERE step <= last GROUP BY n),
+t AS (SELECT CAST(n AS BIGINT) AS n, CAST(waiting AS BIGINT) AS max_candidates, CAST(queue AS BIGINT) AS max_regions, CAST(opened AS BIGINT) AS bucket_accesses, CAST(loaded AS BIGINT) AS page_accesses, CAST(greatest(examined, n) AS BIGINT) AS examined FROM q JOIN c USING (n))"""
+
+
+@query(_queues_sql() + "\nSELECT n, max_candidates, max_regions, CAST(round(1.88::DOUBLE * sqrt(10::DOUBLE * n) + 13.9::DOUBLE) AS BIGINT) AS expected_bound FROM t")
+def trace_points_queues(spark, sf_dir):
+    """Most candidates and most waiting regions at the checkpoints, beside the model's bound. Buckets and pages are queued by the region of what they hold."""
     bound = F.round(F.lit(1.88) * F.sqrt(F.lit(10.0) * F.col("n")) + F.lit(13.9)).cast("bigint")
-    return cost.trace(made, n).join(cost.region_queue(made, up, n), "n", "left").select("n", "max_candidates", F.coalesce("max_regions", F.lit(0)).alias("max_regions"), bound.alias("expected_bound"))
+    return _points_queues(spark, sf_dir).select("n", "max_candidates", "max_regions", bound.alias("expected_bound"))
 
 
-@query()
+@query(_queues_sql() + "\nSELECT n, bucket_accesses, page_accesses, examined FROM t")
 def trace_points_accesses(spark, sf_dir):
-    directory = p.build_middle(i.uniform_points(spark, sf_dir), POINTS)
-    made, n = _steps(directory, P, True)
-    return cost.trace(made, n).join(cost.page_accesses(made, p.paginate(directory), n), "n").select("n", "bucket_accesses", "page_accesses", "examined")
+    return _points_queues(spark, sf_dir).select("n", "bucket_accesses", "page_accesses", "examined")
+
+
+for _t in ("all", "none"):
+    query(_queues_sql(_t) + "\nSELECT * FROM t", f"trace_points_tight_{_t}")(partial(_points_queues, tight_for=_t))
+
+
+@query()
+def abl_descent(spark, sf_dir):
+    """Both ways down, for points and for boxes: all sons queued, or straight down to the nearer son."""
+    boxes = _box_directory(spark, sf_dir, 2)
+    out = []
+    for descent in ("best_first", "nearer"):
+        rows = {"points": _points_queues(spark, sf_dir, descent=descent), "boxes": _replayed(boxes, boxes.data.select(_box_spec(2).distance(P).alias("dist")), P, descent=descent)}
+        out += [r.select(F.lit(descent).alias("descent"), F.lit(name).alias("objects"), "*") for name, r in rows.items()]
+    return reduce(DataFrame.unionByName, out)
 
 
 SKEW_AT = (0.5, 0.02)
@@ -101,26 +153,44 @@ for _b in (5, 50, 200):
 
 @query(f"WITH {UNIFORM} SELECT count(*) - 1 AS region_inserts, CAST(sum(n_rows) AS BIGINT) AS object_inserts FROM buckets")
 def cost_identities(spark, sf_dir):
-    """A full scan queues one region less than there are buckets, and every object once (non-empty buckets; a split that leaves one side empty queues nothing)."""
-    b = p.build_middle(i.uniform_points(spark, sf_dir), POINTS).buckets
-    return b.agg((F.count("*") - 1).alias("region_inserts"), F.sum("n_rows").cast("bigint").alias("object_inserts"))
+    """What a full scan that steps down to the nearer son puts into its queues: one region less than there are buckets (the root is not counted; a son without
+    objects is none), and every object once."""
+    taken = nodes.events(p.build_middle(i.uniform_points(spark, sf_dir), POINTS), P, descent="nearer")
+    return taken.agg((F.sum("change") + F.count("*")).cast("bigint").alias("region_inserts"), F.sum("n_rows").cast("bigint").alias("object_inserts"))
 
 
-def _intervals(spark, sf_dir, k, split="interval", tight=True) -> DataFrame:
-    spec = IntervalSpec("id", tuple(f"lo{x}" for x in range(k)), tuple(f"hi{x}" for x in range(k)))
-    at = (0.108, 0.587, 0.5)[:k]
-    made = p.interval_directory(i.uniform_boxes(spark, sf_dir, k), spec, 10, split)
-    lo, hi = ([f"{'tight_' if tight else ''}{n}{x}" for x in range(k)] for n in ("lo", "hi"))
-    from ..sources.shared import written
+def _box_spec(k: int) -> IntervalSpec:
+    return IntervalSpec("id", tuple(f"lo{x}" for x in range(k)), tuple(f"hi{x}" for x in range(k)))
+
 
-    rows = written(cost.steps(made.buckets, made.data.select(spec.distance(at).alias("dist")), at, lo, hi), "steps")
-    return cost.trace(rows, int(rows.agg(F.sum("n_rows")).first()[0] or 0))
+def _box_directory(spark, sf_dir, k: int, split: str = "interval") -> p.SplitDirectory:
+    return p.interval_directory(i.uniform_boxes(spark, sf_dir, k), _box_spec(k), 10, split)
+
+
+def _intervals(spark, sf_dir, k, split="interval", tight_for="references", code_bits=None) -> DataFrame:
+    at = (0.108, 0.587, 0.5)[:k]
+    made = _box_directory(spark, sf_dir, k, split)
+    if code_bits:
+        made = p.with_coded_regions(made, code_bits)
+    return _replayed(made, made.data.select(_box_spec(k).distance(at).alias("dist")), at, tight_for)
 
 
 for _k in (1, 2, 3):
     query(None, f"trace_intervals_k{_k}")(partial(_intervals, k=_k))
-query(None, "trace_rects")(partial(_intervals, k=2))
-query(None, "abl_tight_none")(partial(_intervals, k=2, tight=False))
+
+
+@query()
+def trace_rects(spark, sf_dir):
+    """Rectangles beside points of the same number, and the rectangles' summed area over that of the space."""
+    b = i.uniform_boxes(spark, sf_dir)
+    area = b.agg(F.floor(F.sum((F.col("hi0") - F.col("lo0")) * (F.col("hi1") - F.col("lo1"))) * 1000.0).cast("bigint").alias("area_milli"))
+    points = _points_queues(spark, sf_dir).select("n", *[F.col(c).alias(f"points_{c}") for c in ("max_candidates", "max_regions", "bucket_accesses", "page_accesses")])
+    return _intervals(spark, sf_dir, 2).join(points, "n").crossJoin(F.broadcast(area))
+
+
+query(None, "abl_tight_none")(partial(_intervals, k=2, tight_for="none"))
+query(None, "abl_tight_all")(partial(_intervals, k=2, tight_for="all"))
+query(None, "abl_region_code")(partial(_intervals, k=2, code_bits=8))
 query(None, "abl_split_image")(partial(_intervals, k=2, split="image"))
 
 

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from ..functions import geometry as g
 from ..objects import PointSpec
 from ..plans import directory as p
+from ..plans import nodes
 from ..plans.opening import opening_order
 from ..sources import inputs as i
 from . import duck as d
@@ -72,13 +73,15 @@ def dir_utilisation(spark, sf_dir):
     return _uniform(spark, sf_dir).stats()
 
 
-@query(f"""WITH {UNIFORM}, up AS (SELECT bucket_id, prefix, level, node_level, prefix >> (level - node_level)::INT AS node_prefix FROM (SELECT bucket_id, prefix, level, unnest(range(0, level)) AS node_level FROM buckets)),
-small AS (SELECT node_level, node_prefix FROM up GROUP BY ALL HAVING count(*) <= 21),
-top AS (SELECT bucket_id, min(up.node_level) AS top FROM up JOIN small ON up.node_level = small.node_level AND up.node_prefix = small.node_prefix GROUP BY bucket_id)
-SELECT CAST(coalesce(top, level) AS BIGINT) AS page_level, prefix >> (level - coalesce(top, level))::INT AS page_prefix, count(*) AS n_references FROM buckets LEFT JOIN top USING (bucket_id) GROUP BY ALL""")
+@query(f"""WITH {UNIFORM}, up AS (SELECT (CAST(1 AS BIGINT) << level::INT) | prefix AS heap, level, unnest(range(0, level + 1)) AS up FROM buckets),
+nodes AS MATERIALIZED (SELECT heap >> up::INT AS node, max(up = 0) AS is_bucket, count(*) AS n, min(level - up) AS level FROM up GROUP BY ALL),
+units AS MATERIALIZED (SELECT n.* FROM nodes n JOIN nodes a ON a.node = n.node >> 1 WHERE n.n <= 26 AND a.n > 26),
+over AS MATERIALIZED (SELECT node, count(*) AS n FROM (SELECT node >> up::INT AS node FROM (SELECT node, unnest(range(1, level + 1)) AS up FROM units)) GROUP BY node)
+SELECT node, 'leaf' AS kind, CAST(n AS BIGINT) AS n_references FROM units WHERE NOT is_bucket
+UNION ALL SELECT o.node, 'upper', CAST(o.n AS BIGINT) FROM over o JOIN over a ON a.node = o.node >> 1 WHERE o.n <= 26 AND a.n > 26""")
 def dir_pages(spark, sf_dir):
-    pages = p.paginate(_uniform(spark, sf_dir))
-    return pages.groupBy(F.col("page_level").cast("bigint").alias("page_level"), "page_prefix").agg(F.count("*").alias("n_references"))
+    """External pages of the directory, with what each refers to."""
+    return nodes.pages(nodes.node_table(_uniform(spark, sf_dir))).select("node", "kind", F.col("n_references").cast("bigint").alias("n_references"))
 
 
 @query(f"""WITH {UNIFORM}, up AS (SELECT prefix, level, n_rows, unnest(range(0, level)) AS node_level FROM buckets)
