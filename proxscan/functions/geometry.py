@@ -96,10 +96,35 @@ def multipoint_distance(parts: Column, p: Sequence[float]) -> Column:
     return F.array_min(F.transform(parts, lambda s: euclid([s["x"], s["y"]], p)))
 
 
+def edges(parts: Column, closed: bool = False) -> Column:
+    """Segments between consecutive points of array<struct<x, y>> as structs ax, ay, bx, by; ``closed``: and from the last to the first. One point: a segment of no length."""
+    n = F.size(parts)
+    firsts = parts if closed else F.when(n > 1, F.slice(parts, F.lit(1), F.greatest(n - 1, F.lit(0)))).otherwise(parts)
+    rest = F.when(n > 1, F.slice(parts, F.lit(2), F.greatest(n - 1, F.lit(0)))).otherwise(parts)
+    lasts = F.when(n > 1, F.concat(rest, F.slice(parts, F.lit(1), F.lit(1)))).otherwise(parts) if closed else rest
+    return F.zip_with(firsts, lasts, lambda a, b: F.struct(a["x"].alias("ax"), a["y"].alias("ay"), b["x"].alias("bx"), b["y"].alias("by")))
+
+
 def polyline_distance(parts: Column, p: Sequence[float]) -> Column:
     """Least distance of a point to the segments between consecutive points; one point: its distance."""
-    ends = F.zip_with(F.slice(parts, F.lit(1), F.greatest(F.size(parts) - 1, F.lit(1))), F.when(F.size(parts) > 1, F.slice(parts, F.lit(2), F.greatest(F.size(parts) - 1, F.lit(0)))).otherwise(parts), lambda a, b: segment_distance(a["x"], a["y"], b["x"], b["y"], p))
-    return F.array_min(ends)
+    return F.array_min(F.transform(edges(parts), lambda e: segment_distance(e["ax"], e["ay"], e["bx"], e["by"], p)))
+
+
+def holds(parts: Column, p: Sequence[float]) -> Column:
+    """Whether the ring of the points holds a point: a ray to the right crosses its edges an odd number of times."""
+    x, y = F.lit(float(p[0])), F.lit(float(p[1]))
+
+    def crossed(e: Column) -> Column:
+        spans = (e["ay"] > y) != (e["by"] > y)
+        return spans & (x < F.coalesce(F.try_divide((e["bx"] - e["ax"]) * (y - e["ay"]), e["by"] - e["ay"]) + e["ax"], F.lit(float("-inf"))))
+
+    return F.size(F.filter(edges(parts, True), crossed)) % 2 == 1
+
+
+def polygon_distance(parts: Column, p: Sequence[float]) -> Column:
+    """0 inside the ring of the points, else the least distance to its edges."""
+    ring = F.array_min(F.transform(edges(parts, True), lambda e: segment_distance(e["ax"], e["ay"], e["bx"], e["by"], p)))
+    return F.when(holds(parts, p), F.lit(0.0)).otherwise(ring)
 
 
 def published(dist: Column) -> Column:

@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 from collections.abc import Sequence
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .functions.geometry import euclid, maxdist, mindist, multipoint_distance, polyline_distance, vector_euclid
+from .functions.geometry import edges, euclid, holds, maxdist, mindist, multipoint_distance, polygon_distance, polyline_distance, vector_euclid
+from .functions.regions import Region
 
 
 @dataclass(frozen=True)
@@ -69,7 +70,11 @@ class IntervalSpec:
 
 @dataclass(frozen=True)
 class ShapeSpec:
-    """Points or lines of array<struct<x, y>> with a bounding box; the box prunes, the shape's own distance orders."""
+    """Shapes of array<struct<x, y>> with a bounding box; the box prunes, the shape's own distance orders.
+
+    kind: ``multipoint``; ``polyline`` through the points in order; ``polygon``, the ring of the points in order with what is inside by the
+    even-odd rule (distance 0 there).
+    """
 
     id: str
     parts: str
@@ -78,10 +83,21 @@ class ShapeSpec:
     hi: tuple[str, ...] = ("x_hi", "y_hi")
 
     def distance(self, p: Sequence[float]) -> Column:
-        return (multipoint_distance if self.kind == "multipoint" else polyline_distance)(F.col(self.parts), p)
+        return {"multipoint": multipoint_distance, "polyline": polyline_distance, "polygon": polygon_distance}[self.kind](F.col(self.parts), p)
+
+    def inside(self, region: Region) -> Column:
+        """Whether the shape itself, not only its box, meets a region."""
+        parts = F.col(self.parts)
+        if self.kind == "multipoint":
+            return F.exists(parts, lambda s: region.rows([s["x"], s["y"]]))
+        meets = F.exists(edges(parts, self.kind == "polygon"), lambda e: region.segments([e["ax"], e["ay"]], [e["bx"], e["by"]]))
+        # a region inside a polygon meets no edge of it
+        return meets | holds(parts, region.witness()) if self.kind == "polygon" else meets
 
     def usable(self) -> Column:
-        return F.size(self.parts) > 0
+        """At least one point, and no coordinate that is null or NaN."""
+        bad = lambda v: v.isNull() | F.isnan(v)
+        return F.coalesce((F.size(self.parts) > 0) & ~F.exists(F.col(self.parts), lambda s: s.isNull() | bad(s["x"].cast("double")) | bad(s["y"].cast("double"))), F.lit(False))
 
     def window(self, p: Sequence[float], radius: float) -> Column:
         return IntervalSpec(self.id, self.lo, self.hi).window(p, radius)
@@ -93,13 +109,16 @@ class VectorSpec:
 
     id: str
     column: str
-    extra: dict = field(default_factory=dict, compare=False)
+    size: int | None = None
 
     def distance(self, p: Sequence[float]) -> Column:
         return vector_euclid(F.col(self.column), p)
 
     def usable(self) -> Column:
-        return F.col(self.column).isNotNull()
+        """Not null, without null or NaN elements, and of the given size (if any; scans take the query point's)."""
+        v = F.col(self.column)
+        whole = v.isNotNull() & ~F.exists(v, lambda x: x.isNull() | F.isnan(x.cast("double")))
+        return F.coalesce(whole if self.size is None else whole & (F.size(v) == self.size), F.lit(False))
 
     def window(self, p, radius) -> Column:
         return F.lit(True)

@@ -13,16 +13,18 @@ rings      full order: rings of about equal size, ranked ring by ring
 from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.regions import Region
+from ..functions.geometry import mindist
+from ..functions.regions import Rect, Region
 from ..objects import IntervalSpec, PointSpec, ShapeSpec, VectorSpec
 from ..plans.directory import SplitDirectory
 from ..plans.opening import opened_share, radius_for
 from ..plans.ranks import ranked
+from ..sources.shared import bounded
 
 Spec = PointSpec | IntervalSpec | ShapeSpec | VectorSpec
 #: Above this share of opened regions a directory is no help and the scan reads everything.
@@ -55,18 +57,25 @@ def _where(where: Column | str | None) -> Column | None:
 
 
 def _inside(spec: Spec, within: Region | None) -> Column | None:
+    """Whether an object itself meets the region; comparisons with a box around the region come first, as those prune files."""
     if within is None:
         return None
+    around = within.bounds()
     if isinstance(spec, PointSpec):
-        return within.rows(spec.coords)
+        test = within.rows(spec.coords)
+        return test if around is None or isinstance(within, Rect) else Rect(*around).rows(spec.coords) & test
     if isinstance(spec, IntervalSpec | ShapeSpec):
-        return within.boxes(spec.lo, spec.hi)
+        test = within.boxes(spec.lo, spec.hi)
+        if around is not None and not isinstance(within, Rect):
+            test = Rect(*around).boxes(spec.lo, spec.hi) & test
+        return test & spec.inside(within) if isinstance(spec, ShapeSpec) else test
     raise ValueError("vectors have no regions")
 
 
 def candidates(s: Source, p: Sequence[float], where: Column | None = None, within: Region | None = None, radius: float | None = None, distance: Column | None = None) -> DataFrame:
     """Qualifying rows with ``dist``; a radius also becomes comparisons on the key that prune files and row groups."""
-    rows = s.data.where(s.spec.usable())
+    spec = replace(s.spec, size=len(p)) if isinstance(s.spec, VectorSpec) else s.spec
+    rows = s.data.where(spec.usable())
     if where is not None:
         rows = rows.where(where)
     if radius is not None:
@@ -74,7 +83,9 @@ def candidates(s: Source, p: Sequence[float], where: Column | None = None, withi
     inside = _inside(s.spec, within)
     if inside is not None:
         rows = rows.where(inside)
-    rows = rows.withColumn("dist", s.spec.distance(p) if distance is None else distance)
+    rows = rows.withColumn("dist", spec.distance(p) if distance is None else distance)
+    if distance is not None:
+        rows = rows.where(F.col("dist").isNotNull() & ~F.isnan("dist"))
     return rows if radius is None else rows.where(F.col("dist") <= F.lit(float(radius)))
 
 
@@ -103,14 +114,16 @@ def distance_scan(
     where = _where(where)
     ids = [s.spec.id, *ties]
     if strategy == "auto":
-        strategy = "brute" if s.directory is None or distance is not None else "one_shot" if max_objects is not None and where is None and within is None else "waves" if max_objects is not None else "brute"
+        plain = where is None and within is None
+        strategy = "brute" if s.directory is None or distance is not None or max_objects is None else "one_shot" if plain else "waves"
     radius = max_distance
-    if strategy in ("one_shot", "two_touch") and max_objects is not None and s.directory is not None:
-        found = _enough(s, p, max_objects) if strategy == "one_shot" else _probe(s, p, max_objects)
-        if found is not None:
-            radius = found if radius is None else min(radius, found)
-    elif strategy == "waves" and max_objects is not None and s.directory is not None:
-        found = _wave_radius(s, p, max_objects, where, within)
+    if max_objects is not None and s.directory is not None and strategy != "brute":
+        if strategy == "one_shot":
+            found = _enough(s, p, max_objects)
+        elif strategy == "two_touch":
+            found = _probe(s, p, max_objects)
+        else:
+            found = _wave_radius(s, p, max_objects, where, within, max_distance)
         if found is not None:
             radius = found if radius is None else min(radius, found)
     rows = candidates(s, p, where, within, radius, distance)
@@ -119,9 +132,20 @@ def distance_scan(
     return ranked(rows, "dist", *ids)
 
 
-def _enough(s: Source, p: Sequence[float], count: int) -> float | None:
+def _opening(s: Source, p: Sequence[float], within: Region | None, max_distance: float | None = None) -> DataFrame:
+    """The buckets that a scan may open: those that meet the region and are within the greatest distance."""
+    lo, hi = s.directory.region(s.tight)
+    buckets = s.directory.buckets
+    if within is not None:
+        buckets = buckets.where(within.boxes(lo, hi))
+    return buckets if max_distance is None else buckets.where(mindist(lo, hi, p) <= F.lit(float(max_distance)))
+
+
+def _enough(s: Source, p: Sequence[float], count: int, buckets: DataFrame | None = None) -> float | None:
+    """The least radius within which whole buckets hold ``count`` objects; None if the scan had better read everything."""
     lo, hi = s.directory.region(s.tight)
-    radius = radius_for(s.directory.buckets, p, count, lo, hi)
+    own = s.directory.buckets if buckets is None else buckets
+    radius = radius_for(own, p, count, lo, hi)
     if radius is None or opened_share(s.directory.buckets, p, radius, lo, hi) > MOST_OPENED:
         return None
     return radius
@@ -135,18 +159,19 @@ def _probe(s: Source, p: Sequence[float], count: int) -> float | None:
     lo, hi = s.directory.region(s.tight)
     order = running(opening_order(s.directory.buckets, p, lo, hi), "step", [], {"upto": F.col("n_rows")})
     first = order.where(F.col("upto") - F.col("n_rows") < count).select("bucket_id")
-    near = s.data.join(F.broadcast(first), "bucket_id").where(s.spec.usable()).select(s.spec.distance(p).alias("dist")).orderBy("dist").limit(count)
+    near = s.data.join(bounded(first, 16), "bucket_id").where(s.spec.usable()).select(s.spec.distance(p).alias("dist")).orderBy("dist").limit(count)
     n, last = near.agg(F.count("*"), F.max("dist")).first()
     return last if n >= count else None
 
 
-def _wave_radius(s: Source, p: Sequence[float], count: int, where: Column | None, within: Region | None) -> float | None:
-    """Grow the radius by what the last one let through, until enough rows qualify or all regions are open."""
+def _wave_radius(s: Source, p: Sequence[float], count: int, where: Column | None, within: Region | None, max_distance: float | None = None) -> float | None:
+    """Grow the radius by what the last one let through, until enough rows qualify or all regions that qualify are open."""
     asked = count
-    total = s.directory.buckets.agg(F.sum("n_rows")).first()[0] or 0
+    buckets = _opening(s, p, within, max_distance)
+    total = buckets.agg(F.sum("n_rows")).first()[0] or 0
     while asked < total:
-        radius = _enough(s, p, asked)
-        if radius is None:
+        radius = _enough(s, p, asked, buckets)
+        if radius is None or max_distance is not None and radius >= max_distance:
             return None
         found = candidates(s, p, where, within, radius).count()
         if found >= count:
@@ -158,10 +183,10 @@ def _wave_radius(s: Source, p: Sequence[float], count: int, where: Column | None
 def closest(src, p: Sequence[float], *, spec: Spec | None = None, where: Column | str | None = None, within: Region | None = None) -> DataFrame:
     """All qualifying rows at the least distance, with ``dist``."""
     s = source(src, spec)
-    rows = candidates(s, p, _where(where), within)
-    if s.directory is not None and where is None and within is None:
-        radius = _enough(s, p, 1)
-        rows = rows if radius is None else candidates(s, p, radius=radius)
+    where, radius = _where(where), None
+    if s.directory is not None:
+        radius = _enough(s, p, 1) if where is None and within is None else _wave_radius(s, p, 1, where, within)
+    rows = candidates(s, p, where, within, radius)
     least = rows.agg(F.min("dist").alias("_least"))
     return rows.join(F.broadcast(least), F.col("dist") == F.col("_least")).drop("_least")
 
