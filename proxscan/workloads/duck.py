@@ -34,7 +34,7 @@ def pub(x: str) -> str:
 def uniform(k: int = 2) -> str:
     names = ["x", "y", "z", "u4", "u5", "u6", "u7", "u8"][:k]
     cols = ", ".join(f"{u('o_orderkey', j % 4, '' if j < 4 else 'a')} AS {n}" for j, n in enumerate(names))
-    return f"(SELECT o_orderkey AS id, {cols}, o_orderpriority, o_orderstatus, o_totalprice, o_custkey FROM orders WHERE o_orderkey < 100000)"
+    return f"(SELECT o_orderkey AS id, {cols}, o_orderpriority, o_orderstatus, o_totalprice, o_custkey FROM orders)"
 
 
 ORDER_POINTS = f"""(SELECT o_orderkey AS id, (o_totalprice - {d(1000.0)}) / {d(499000.0)} AS x,
@@ -49,10 +49,10 @@ SHAPE_POINTS = f"(SELECT l_orderkey AS id, {_DAY} AS x, l_extendedprice / {d(105
 
 
 def boxes(k: int = 2) -> str:
-    h = f"power({d(2.5)} / (SELECT count(*) FROM orders WHERE o_orderkey < 100000), {d(1.0 / k)})" if k != 1 else f"({d(2.5)} / (SELECT count(*) FROM orders WHERE o_orderkey < 100000))"
+    h = f"power({d(2.5)} / (SELECT count(*) FROM orders), {d(1.0 / k)})" if k != 1 else f"({d(2.5)} / (SELECT count(*) FROM orders))"
     c = [u("o_orderkey", j) for j in range(k)]
     e = [f"({h} * {u('o_orderkey', 2 + j) if k < 3 else u('o_orderkey', j, 'a')})" for j in range(k)]
-    return "(SELECT o_orderkey AS id, " + ", ".join(f"{c[j]} - {e[j]} AS lo{j}, {c[j]} + {e[j]} AS hi{j}" for j in range(k)) + " FROM orders WHERE o_orderkey < 100000)"
+    return "(SELECT o_orderkey AS id, " + ", ".join(f"{c[j]} - {e[j]} AS lo{j}, {c[j]} + {e[j]} AS hi{j}" for j in range(k)) + " FROM orders)"
 
 
 def ranked(rows: str, dist: str, cols: str, ties: str = "id", where: str = "true", limit: int | None = None) -> str:

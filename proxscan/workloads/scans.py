@@ -322,7 +322,7 @@ def json_restriction(spark, sf_dir):
     return _out(distance_scan(rows, EV_AT, spec=POINTS, max_objects=100, where="k >= 50"), "id", "k")
 
 
-@query(f"SELECT o_orderkey AS id, CAST(date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) AS BIGINT) AS day, CAST(year(o_orderdate) * 100 + month(o_orderdate) AS BIGINT) AS month FROM orders WHERE o_orderkey < 2000")
+@query(f"SELECT o_orderkey AS id, CAST(date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) AS BIGINT) AS day, CAST(year(o_orderdate) * 100 + month(o_orderdate) AS BIGINT) AS month FROM orders")
 def time_axis_days(spark, sf_dir):
     o = i.table(spark, sf_dir, "orders")
     return o.select(F.col("o_orderkey").alias("id"), F.datediff(F.col("o_orderdate").cast("date"), F.lit("1995-01-01").cast("date")).cast("bigint").alias("day"), (F.year("o_orderdate") * 100 + F.month("o_orderdate")).cast("bigint").alias("month"))
@@ -348,7 +348,7 @@ def sql_scan(spark, sf_dir):
     )
 
 
-@query(f"SELECT id, {d.pub(BOX_DIST)} AS mind_u, {d.pub(d.maxdist(('lo0', 'lo1'), ('hi0', 'hi1'), P))} AS maxd_u FROM {d.boxes()} WHERE id < 5000")
+@query(f"SELECT id, {d.pub(BOX_DIST)} AS mind_u, {d.pub(d.maxdist(('lo0', 'lo1'), ('hi0', 'hi1'), P))} AS maxd_u FROM {d.boxes()}")
 def sql_box_functions(spark, sf_dir):
     from ..sources.sql import register
 
