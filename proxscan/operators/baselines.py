@@ -15,9 +15,9 @@ from ..plans.ranks import ranked
 
 
 def sort_all(df: DataFrame, spec: PointSpec, p: Sequence[float]) -> DataFrame:
-    """Distance of every row, one global sort, ranks by position (offsets of the sorted partitions)."""
+    """Distance of every row, one global sort, ranks by place in it."""
     rows = df.where(spec.usable()).withColumn("dist", spec.distance(p))
-    return ranked(rows.orderBy("dist", spec.id), "dist", spec.id)
+    return ranked(rows, "dist", spec.id)
 
 
 def top_k(df: DataFrame, spec: PointSpec, p: Sequence[float], k: int) -> DataFrame:

@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.opening import opening_order
-from ..plans.ranks import ring_cuts, running
+from ..plans.ranks import running
 from ..sources.shared import written
 
 CHECKPOINTS = (1, 16, 256, 4096, 16384, 65536)
@@ -32,7 +32,7 @@ def steps(buckets: DataFrame, objects: DataFrame, p: Sequence[float], lo: Sequen
     marks = objects.select("dist", F.lit(0).alias("kind"), F.lit(None).cast("bigint").alias("step")).unionByName(
         order.where("safe IS NOT NULL").select(F.col("safe").alias("dist"), F.lit(1).alias("kind"), "step")
     )
-    counted = running(marks, "dist", ["kind", "step"], {"delivered": F.when(F.col("kind") == 0, 1).otherwise(0)}, cuts=ring_cuts(objects, "dist"))
+    counted = running(marks, "dist", ["kind", "step"], {"delivered": F.when(F.col("kind") == 0, 1).otherwise(0)})
     final = counted.where("kind = 1").select("step", "delivered")
     rows = order.join(final, "step", "left").withColumn("delivered", F.coalesce("delivered", "examined"))
     before = rows.select((F.col("step") + 1).alias("step"), F.col("delivered").alias("_gone"))
@@ -62,7 +62,7 @@ def replay(order: DataFrame, objects: DataFrame) -> DataFrame:
     marks = objects.select("dist", F.lit(0).alias("kind"), F.lit(None).cast("bigint").alias("step")).unionByName(
         order.where("bucket_id IS NOT NULL AND next_d IS NOT NULL").select(F.col("next_d").alias("dist"), F.lit(1).alias("kind"), "step")
     )
-    counted = running(marks, "dist", ["kind", "step"], {"delivered": F.when(F.col("kind") == 0, 1).otherwise(0)}, cuts=ring_cuts(objects, "dist"))
+    counted = running(marks, "dist", ["kind", "step"], {"delivered": F.when(F.col("kind") == 0, 1).otherwise(0)})
     opened = order.where("bucket_id IS NOT NULL").join(counted.where("kind = 1").select("step", "delivered"), "step", "left")
     opened = opened.select("step", "opened", "examined", F.coalesce("delivered", "examined").alias("delivered"))
     before = opened.select((F.col("opened") + 1).alias("opened"), F.col("delivered").alias("gone"))

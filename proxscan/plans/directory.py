@@ -9,6 +9,7 @@ and work level by level, with one aggregate of the still overfull rows for each.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Sequence
 from dataclasses import dataclass
 from functools import reduce
@@ -18,7 +19,7 @@ from pyspark.sql import functions as F
 
 from ..functions.geometry import maxdist, mindist
 from ..objects import IntervalSpec, PointSpec
-from ..sources.shared import bounded, written
+from ..sources.shared import BROADCAST_BYTES, bounded, written
 
 BITS = 20
 #: Rules that work level by level number buckets like nodes of a binary tree (1; 2, 3; 4 ..); the path is what is behind the highest bit.
@@ -78,32 +79,79 @@ class SplitDirectory:
         return [f"{name}lo{d}" for d in range(self.spec.k)], [f"{name}hi{d}" for d in range(self.spec.k)]
 
 
-def bucket_levels(codes: DataFrame, depth: int, capacity: int) -> DataFrame:
-    """``codes`` (code, n, base) -> (code, level, prefix): of each finest cell, the shortest prefix from level ``base`` on
-    that holds at most ``capacity`` objects, or the cell itself. Counts go up in one aggregation over (level, prefix)."""
-    prefixes = codes.select("code", "n", F.explode(F.sequence(F.col("base"), F.lit(depth))).alias("level")).withColumn("prefix", F.expr(f"shiftright(code, {depth} - level)"))
-    counts = prefixes.groupBy("level", "prefix").agg(F.sum("n").alias("total")).where((F.col("total") <= capacity) | (F.col("level") == depth))
-    fits = prefixes.join(counts, ["level", "prefix"]).groupBy("code").agg(F.min("level").alias("level"))
-    return fits.withColumn("prefix", F.expr(f"shiftright(code, {depth} - level)"))
+#: Levels down to which buckets are few whatever the data: at most 2 ** (SHALLOW + 1) together.
+SHALLOW = 16
+
+
+def _cut(prefixes: DataFrame, depth: int, capacity: int, above: bool) -> tuple[DataFrame, DataFrame]:
+    """Of (level, prefix, n) lines of nodes, added up: the nodes that are buckets, as they fit but the one above doesn't, and the nodes that don't fit.
+
+    ``above``: whether the nodes above the first level given are known not to fit (else there are none). A node meets only the one above it, so no key has more than two lines.
+    """
+    nodes = written(prefixes.groupBy("level", "prefix").agg(F.sum("n").alias("total")).withColumn("fits", (F.col("total") <= capacity) | (F.col("level") == depth)), "node-counts")
+    up = nodes.select((F.col("level") + 1).alias("level"), F.col("prefix").alias("_up"), F.col("fits").alias("_above"))
+    marked = nodes.withColumn("_up", F.expr("shiftright(prefix, 1)")).join(up, ["level", "_up"], "left")
+    return marked.where(F.col("fits") & ~F.coalesce("_above", F.lit(False))).select("level", "prefix"), nodes.where(~F.col("fits")).select("level", "prefix")
+
+
+def bucket_nodes(codes: DataFrame, depth: int, capacity: int) -> DataFrame:
+    """``codes`` (code, n, base) -> (level, prefix) of the buckets: of each finest cell, the shortest prefix from level ``base`` on that holds at most
+    ``capacity`` objects, or the cell itself.
+
+    Counts go up from a level at which most cells fit already, so a finest cell is not counted once for each of its levels; only cells
+    below a node that is still too full there go deeper.
+    """
+    total = codes.agg(F.sum("n")).first()[0] or 0
+    middle = min(depth, max(1, (max(1, total // max(1, capacity))).bit_length() + 2))
+    to_middle = codes.select(F.expr(f"shiftright(code, {depth - middle})").alias("top"), "n", "base").groupBy("top").agg(F.sum("n").alias("n"), F.max("base").alias("base"))
+    lines = to_middle.where(F.col("base") <= middle).select("n", F.expr("top"), F.explode(F.sequence(F.col("base"), F.lit(middle))).alias("level"))
+    found, full = _cut(lines.select("level", F.expr(f"shiftright(top, {middle} - level)").alias("prefix"), "n"), depth, capacity, False)
+    if middle == depth:
+        return found
+    # cells below full nodes of the middle level, or of buckets that are deeper themselves
+    deep = codes.withColumn("top", F.expr(f"shiftright(code, {depth - middle})"))
+    below = deep.join(full.where(F.col("level") == middle).select(F.col("prefix").alias("top")), "top", "left_semi").where(F.col("base") <= middle)
+    below = below.select("code", "n", F.lit(middle + 1).alias("base")).unionByName(deep.where(F.col("base") > middle).select("code", "n", "base"))
+    lines = below.select("code", "n", F.explode(F.sequence(F.col("base"), F.lit(depth))).alias("level"))
+    return found.unionByName(_cut(lines.select("level", F.expr(f"shiftright(code, {depth} - level)").alias("prefix"), "n"), depth, capacity, True)[0])
+
+
+def placed(rows: DataFrame, buckets: DataFrame, depth: int, code: str = "code") -> DataFrame:
+    """``rows`` that lie in a bucket (level, prefix, ...), with the bucket's columns; each row is in one bucket at most.
+
+    A row looks at the levels that have buckets. A small bucket table is sent to the rows, and so are buckets of the upper levels in any case, as these
+    are few; the rest meet by (level, prefix).
+    """
+    levels = sorted(r[0] for r in buckets.select("level").distinct().collect())  # at most one for each bit of the path
+    if not levels:
+        return rows.limit(0).join(buckets, F.lit(False))
+
+    def met(table: DataFrame, among: list[int]) -> DataFrame:
+        at = rows.withColumn("level", F.explode(F.array(*[F.lit(x).cast(buckets.schema["level"].dataType) for x in among]))).withColumn("prefix", F.expr(f"shiftright({code}, {depth} - cast(level as int))"))
+        return at.join(table, ["level", "prefix"])
+
+    if buckets.count() * 64 <= BROADCAST_BYTES:
+        return met(F.broadcast(buckets), levels)
+    upper, lower = [x for x in levels if x <= SHALLOW], [x for x in levels if x > SHALLOW]
+    parts = [met(F.broadcast(buckets.where(F.col("level") <= SHALLOW)), upper)] if upper else []
+    parts += [met(buckets.where(F.col("level") > SHALLOW), lower)] if lower else []
+    return reduce(DataFrame.unionByName, parts)
 
 
 def _parted(data: DataFrame, spec: PointSpec, capacity: int, bits: int) -> tuple[DataFrame, DataFrame]:
     """``data`` (with code and base) -> the rows with bucket_id, and the bucket table."""
     depth = bits * spec.k
-    codes = data.groupBy("code").agg(F.count("*").alias("n"), F.max("base").alias("base"), *[f(c).alias(f"{t}{d}") for d, c in enumerate(spec.coords) for t, f in (("tight_lo", F.min), ("tight_hi", F.max))])
-    levels = written(bucket_levels(codes.select("code", "n", "base"), depth, capacity), "levels")
-    placed = codes.join(levels, "code")
-    buckets = placed.groupBy("level", "prefix").agg(
-        F.sum("n").cast("bigint").alias("n_rows"), *[f(f"{t}{d}").alias(f"{t}{d}") for d in range(spec.k) for t, f in (("tight_lo", F.min), ("tight_hi", F.max))]
-    ).withColumn("bucket_id", F.expr(f"shiftleft(prefix, {depth} - level)"))
+    sides = [(f"{t}{d}", f, c) for d, c in enumerate(spec.coords) for t, f in (("tight_lo", F.min), ("tight_hi", F.max))]
+    codes = written(data.groupBy("code").agg(F.count("*").alias("n"), F.max("base").alias("base"), *[f(c).alias(t) for t, f, c in sides]), "cells")
+    ids = written(bucket_nodes(codes.select("code", "n", "base"), depth, capacity).withColumn("bucket_id", F.expr(f"shiftleft(prefix, {depth} - level)")), "bucket-nodes")
+    buckets = placed(codes.drop("base"), ids, depth).groupBy("level", "prefix", "bucket_id").agg(F.sum("n").cast("bigint").alias("n_rows"), *[f(t).alias(t) for t, f, _ in sides])
     bounds = [cell_bounds("bucket_id", "level", bits, spec.k, d) for d in range(spec.k)]
     scaled = [[F.lit(float(a)) + u * F.lit(float(b - a)) if (a, b) != (0.0, 1.0) else u for u in pair] for pair, a, b in zip(bounds, spec.lo, spec.hi)]
     buckets = buckets.select(
         "bucket_id", "level", "prefix", "n_rows", (F.col("n_rows") > capacity).alias("overflow"),
         *[e.alias(f"{n}{d}") for d, pair in enumerate(scaled) for n, e in zip(("lo", "hi"), pair)], *[f"{t}{d}" for d in range(spec.k) for t in ("tight_lo", "tight_hi")],
     )
-    ids = levels.select("code", F.expr(f"shiftleft(prefix, {depth} - level)").alias("bucket_id"))
-    return data.drop("base").join(ids, "code"), written(buckets, "bucket-table")
+    return placed(data.drop("base"), ids, depth).drop("level", "prefix"), written(buckets, "bucket-table")
 
 
 def build_middle(df: DataFrame, spec: PointSpec, capacity: int = 10, bits: int = BITS) -> SplitDirectory:
@@ -121,10 +169,11 @@ def insert(directory: SplitDirectory, more: DataFrame) -> SplitDirectory:
     spec, depth, bits = directory.spec, directory.depth, directory.bits
     columns = [c for c in directory.data.columns if c not in ("code", "bucket_id")]
     new = more.where(spec.usable()).select(*columns).withColumn("code", path_code(spec, bits))
-    paths = new.select("code").distinct().withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(depth)))).withColumn("prefix", F.expr(f"shiftright(code, {depth} - level)"))
-    hit = paths.join(directory.buckets.select("level", "prefix", "bucket_id"), ["level", "prefix"]).select("code", "bucket_id", F.col("level").alias("own"))
-    inner = inner_nodes(directory).select(F.col("node_level").alias("level"), F.col("node_prefix").alias("prefix"))
-    below = paths.join(inner, ["level", "prefix"]).groupBy("code").agg((F.max("level") + 1).alias("under"))
+    cells = written(new.select("code").distinct(), "new-cells")
+    hit = placed(cells, directory.buckets.select("level", "prefix", "bucket_id"), depth).select("code", "bucket_id", F.col("level").alias("own"))
+    # a cell that no bucket holds goes below the deepest inner node above it
+    inner = written(inner_nodes(directory).select(F.col("node_level").alias("level"), F.col("node_prefix").alias("prefix")), "inner-nodes")
+    below = placed(cells, inner, depth).groupBy("code").agg((F.max("level") + 1).alias("under"))
     base = F.coalesce("own", "under", F.lit(0)).cast("int")
     fresh = new.join(hit.select("code", "own"), "code", "left").join(below, "code", "left").withColumn("base", base).select(*columns, "code", "base")
     touched = hit.select("bucket_id", "own").distinct()
@@ -147,15 +196,13 @@ def inner_nodes(directory: SplitDirectory) -> DataFrame:
 def locate(directory: SplitDirectory, points: DataFrame, spec: PointSpec | None = None) -> DataFrame:
     """``points`` (each row once, whatever its id) with the bucket whose cell holds it; null where the cell is empty (not stored).
 
-    Only levels that have buckets are looked at. A small bucket table is sent to the rows; otherwise distinct cells, not rows, meet it.
+    Distinct cells, not rows, meet the bucket table.
     """
     spec = spec or directory.spec
     depth = directory.depth
     code = points.where(spec.usable()).withColumn("_code", path_code(spec, directory.bits))
-    levels = sorted(r[0] for r in directory.buckets.select("level").distinct().collect())  # at most one for each bit of the path
-    paths = F.explode(F.array(*[F.lit(x) for x in levels])) if levels else F.explode(F.expr("cast(array() as array<int>)"))
-    b = bounded(directory.buckets.select(F.col("level").alias("_level"), F.col("prefix").alias("_prefix"), "bucket_id"), 24)
-    hit = code.select("_code").distinct().withColumn("_level", paths).withColumn("_prefix", F.expr(f"shiftright(_code, {depth} - _level)")).join(b, ["_level", "_prefix"]).select("_code", "bucket_id")
+    cells = code.select("_code").distinct()
+    hit = placed(cells, directory.buckets.select("level", "prefix", "bucket_id"), depth, "_code").select("_code", "bucket_id")
     return code.join(hit, "_code", "left").drop("_code")
 
 
@@ -163,43 +210,80 @@ def level_directory(df: DataFrame, spec: PointSpec, capacity: int = 10, split: s
     """A directory by a data-dependent rule, built level by level.
 
     split: ``mean`` or ``median`` of the cyclic dimension; ``widest`` (middle of the widest side of
-    the tight region); ``max_variance`` (mean of the dimension that varies most). A node whose objects
-    coincide in the split dimension stays an overflow bucket.
+    the tight region); ``max_variance`` (mean of the dimension that varies most); ``principal`` (mean along the direction in which the node's
+    objects vary most, so that correlated dimensions are parted together). A node whose objects coincide is an overflow bucket; a level that doesn't part a node gives it one son.
+    Only rows of overfull nodes are read and written again.
     """
+    if split not in ("mean", "median", "widest", "max_variance", "principal"):
+        raise ValueError(split)
     k, coords = spec.k, spec.coords
-    data = df.where(spec.usable()).withColumn("bucket_id", F.lit(1).cast("bigint"))
+    data = written(df.where(spec.usable()).withColumn("bucket_id", F.lit(1).cast("bigint")), "level")
+    finished: list[DataFrame] = []
     for level in range(max_levels):
         own = [f(c).alias(f"{n}{d}") for d, c in enumerate(coords) for n, f in (("tight_lo", F.min), ("tight_hi", F.max), ("avg", F.avg), ("var", F.var_pop))]
         if split == "median":
             own += [F.percentile(F.col(c), 0.5).alias(f"med{d}") for d, c in enumerate(coords)]
+        if split == "principal":
+            own += [F.covar_pop(coords[a], coords[b]).alias(f"cov{a}_{b}") for a in range(k) for b in range(a)]
         nodes = data.groupBy("bucket_id").agg(F.count("*").alias("n_rows"), *own)
-        d_cyclic = level % k
+        weights = [F.lit(0.0)] * k
         if split in ("mean", "median"):
-            dim, at = F.lit(d_cyclic), F.col(f"{'avg' if split == 'mean' else 'med'}{d_cyclic}")
+            d = level % k
+            dim, at = F.lit(d), F.col(f"{'avg' if split == 'mean' else 'med'}{d}")
         elif split == "widest":
             widths = F.array(*[F.col(f"tight_hi{d}") - F.col(f"tight_lo{d}") for d in range(k)])
             dim = (F.array_position(widths, F.array_max(widths)) - 1).cast("int")
             at = F.array(*[(F.col(f"tight_hi{d}") + F.col(f"tight_lo{d}")) / 2.0 for d in range(k)])[dim]
-        elif split == "max_variance":
+        else:
             spread = F.array(*[F.col(f"var{d}") for d in range(k)])
             dim = (F.array_position(spread, F.array_max(spread)) - 1).cast("int")
             at = F.array(*[F.col(f"avg{d}") for d in range(k)])[dim]
-        else:
-            raise ValueError(split)
-        nodes = nodes.withColumn("dim", dim).withColumn("at", at)
-        top = F.array(*[F.col(f"tight_hi{d}") for d in range(k)])[F.col("dim")]
-        nodes = nodes.withColumn("divides", (F.col("n_rows") > capacity) & (top > F.col("at"))).persist()
-        split_nodes = nodes.where("divides").select("bucket_id", "dim", "at")
-        if level == max_levels - 1 or split_nodes.isEmpty():
-            break
-        value = F.array(*[F.col(c) for c in coords])[F.col("dim")]
-        data = data.join(split_nodes, "bucket_id", "left").withColumn(
-            "bucket_id", F.when(F.col("dim").isNull(), F.col("bucket_id")).otherwise(F.col("bucket_id") * 2 + F.when(value <= F.col("at"), 0).otherwise(1))
-        ).drop("dim", "at")
+            if split == "principal":
+                weights = _principal(k)
+                at = reduce(lambda x, y: x + y, [w * F.col(f"avg{d}") for d, w in enumerate(weights)])
+        top = F.array(*[F.col(f"tight_hi{d}") for d in range(k)])[dim]
+        parts = (top > at) if split != "principal" else reduce(lambda a, b: a | b, [F.col(f"tight_lo{d}") < F.col(f"tight_hi{d}") for d in range(k)])
+        if split in ("mean", "median"):  # the cyclic rule passes a dimension that doesn't vary; a node whose objects coincide is done
+            parts = reduce(lambda a, b: a | b, [F.col(f"tight_lo{d}") < F.col(f"tight_hi{d}") for d in range(k)])
+        cuts = written(nodes.where((F.col("n_rows") > capacity) & parts).select("bucket_id", dim.alias("_dim"), at.alias("_at"), *[w.alias(f"_w{d}") for d, w in enumerate(weights)]), "cuts")
+        cuts = bounded(cuts, 32 + 8 * k)
+        finished.append(written(data.join(cuts, "bucket_id", "left_anti"), "level-buckets"))
+        value = F.array(*[F.col(c) for c in coords])[F.col("_dim")] if split != "principal" else reduce(lambda a, b: a + b, [F.col(f"_w{d}") * F.col(c) for d, c in enumerate(coords)])
+        data = data.join(cuts, "bucket_id").withColumn("bucket_id", F.col("bucket_id") * 2 + F.when(value <= F.col("_at"), 0).otherwise(1)).drop("_dim", "_at", *[f"_w{d}" for d in range(k)])
         data = written(data, "level")
+        if data.isEmpty():
+            break
+    else:
+        finished.append(data)
+    data = reduce(DataFrame.unionByName, finished)
+    sides = [f(c).alias(f"tight_{n}{d}") for d, c in enumerate(coords) for n, f in (("lo", F.min), ("hi", F.max))]
+    buckets = data.groupBy("bucket_id").agg(F.count("*").cast("bigint").alias("n_rows"), *sides)
     tight = [f"{t}{d}" for d in range(k) for t in ("tight_lo", "tight_hi")]
-    buckets = nodes.select("bucket_id", (F.length(F.bin("bucket_id")) - 1).alias("level"), F.expr(_OWN_PREFIX).alias("prefix"), "n_rows", (F.col("n_rows") > capacity).alias("overflow"), *[F.col(f"tight_{n}{d}").alias(f"{n}{d}") for d in range(k) for n in ("lo", "hi")], *tight)
-    return SplitDirectory(spec, data, buckets, capacity, BITS)
+    buckets = buckets.select("bucket_id", (F.length(F.bin("bucket_id")) - 1).alias("level"), F.expr(_OWN_PREFIX).alias("prefix"), "n_rows", (F.col("n_rows") > capacity).alias("overflow"), *[F.col(f"tight_{n}{d}").alias(f"{n}{d}") for d in range(k) for n in ("lo", "hi")], *tight)
+    return SplitDirectory(spec, data, written(buckets, "bucket-table"), capacity, BITS)
+
+
+def _principal(k: int) -> list[Column]:
+    """The direction in which a node's objects vary most: powers of their covariance matrix, applied to its column of greatest variance.
+
+    Eight squarings reach the first eigenvector unless the first two are within half a percent of each other; any direction parts the node then.
+    """
+    m = [[F.col(f"var{a}") if a == b else F.col(f"cov{max(a, b)}_{min(a, b)}") for b in range(k)] for a in range(k)]
+    flat = F.array(*[x for row in m for x in row])
+    power = flat
+    for _ in range(8):
+        power = F.transform(F.array(power), lambda m: F.transform(F.array(_scaled(m)), lambda n: _squared(n, k))[0])[0]
+    column = (F.array_position(F.array(*[F.col(f"var{d}") for d in range(k)]), F.greatest(*[F.col(f"var{d}") for d in range(k)]) if k > 1 else F.col("var0")) - 1).cast("int")
+    return [F.element_at(power, (column + d * k + 1).cast("int")) for d in range(k)]
+
+
+def _scaled(m: Column) -> Column:
+    top = F.aggregate(m, F.lit(0.0), lambda s, x: F.greatest(s, F.abs(x)))
+    return F.transform(m, lambda x: x / F.when(top > 0, top).otherwise(1.0))
+
+
+def _squared(n: Column, k: int) -> Column:
+    return F.array(*[reduce(lambda a, b: a + b, [n[a * k + j] * n[j * k + b] for j in range(k)]) for a in range(k) for b in range(k)])
 
 
 def interval_directory(df: DataFrame, spec: IntervalSpec, capacity: int = 10, split: str = "interval", max_levels: int = 60, domain: tuple[Sequence[float], Sequence[float]] | None = None) -> SplitDirectory:
@@ -287,18 +371,33 @@ def grid_buckets(df: DataFrame, spec: PointSpec, m: int) -> DataFrame:
 
 
 def packed_boxes(df: DataFrame, spec: IntervalSpec, per_box: int = 100) -> DataFrame:
-    """Leaf boxes of a packed region tree: sorted into slices by the first center, inside a slice by the second,
-    cut every ``per_box`` objects. Slices come from approximate quantiles, so no row passes through one task."""
-    n = df.where(spec.usable()).count()
-    slices = max(1, round((n / per_box) ** 0.5))
+    """Leaf boxes of a packed region tree: sorted into slices by the first center, inside a slice by the last,
+    cut every ``per_box`` objects. bucket_id numbers them in that order, so neighbours have near numbers. Two global sorts; no slice passes through one task."""
+    from .ranks import ranked
+
     c0, c1 = (F.col(spec.lo[0]) + F.col(spec.hi[0])) / 2.0, (F.col(spec.lo[-1]) + F.col(spec.hi[-1])) / 2.0
-    rows = df.where(spec.usable()).withColumn("_c0", c0).withColumn("_c1", c1)
-    cuts = rows.select(F.expr(f"approx_percentile(_c0, array({', '.join(str(i / slices) for i in range(1, slices))}), 10000)")).first()[0] if slices > 1 else []
-    part = F.size(F.filter(F.array(*[F.lit(float(c)) for c in cuts]), lambda c: c < F.col("_c0"))) if cuts else F.lit(0)
-    order = Window.partitionBy("_slice").orderBy("_c1", spec.id)
-    rows = rows.withColumn("_slice", part).withColumn("_no", F.floor((F.row_number().over(order) - 1) / per_box).cast("bigint"))
+    rows = df.where(spec.usable()).select(spec.id, *spec.lo, *spec.hi, c0.alias("_c0"), c1.alias("_c1"))
+    first = ranked(rows, "_c0", spec.id, name="_rank")
+    slice_rows = per_box * max(1, math.ceil((first.count() / per_box) ** 0.5))
+    second = ranked(first.withColumn("_slice", F.expr(f"(_rank - 1) div {slice_rows}")), "_slice", "_c1", spec.id, name="_rank")
     tight = [f(c).alias(f"{n}{d}") for d in range(spec.k) for n, f, c in (("tight_lo", F.min, spec.lo[d]), ("tight_hi", F.max, spec.hi[d]))]
-    return rows.groupBy("_slice", "_no").agg(F.count("*").cast("bigint").alias("n_rows"), *tight).select((F.shiftleft(F.col("_slice").cast("bigint"), 40) + F.col("_no")).alias("bucket_id"), "n_rows", *[f"{t}{d}" for d in range(spec.k) for t in ("tight_lo", "tight_hi")])
+    return second.groupBy(F.expr(f"(_rank - 1) div {per_box}").alias("bucket_id")).agg(F.count("*").cast("bigint").alias("n_rows"), *tight)
+
+
+def packed_nodes(leaves: DataFrame, k: int, fanout: int = 16) -> DataFrame:
+    """All nodes of the region tree over packed leaf boxes: level (0: leaves), node, sons, n_rows, bucket_id (null above the leaves), tight_lo.., tight_hi...
+
+    A node holds ``fanout`` consecutive nodes of the level below; regions may overlap. Each level is an aggregate of the one below, which is ``fanout`` times as long.
+    """
+    sides = [(f"tight_{s}{d}", f) for s, f in (("lo", F.min), ("hi", F.max)) for d in range(k)]
+    below = leaves.select(F.lit(0).alias("level"), F.col("bucket_id").alias("node"), F.lit(0).alias("sons"), "n_rows", "bucket_id", *[n for n, _ in sides])
+    out, level, n = [below], 0, leaves.count()
+    while n > 1:
+        level, n = level + 1, -(-n // fanout)
+        up = below.groupBy(F.expr(f"node div {fanout}").alias("node")).agg(F.count("*").cast("int").alias("sons"), F.sum("n_rows").cast("bigint").alias("n_rows"), *[f(c).alias(c) for c, f in sides])
+        below = written(up.select(F.lit(level).alias("level"), "node", "sons", "n_rows", F.lit(None).cast("bigint").alias("bucket_id"), *[c for c, _ in sides]), "packed-level")
+        out.append(below)
+    return reduce(DataFrame.unionByName, out)
 
 
 def region_codes(directory: SplitDirectory, bits: int = 8) -> DataFrame:
@@ -324,4 +423,4 @@ def with_distances(buckets: DataFrame, p: Sequence[float], lo: Sequence[str], hi
     return buckets.withColumn("mind", mindist(lo, hi, p)).withColumn("maxd", maxdist(lo, hi, p))
 
 
-__all__ = ["SplitDirectory", "build_middle", "grid_buckets", "inner_nodes", "interval_directory", "level_directory", "locate", "packed_boxes", "region_codes", "with_coded_regions", "with_distances"]
+__all__ = ["SplitDirectory", "build_middle", "grid_buckets", "inner_nodes", "interval_directory", "level_directory", "locate", "packed_boxes", "packed_nodes", "region_codes", "with_coded_regions", "with_distances"]

@@ -115,10 +115,22 @@ def events(directory: SplitDirectory, p: Sequence[float], tight_for: str = "refe
         rows = _greedy(nodes)
     else:
         raise ValueError(descent)
-    rows = written(rows, "queue-events")
+    return queue_order(written(rows, "queue-events"))
+
+
+def queue_order(rows: DataFrame) -> DataFrame:
+    """Lines (node, level, d, bucket_id, n_rows, change, loaded) of what is taken from a region queue, in order and added up."""
     made = running(rows.withColumnRenamed("loaded", "page_root"), "d", ["level", "node"], {"step": F.lit(1), "queue": F.col("change"), "opened": F.col("bucket_id").isNotNull().cast("int"), "examined": F.col("n_rows"), "loaded": F.col("page_root")})
     made = written(made.select("step", "node", "bucket_id", "n_rows", "d", "change", (F.col("queue") + 1).alias("queue"), "opened", "examined", "loaded"), "queue-order")
     return made.join(made.select((F.col("step") - 1).alias("step"), F.col("d").alias("next_d")), "step", "left")
 
 
-__all__ = ["REFERENCES", "events", "heap_number", "node_table", "pages", "region_of", "with_parent"]
+def packed_events(nodes: DataFrame, k: int, p: Sequence[float]) -> DataFrame:
+    """The same for a tree of any fan-out with overlapping regions (``packed_nodes``): all sons of a node are queued, the first region is taken. No pages."""
+    d = mindist([f"tight_lo{x}" for x in range(k)], [f"tight_hi{x}" for x in range(k)], p)
+    leaf = F.col("bucket_id").isNotNull()
+    # nearer the root first where distances are equal
+    return queue_order(written(nodes.select("node", (-F.col("level")).alias("level"), d.alias("d"), "bucket_id", F.when(leaf, F.col("n_rows")).otherwise(0).cast("bigint").alias("n_rows"), (F.col("sons") - 1).cast("bigint").alias("change"), F.lit(0).cast("bigint").alias("loaded")), "queue-events"))
+
+
+__all__ = ["REFERENCES", "events", "heap_number", "node_table", "packed_events", "pages", "queue_order", "region_of", "with_parent"]

@@ -188,6 +188,16 @@ def trace_rects(spark, sf_dir):
     return _intervals(spark, sf_dir, 2).join(points, "n").crossJoin(F.broadcast(area))
 
 
+@query()
+def trace_packed_boxes(spark, sf_dir):
+    """The same rectangles in a packed region tree of fan-out 16: regions overlap, all sons are queued."""
+    spec = _box_spec(2)
+    boxes = i.uniform_boxes(spark, sf_dir)
+    order = nodes.packed_events(p.packed_nodes(p.packed_boxes(boxes, spec, 10), 2), 2, P)
+    made = cost.replay(order, boxes.select(spec.distance(P).alias("dist")))
+    return cost.queue_trace(made, boxes.count()).drop("page_accesses")
+
+
 query(None, "abl_tight_none")(partial(_intervals, k=2, tight_for="none"))
 query(None, "abl_tight_all")(partial(_intervals, k=2, tight_for="all"))
 query(None, "abl_region_code")(partial(_intervals, k=2, code_bits=8))

@@ -121,7 +121,7 @@ def _rule(spark, sf_dir, split) -> DataFrame:
     return made.stats()
 
 
-for _r in ("mean", "median", "widest", "max_variance"):
+for _r in ("mean", "median", "widest", "max_variance", "principal"):
     query(None, f"dir_{_r}")(partial(_rule, split=_r))
 
 
