@@ -14,6 +14,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .storage import written
+
 SEED, EPOCHS = "mix-1", 2
 #: Weights of domains and languages (others weigh OTHER); sources of one language weigh the same.
 DOMAINS = {"domain0": 40, "domain1": 30, "domain2": 20, "domain3": 10}
@@ -88,8 +90,9 @@ def mixed(docs: DataFrame, budget: int | None = None, epochs: int = EPOCHS, seed
         *_TREE, "budget", F.expr("budget div leaf_tokens").alias("whole"), F.expr("budget % leaf_tokens").alias("rest")
     )
     key = F.md5(F.concat_ws(":", F.lit(seed), F.col("whole").cast("string"), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).cast("binary"))
-    plan = plan.persist()
-    if plan.count() <= BROADCAST_LEAVES:
+    plan = written(plan, "mixing-plan")
+    few = plan.count() <= BROADCAST_LEAVES
+    if few:
         plan = F.broadcast(plan)
     keyed = slim.join(plan, _TREE).select(*_TREE, "rest", "doc_id", "tokens", key.alias("key")).withColumn("bucket", F.substring("key", 1, 4))
     sums = keyed.groupBy(*_TREE, "rest", "bucket").agg(F.sum("tokens").alias("n"))
@@ -98,11 +101,12 @@ def mixed(docs: DataFrame, budget: int | None = None, epochs: int = EPOCHS, seed
     cut = sums.withColumn("upto", F.sum("n").over(upto)).where("upto > rest").groupBy(*_TREE).agg(
         F.min(F.struct("bucket", (F.col("upto") - F.col("n")).alias("before"))).alias("at")
     ).select(*_TREE, F.col("at.bucket").alias("bucket"), F.col("at.before").alias("before"))
-    inside = keyed.join(cut, [*_TREE, "bucket"]).groupBy(*_TREE, "rest", "before", "key", "doc_id").agg(F.sum("tokens").alias("n"))
+    # a line a leaf, like the plan
+    inside = keyed.join(F.broadcast(cut) if few else cut, [*_TREE, "bucket"]).groupBy(*_TREE, "rest", "before", "key", "doc_id").agg(F.sum("tokens").alias("n"))
     row = Window.partitionBy(*_TREE).orderBy("key", "doc_id").rowsBetween(Window.unboundedPreceding, 0)
     over = inside.withColumn("upto", F.col("before") + F.sum("n").over(row)).where("upto > rest").groupBy(*_TREE).agg(F.min(F.struct("key", "doc_id")).alias("first_out"))
     cuts = plan.join(over, _TREE, "left").select(*_TREE, "budget", "whole", "first_out")
-    if plan.count() <= BROADCAST_LEAVES:
+    if few:
         cuts = F.broadcast(cuts)
     names = {c: f"_{c}" for c in ("budget", "whole", "first_out")}
     marked = docs.withColumns({f"_{t}": c for t, c in zip(_TREE, tree)} | {"_tokens": tokens})

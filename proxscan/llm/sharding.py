@@ -107,9 +107,10 @@ def sharded_rows(docs: DataFrame, shards: int = SHARDS, seed: int = SEED, id_col
         .select("row", F.monotonically_increasing_id().alias("place")),
         "shard-rows",
     ).select("row", F.shiftright("place", _LOCAL_BITS).alias("pid"), F.col("place").bitwiseAND((1 << _LOCAL_BITS) - 1).alias("pos"))
-    n, last = placed.agg(F.count("*"), F.max("pid")).first()
+    # one line a partition of the input, read again by each level of the tree
+    counts = written(placed.groupBy("pid").agg(F.count("*").alias("n")), "shard-counts")
+    n, last = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.max("pid")).first()
     capacities = [n // shards + (j < n % shards) for j in range(shards)]
-    counts = placed.groupBy("pid").agg(F.count("*").alias("n"))
     matrix = written(communication_matrix(counts, capacities, (last or 0) + 1, seed), "shard-matrix")
     ends = F.expr("transform(sequence(1, size(c)), i -> aggregate(slice(c, 1, i), 0L, (a, x) -> a + x))")
     buckets = max(LEAST_BUCKETS, -(-n // (shards * BUCKET_ROWS)))

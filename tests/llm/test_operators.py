@@ -454,7 +454,7 @@ def test_mixing(docs, none, rows):
 def test_budgets_pass_shortages_to_siblings_first(spark):
     leaves = spark.createDataFrame([("domain0", "en", "a", 10), ("domain0", "en", "b", 1000), ("domain0", "de", "c", 1000), ("domain1", "en", "d", 1000)], "domain string, language string, origin string, tokens long")
     b = {r["origin"]: r["budget"] for r in mixing.leaf_budgets(leaves, 700, 1).collect()}
-    assert b == {"a": 10, "b": 275, "c": 114, "d": 300} or (b["a"] == 10 and b["a"] + b["b"] == 285 and b["d"] == 300)
+    assert b == {"a": 10, "b": 275, "c": 114, "d": 300}
 
 
 def test_pipeline_stages(spark, tmp_path):
