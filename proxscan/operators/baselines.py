@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 from ..objects import PointSpec
 from ..plans.ranks import ranked
+from ..sources.shared import written
 
 
 def sort_all(df: DataFrame, spec: PointSpec, p: Sequence[float]) -> DataFrame:
@@ -93,16 +94,19 @@ def k_nearest_by_balls(x: np.ndarray, ids: np.ndarray, p: np.ndarray, k: int, re
 
 
 def kd_ball(df: DataFrame, spec: PointSpec, p: Sequence[float], k: int, refined: bool = False) -> DataFrame:
-    """k nearest rows: every task builds a tree over its own batches and gives its k best, then one merge."""
+    """k nearest rows, and in ``looked`` how many rows were looked at by all tasks: every task builds one tree over all rows of
+    its partition and gives its k best, then one merge."""
     rows = df.where(spec.usable()).select(F.col(spec.id).cast("bigint"), *[F.col(c).cast("double") for c in spec.coords])
     at = np.array(p, float)
     search = k_nearest_by_balls
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            x = np.column_stack([c.to_numpy() for c in b.columns[1:]]) if len(b) else np.zeros((0, len(at)))
-            found, looked = search(x, b.column(0).to_numpy(), at, k, refined)
-            yield pa.RecordBatch.from_arrays([pa.array([i for _, i in found], pa.int64()), pa.array([s**0.5 for s, _ in found], pa.float64()), pa.array([looked] * len(found), pa.int64())], [spec.id, "dist", "looked"])
-
-    best = rows.mapInArrow(run, f"{spec.id} long, dist double, looked long").orderBy("dist", spec.id).limit(k)
-    return best.withColumn("scan_rank", F.row_number().over(Window.orderBy("dist", spec.id)).cast("bigint"))
+        held = [b for b in batches if len(b)]
+        if held:
+            x = np.concatenate([np.column_stack([c.to_numpy() for c in b.columns[1:]]) for b in held])
+            found, looked = search(x, np.concatenate([b.column(0).to_numpy() for b in held]), at, k, refined)
+            yield pa.RecordBatch.from_arrays([pa.array([i for _, i in found], pa.int64()), pa.array([s**0.5 for s, _ in found], pa.float64()), pa.array([looked] + [0] * (len(found) - 1), pa.int64())], [spec.id, "dist", "own"])
+
+    found = written(rows.mapInArrow(run, f"{spec.id} long, dist double, own long"), "kd-best")  # at most k rows a task
+    best = found.orderBy("dist", spec.id).limit(k).withColumn("scan_rank", F.row_number().over(Window.orderBy("dist", spec.id)).cast("bigint"))
+    return best.drop("own").crossJoin(F.broadcast(found.agg(F.sum("own").alias("looked"))))

@@ -30,6 +30,8 @@ Spec = PointSpec | IntervalSpec | ShapeSpec | VectorSpec
 #: Above this share of opened regions a directory is no help and the scan reads everything.
 MOST_OPENED = 0.5
 GROWTH = 2.0
+#: Parts of a saved index that a plan names one by one.
+PARTS_NAMED = 4_096
 
 
 @dataclass(frozen=True)
@@ -72,10 +74,19 @@ def _inside(spec: Spec, within: Region | None) -> Column | None:
     raise ValueError("vectors have no regions")
 
 
+def _parts(s: Source, p: Sequence[float], within: Region | None, radius: float | None) -> DataFrame:
+    """The data; of a saved index only the parts with a bucket that may be opened, if these are not too many to be named."""
+    if s.directory is None or "part" not in s.directory.buckets.columns or radius is None and within is None:
+        return s.data
+    found = _opening(s, p, within, radius).select("part").distinct().limit(PARTS_NAMED + 1).collect()
+    return s.data if len(found) > PARTS_NAMED else s.data.where(F.col("part").isin([r[0] for r in found]))
+
+
 def candidates(s: Source, p: Sequence[float], where: Column | None = None, within: Region | None = None, radius: float | None = None, distance: Column | None = None) -> DataFrame:
     """Qualifying rows with ``dist``; a radius also becomes comparisons on the key that prune files and row groups."""
+    rows = _parts(s, p, within, radius)
     spec = replace(s.spec, size=len(p)) if isinstance(s.spec, VectorSpec) else s.spec
-    rows = s.data.where(spec.usable())
+    rows = rows.where(spec.usable())
     if where is not None:
         rows = rows.where(where)
     if radius is not None:

@@ -71,14 +71,26 @@ def running_topk(stream: DataFrame, p: tuple[float, float], k: int, by: str) ->
     return rows.groupBy(by).applyInPandasWithState(update, f"{by} string, nn_rank long, id long, dist double", "dists array<double>, ids array<long>", "update", "NoTimeout")
 
 
-def grown_directory(spark: SparkSession, stream: DataFrame, first: Any, add: Callable[[Any, DataFrame], Any]) -> Any:
-    """Feed every micro-batch to ``add(directory, rows)``; returns the last directory."""
+def grown_directory(spark: SparkSession, stream: DataFrame, first: Any, add: Callable[[Any, DataFrame], Any], store: tuple[Callable[[Any, str], Any], Callable[[str], Any]] | None = None, folder: str | None = None) -> Any:
+    """Feed every micro-batch to ``add(directory, rows)``; returns the last directory.
+
+    With ``store`` (write to a folder, read from a folder) each batch's directory is written to a folder of the batch's own number, made from
+    the one of the number before: a batch that runs again writes the same again, and a stream that starts again in ``folder`` goes on
+    where it stopped. Without it the directory lives as long as the driver.
+    """
+    folder = folder or new_folder(spark, "grown")
     box, seen = [first], set()
 
     def grow(batch: DataFrame, number: int) -> None:
-        if number not in seen:  # a batch that runs again is not added twice
-            box[0] = add(box[0], batch)
-            seen.add(number)
-
-    stream.writeStream.foreachBatch(grow).option("checkpointLocation", new_folder(spark, "offsets-grow")).trigger(availableNow=True).start().awaitTermination()
+        if store is None:
+            if number not in seen:  # a batch that runs again is not added twice
+                box[0] = add(box[0], batch)
+                seen.add(number)
+            return
+        write, read = store
+        before = first if number == 0 else read(f"{folder}/version={number - 1}")
+        write(add(before, batch), f"{folder}/version={number}")
+        box[0] = read(f"{folder}/version={number}")
+
+    stream.writeStream.foreachBatch(grow).option("checkpointLocation", f"{folder}/offsets").trigger(availableNow=True).start().awaitTermination()
     return box[0]

@@ -19,6 +19,7 @@ from ..plans.ranks import ranked
 from ..sources import inputs as i
 from . import duck as d
 from . import query
+from .directories import buckets_sql
 
 P = i.P2
 POINTS = PointSpec("id", ("x", "y"))
@@ -348,6 +349,31 @@ def sql_scan(spark, sf_dir):
     )
 
 
+@query(FIRST)
+def sql_scan_udtf(spark, sf_dir):
+    """A table function in SQL: the nearest of each partition, merged."""
+    from ..sources.sql import register_table_functions
+
+    register_table_functions(spark)
+    i.uniform_points(spark, sf_dir).select("id", "x", "y").createOrReplaceTempView("px_points")
+    return spark.sql(f"""SELECT id, CAST(floor(dist * 1000000D) AS BIGINT) AS dist_u, row_number() OVER (ORDER BY dist, id) + 0L AS scan_rank FROM
+    (SELECT id, dist FROM nearest_objects(TABLE(SELECT id, x, y, pmod(hash(id), 64) AS part FROM px_points) PARTITION BY (part), {P[0]}D, {P[1]}D, 256) ORDER BY dist, id LIMIT 256)""")
+
+
+@query(f"WITH {buckets_sql(d.uniform(), 100)} SELECT bucket_id, CAST(n_rows AS BIGINT) AS n_rows, {d.pub(d.mindist(('tight_lo0', 'tight_lo1'), ('tight_hi0', 'tight_hi1'), P))} AS mind_u FROM buckets WHERE {d.mindist(('tight_lo0', 'tight_lo1'), ('tight_hi0', 'tight_hi1'), P)} <= {d.d(0.2)}")
+def datasource_buckets(spark, sf_dir):
+    """Buckets of a saved index that a ball meets, from the data source; the comparison is made by its reader."""
+    from ..sources import buckets_source
+    from ..sources.index_store import write_index
+    from ..sources.shared import new_folder
+
+    path = new_folder(spark, "index")
+    write_index(_indexed(spark, sf_dir, 100), path)
+    buckets_source.register(spark)
+    found = spark.read.format("proxscan_buckets").option("path", path).option("px", P[0]).option("py", P[1]).load().where("mind <= 0.2D")
+    return found.select("bucket_id", "n_rows", g.published(F.col("mind")).alias("mind_u"))
+
+
 @query(f"SELECT id, {d.pub(BOX_DIST)} AS mind_u, {d.pub(d.maxdist(('lo0', 'lo1'), ('hi0', 'hi1'), P))} AS maxd_u FROM {d.boxes()}")
 def sql_box_functions(spark, sf_dir):
     from ..sources.sql import register
@@ -368,6 +394,30 @@ def scan_saved_index(spark, sf_dir):
     return _out(distance_scan(read_index(spark, path), P, max_objects=256, strategy="one_shot"), "id")
 
 
+@query()
+def cost_measured(spark, sf_dir):
+    """What Spark reads for the first 256 objects, a region, a restriction and a distance bound: from the index on disk, and from the plain table."""
+    from ..operators.measure import run_cost
+    from ..sources.index_store import read_index, write_index
+    from ..sources.shared import new_folder, written
+
+    path = new_folder(spark, "index")
+    write_index(_indexed(spark, sf_dir, 100), path, files=64)
+    index, plain = read_index(spark, path), source(written(i.uniform_points(spark, sf_dir), "points"), POINTS)
+    asked = {
+        "first_256": dict(max_objects=256), "within_distance": dict(max_distance=0.05, max_objects=100_000), "in_polygon": dict(within=Polygon(((0.1, 0.5), (0.2, 0.55), (0.12, 0.65))), max_objects=50),
+        "restricted": dict(where="o_orderpriority <= '2-HIGH'", max_objects=100),
+    }
+    total = index.data.count()
+    rows = []
+    for name, options in asked.items():
+        for kind, src in (("index", index), ("table", plain)):
+            made = distance_scan(src, P, strategy="auto" if kind == "index" else "brute", **options)
+            c = run_cost(made)
+            rows.append((name, kind, total, c["rows_out"], c["rows_read"], c["files_read"], c["bytes_read"], c["shuffle_bytes"], c["jobs"]))
+    return spark.createDataFrame(rows, "scan string, source string, total long, rows_out long, rows_read long, files_read long, bytes_read long, shuffle_bytes long, jobs long")
+
+
 @query(FIRST)
 def roundtrip_formats(spark, sf_dir):
     from ..sources.shared import new_folder

@@ -9,7 +9,6 @@ from ..objects import PointSpec
 from ..operators.joins import within_distance_join
 from ..plans.directory import build_middle, insert
 from ..sources import inputs as i
-from ..sources.shared import written
 from ..streaming import streams as s
 from . import duck as d
 from . import query
@@ -39,7 +38,9 @@ def stream_sliding_knn(spark, sf_dir):
     return _out(s.drain(s.nearest_in_windows(_stream(spark, sf_dir), AT, "1 day", "12 hours"), "complete", "sliding"))
 
 
-@query()
+@query(f"""WITH e AS (SELECT *, {DIST} AS dist, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY event_type ORDER BY ts) <= 1800000000 THEN 0 ELSE 1 END AS fresh FROM {d.EVENT_POINTS}),
+s AS (SELECT *, sum(fresh) OVER (PARTITION BY event_type ORDER BY ts RANGE UNBOUNDED PRECEDING) AS session FROM e)
+SELECT event_type, CAST(floor(epoch(min(ts))) AS BIGINT) AS start, count(*) AS n, first(id ORDER BY dist, id) AS id, {d.pub('min(dist)')} AS dist_u FROM s GROUP BY event_type, session""")
 def stream_session_knn(spark, sf_dir):
     return _out(s.drain(s.nearest_in_sessions(_stream(spark, sf_dir), AT, "30 minutes", "event_type"), "complete", "session"), "event_type")
 
@@ -63,11 +64,15 @@ def stream_insert(spark, sf_dir):
     spec = PointSpec("id", ("x", "y"))
     empty = build_middle(i.event_points(spark, sf_dir).select("id", "x", "y").limit(0), spec)
 
-    def add(directory, batch):
-        grown = insert(directory, batch.select("id", "x", "y"))
-        return type(grown)(spec, written(grown.data, "grown"), written(grown.buckets, "grown-buckets"), grown.capacity, grown.bits)
+    def write(grown, path):
+        grown.data.write.mode("overwrite").parquet(f"{path}/data")
+        grown.buckets.write.mode("overwrite").parquet(f"{path}/buckets")
+
+    def read(path):
+        return type(empty)(spec, spark.read.parquet(f"{path}/data"), spark.read.parquet(f"{path}/buckets"), empty.capacity, empty.bits)
 
-    return s.grown_directory(spark, _stream(spark, sf_dir), empty, add).buckets.select("bucket_id", "n_rows")
+    grown = s.grown_directory(spark, _stream(spark, sf_dir), empty, lambda directory, batch: insert(directory, batch.select("id", "x", "y")), (write, read))
+    return grown.buckets.select("bucket_id", "n_rows")
 
 
 _CENTERS = "(VALUES (1, 0.2::DOUBLE, 0.02::DOUBLE), (2, 0.5::DOUBLE, 0.05::DOUBLE), (3, 0.8::DOUBLE, 0.1::DOUBLE)) c(qid, qx, qy)"
