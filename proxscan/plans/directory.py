@@ -206,7 +206,7 @@ def locate(directory: SplitDirectory, points: DataFrame, spec: PointSpec | None
     return code.join(hit, "_code", "left").drop("_code")
 
 
-def level_directory(df: DataFrame, spec: PointSpec, capacity: int = 10, split: str = "mean", max_levels: int = 40) -> SplitDirectory:
+def level_directory(df: DataFrame, spec: PointSpec, capacity: int = 10, split: str = "mean", max_levels: int = 60) -> SplitDirectory:
     """A directory by a data-dependent rule, built level by level.
 
     split: ``mean`` or ``median`` of the cyclic dimension; ``widest`` (middle of the widest side of
@@ -229,7 +229,9 @@ def level_directory(df: DataFrame, spec: PointSpec, capacity: int = 10, split: s
         weights = [F.lit(0.0)] * k
         if split in ("mean", "median"):
             d = level % k
-            dim, at = F.lit(d), F.col(f"{'avg' if split == 'mean' else 'med'}{d}")
+            dim, at = F.lit(d), F.col(f"avg{d}")
+            if split == "median":  # a median that is the greatest value parts nothing
+                at = F.when(F.col(f"med{d}") < F.col(f"tight_hi{d}"), F.col(f"med{d}")).otherwise(at)
         elif split == "widest":
             widths = F.array(*[F.col(f"tight_hi{d}") - F.col(f"tight_lo{d}") for d in range(k)])
             dim = (F.array_position(widths, F.array_max(widths)) - 1).cast("int")
@@ -260,7 +262,7 @@ def level_directory(df: DataFrame, spec: PointSpec, capacity: int = 10, split: s
     buckets = data.groupBy("bucket_id").agg(F.count("*").cast("bigint").alias("n_rows"), *sides)
     tight = [f"{t}{d}" for d in range(k) for t in ("tight_lo", "tight_hi")]
     buckets = buckets.select("bucket_id", (F.length(F.bin("bucket_id")) - 1).alias("level"), F.expr(_OWN_PREFIX).alias("prefix"), "n_rows", (F.col("n_rows") > capacity).alias("overflow"), *[F.col(f"tight_{n}{d}").alias(f"{n}{d}") for d in range(k) for n in ("lo", "hi")], *tight)
-    return SplitDirectory(spec, data, written(buckets, "bucket-table"), capacity, BITS)
+    return SplitDirectory(spec, data.select(*df.columns, "bucket_id"), written(buckets, "bucket-table"), capacity, BITS)
 
 
 def _principal(k: int) -> list[Column]:
@@ -356,7 +358,7 @@ def interval_directory(df: DataFrame, spec: IntervalSpec, capacity: int = 10, sp
         *[e.alias(f"{n}{d}") for d in range(k) for n, e in (("lo", F.col(f"_r{d}") - F.col(f"_u{d}")), ("hi", F.col(f"_s{d}") + F.col(f"_u{d}")))], *[f"{t}{d}" for d in range(k) for t in ("tight_lo", "tight_hi")],
     )
     point = PointSpec(spec.id, tuple(f"c{d}" for d in range(k)))
-    return SplitDirectory(point, data.drop(*[f"_{n}{d}" for n in "chrstu" for d in range(k)]), written(buckets, "bucket-table"), capacity, BITS)
+    return SplitDirectory(point, data.select(*df.columns, "bucket_id"), written(buckets, "bucket-table"), capacity, BITS)
 
 
 def grid_buckets(df: DataFrame, spec: PointSpec, m: int) -> DataFrame:

@@ -64,17 +64,17 @@ def pages(nodes: DataFrame, references: int = REFERENCES) -> DataFrame:
     return leaves.unionByName(upper)
 
 
-def region_of(nodes: DataFrame, k: int, p: Sequence[float], tight_for: str, page_column: str | None = None) -> DataFrame:
+def region_of(nodes: DataFrame, k: int, p: Sequence[float], tight_for: str) -> DataFrame:
     """``nodes`` with ``d``, the distance of the region by which a node is queued.
 
-    tight_for: ``references`` measures buckets and topmost nodes of pages by the region of what is stored, inner nodes by the union of
-    cells; ``all`` and ``none`` measure all nodes one way.
+    tight_for: ``references`` measures buckets by the region of what is stored and inner nodes by the union of
+    cells; ``all`` and ``none`` measure all nodes one way. In each of them no node is nearer than the one above it. (Were topmost nodes of pages measured by what is stored
+    too, cells below them could be nearer than they are.)
     """
     cells = mindist([f"lo{d}" for d in range(k)], [f"hi{d}" for d in range(k)], p)
     tight = mindist([f"tight_lo{d}" for d in range(k)], [f"tight_hi{d}" for d in range(k)], p)
     if tight_for == "references":
-        stored = F.col("is_bucket") if page_column is None else F.col("is_bucket") | F.col(page_column)
-        return nodes.withColumn("d", F.when(stored, tight).otherwise(cells))
+        return nodes.withColumn("d", F.when(F.col("is_bucket"), tight).otherwise(cells))
     if tight_for not in ("all", "none"):
         raise ValueError(tight_for)
     return nodes.withColumn("d", tight if tight_for == "all" else cells)
@@ -108,7 +108,7 @@ def events(directory: SplitDirectory, p: Sequence[float], tight_for: str = "refe
     nodes = node_table(directory)
     nodes = written(nodes, "nodes")
     top = pages(nodes, references).select("node", F.lit(True).alias("page"))
-    nodes = region_of(nodes.join(top, "node", "left").withColumn("page", F.coalesce("page", F.lit(False))), directory.spec.k, p, tight_for, "page")
+    nodes = region_of(nodes.join(top, "node", "left").withColumn("page", F.coalesce("page", F.lit(False))), directory.spec.k, p, tight_for)
     if descent == "best_first":
         rows = nodes.select("node", "level", "d", "bucket_id", F.when(F.col("is_bucket"), F.col("n_rows")).otherwise(0).cast("bigint").alias("n_rows"), F.when(F.col("is_bucket"), -1).otherwise(F.col("sons") - 1).cast("bigint").alias("change"), F.col("page").cast("bigint").alias("loaded"))
     elif descent == "nearer":

@@ -82,7 +82,7 @@ pages AS MATERIALIZED (SELECT node, 'leaf' AS kind, n_buckets AS n FROM units WH
 
 def _queues_sql(tight_for: str = "references") -> str:
     cells, tight = (d.mindist((f"{t}lo0", f"{t}lo1"), (f"{t}hi0", f"{t}hi1"), P) for t in ("", "tight_"))
-    by = {"references": f"CASE WHEN nodes.bucket_id IS NOT NULL OR pages.node IS NOT NULL THEN {tight} ELSE {cells} END", "all": tight, "none": cells}[tight_for]
+    by = {"references": f"CASE WHEN nodes.bucket_id IS NOT NULL THEN {tight} ELSE {cells} END", "all": tight, "none": cells}[tight_for]
     taken = "SELECT node, level, d, bucket_id, CASE WHEN bucket_id IS NULL THEN 0 ELSE n_rows END AS n_rows, CASE WHEN bucket_id IS NULL THEN sons - 1 ELSE -1 END AS change, page AS loaded FROM measured"
     return f"""WITH {UNIFORM}, {NODES},
 measured AS (SELECT nodes.node, nodes.level, nodes.bucket_id, sons, n_rows, {by} AS d, CASE WHEN pages.node IS NULL THEN 0 ELSE 1 END AS page FROM nodes LEFT JOIN pages ON pages.node = nodes.node),
@@ -102,7 +102,7 @@ t AS (SELECT CAST(n AS BIGINT) AS n, CAST(waiting AS BIGINT) AS max_candidates,
 
 @query(_queues_sql() + "\nSELECT n, max_candidates, max_regions, CAST(round(1.88::DOUBLE * sqrt(10::DOUBLE * n) + 13.9::DOUBLE) AS BIGINT) AS expected_bound FROM t")
 def trace_points_queues(spark, sf_dir):
-    """Most candidates and most waiting regions at the checkpoints, beside the model's bound. Buckets and pages are queued by the region of what they hold."""
+    """Most candidates and most waiting regions at the checkpoints, beside the model's bound. Buckets are queued by the region of what they hold, inner nodes by their cells."""
     bound = F.round(F.lit(1.88) * F.sqrt(F.lit(10.0) * F.col("n")) + F.lit(13.9)).cast("bigint")
     return _points_queues(spark, sf_dir).select("n", "max_candidates", "max_regions", bound.alias("expected_bound"))
 
