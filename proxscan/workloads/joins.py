@@ -72,15 +72,10 @@ for _d in ("backward", "forward", "nearest"):
     query(_asof_sql(_d), f"asof_{_d}")(partial(_asof, direction=_d))
 
 
-@query(f"SELECT a.id AS a_id, b.id AS b_id FROM (SELECT * FROM {d.SPANS} WHERE id % 40 = 0) a, (SELECT * FROM {d.SPANS} WHERE id % 40 = 1) b WHERE a.lo0 <= b.hi0 AND b.lo0 <= a.hi0")
-def interval_overlap_join(spark, sf_dir):
-    s = i.order_spans(spark, sf_dir)
-    a = s.where("id % 40 = 0").select(F.col("id").alias("a_id"), F.col("lo0").alias("a_lo"), F.col("hi0").alias("a_hi"))
-    b = s.where("id % 40 = 1").select(F.col("id").alias("b_id"), F.col("lo0").alias("b_lo"), F.col("hi0").alias("b_hi"))
-    return j.interval_overlap_join(a, b, 0.1).select("a_id", "b_id")
+_MINUTES = "(SELECT event_id, epoch_us(ts) / CAST(1000000 AS DOUBLE) AS lo, epoch_us(ts) / CAST(1000000 AS DOUBLE) + 60 AS hi FROM events)"
 
 
-@query()
+@query(f"SELECT a.event_id AS a_id, b.event_id AS b_id FROM {_MINUTES} a JOIN {_MINUTES} b ON a.lo <= b.hi AND b.lo <= a.hi WHERE a.event_id <> b.event_id")
 def interval_overlap_join_events(spark, sf_dir):
     """The whole table against itself: ordered pairs of different events whose minutes (ts to 60 s later, ends included) meet."""
     at = F.unix_micros(F.col("ts").cast("timestamp")) / F.lit(1000000.0)
