@@ -55,6 +55,11 @@ def test_stepped_bound_of_the_table(spark, sf_dir):
     assert got[TOTAL]["waiting"] == 0 < got[16]["waiting"]
 
 
+def test_closed_bound_of_the_table(spark, sf_dir):
+    got, expected = _rows(spark, sf_dir, "model_candidate_bound"), _brute()
+    assert {n: (r["bound_u"], r["waiting"]) for n, r in got.items()} == {n: (math.floor(cost.candidate_bound(10, n) * 1e6), expected[n][2] - n) for n in NS}
+
+
 def test_no_points(spark, sf_dir, tmp_path):
     spark.read.parquet(f"{sf_dir}/orders.parquet").where("o_orderkey < 0").write.parquet(f"{tmp_path}/orders.parquet")
     assert _rows(spark, str(tmp_path), "model_bound") == {}
