@@ -60,6 +60,25 @@ def test_closed_bound_of_the_table(spark, sf_dir):
     assert {n: (r["bound_u"], r["waiting"]) for n, r in got.items()} == {n: (math.floor(cost.candidate_bound(10, n) * 1e6), expected[n][2] - n) for n in NS}
 
 
+def test_circle_and_square_of_the_table(spark, sf_dir):
+    p, edge, got = (0.508, 0.487), math.sqrt(10 * math.log(2) / TOTAL), _rows(spark, sf_dir, "model_circle_square")
+    points, found = [_at(SHIFT + n) for n in range(TOTAL)], _brute(p, [16, 64, 256])
+    assert sorted(got) == sorted(found)
+    for n, (r, _, _) in found.items():
+        want = [0, 0, 0, 0]
+        for a in range(-20, 30):
+            for b in range(-20, 30):
+                gaps = [(max(k * edge - v, v - (k + 1) * edge, 0.0), max(abs(v - k * edge), abs(v - (k + 1) * edge))) for k, v in zip((a, b), p)]
+                (near, far), (inf, supf) = map(lambda f: (f(gaps[0][0], gaps[1][0]), f(gaps[0][1], gaps[1][1])), (math.hypot, max))
+                held = sum((int(x / edge), int(y / edge)) == (a, b) for x, y in points)
+                for k, m in enumerate((near < r <= far, inf < r <= supf)):
+                    want[k], want[k + 2] = want[k] + m, want[k + 2] + m * held
+        row = got[n]
+        assert [row["circle"], row["square"], row["circle_objects"], row["square_objects"]] == want
+        assert row["circle"] <= row["square"] <= 4 * (math.floor(2 * r / edge) + 1)
+
+
 def test_no_points(spark, sf_dir, tmp_path):
     spark.read.parquet(f"{sf_dir}/orders.parquet").where("o_orderkey < 0").write.parquet(f"{tmp_path}/orders.parquet")
-    assert _rows(spark, str(tmp_path), "model_bound") == {}
+    for name in ("model_bound", "model_circle_square"):
+        assert _rows(spark, str(tmp_path), name) == {}
