@@ -60,6 +60,11 @@ def test_closed_bound_of_the_table(spark, sf_dir):
     assert {n: (r["bound_u"], r["waiting"]) for n, r in got.items()} == {n: (math.floor(cost.candidate_bound(10, n) * 1e6), expected[n][2] - n) for n in NS}
 
 
+def test_crossed_regions_of_the_table(spark, sf_dir):
+    got, expected = _rows(spark, sf_dir, "model_crossed"), _brute()
+    assert {n: (r["crossed"], r["found"]) for n, r in got.items()} == {n: (cost.crossed_regions(TOTAL, 10, n), expected[n][1]) for n in NS}
+
+
 def test_circle_and_square_of_the_table(spark, sf_dir):
     p, edge, got = (0.508, 0.487), math.sqrt(10 * math.log(2) / TOTAL), _rows(spark, sf_dir, "model_circle_square")
     points, found = [_at(SHIFT + n) for n in range(TOTAL)], _brute(p, [16, 64, 256])
