@@ -60,6 +60,12 @@ def test_closed_bound_of_the_table(spark, sf_dir):
     assert {n: (r["bound_u"], r["waiting"]) for n, r in got.items()} == {n: (math.floor(cost.candidate_bound(10, n) * 1e6), expected[n][2] - n) for n in NS}
 
 
+def test_edge_and_radius_of_the_table(spark, sf_dir):
+    got, expected = _rows(spark, sf_dir, "model_edge_radius"), _brute()
+    assert {n: (r["edge_u"], r["radius_u"]) for n, r in got.items()} == {n: (math.floor(cost.cell_edge(TOTAL, 10) * 1e6), math.floor(cost.scan_radius(TOTAL, n) * 1e6)) for n in NS}
+    assert all(abs(r["found_u"] - expected[n][0] * 1e6) <= 1 for n, r in got.items())
+
+
 def test_crossed_regions_of_the_table(spark, sf_dir):
     got, expected = _rows(spark, sf_dir, "model_crossed"), _brute()
     assert {n: (r["crossed"], r["found"]) for n, r in got.items()} == {n: (cost.crossed_regions(TOTAL, 10, n), expected[n][1]) for n in NS}
