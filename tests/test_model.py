@@ -71,6 +71,12 @@ def test_crossed_regions_of_the_table(spark, sf_dir):
     assert {n: (r["crossed"], r["found"]) for n, r in got.items()} == {n: (cost.crossed_regions(TOTAL, 10, n), expected[n][1]) for n in NS}
 
 
+def test_effort_of_the_table(spark, sf_dir):
+    got, expected = _rows(spark, sf_dir, "model_effort"), _brute()
+    want = {n: (int(cost.effort(10, n)), int(cost.effort_k(n, 3)), e, math.floor(e * math.log(max(e - n, 1)))) for n, (_, _, e) in expected.items()}
+    assert {n: (r["effort"], r["effort_k3"], r["examined"], r["effort_found"]) for n, r in got.items()} == want
+
+
 def test_circle_and_square_of_the_table(spark, sf_dir):
     p, edge, got = (0.508, 0.487), math.sqrt(10 * math.log(2) / TOTAL), _rows(spark, sf_dir, "model_circle_square")
     points, found = [_at(SHIFT + n) for n in range(TOTAL)], _brute(p, [16, 64, 256])
@@ -91,5 +97,5 @@ def test_circle_and_square_of_the_table(spark, sf_dir):
 
 def test_no_points(spark, sf_dir, tmp_path):
     spark.read.parquet(f"{sf_dir}/orders.parquet").where("o_orderkey < 0").write.parquet(f"{tmp_path}/orders.parquet")
-    for name in ("model_bound", "model_circle_square"):
+    for name in ("model_bound", "model_candidate_bound", "model_circle_square", "model_crossed", "model_edge_radius", "model_effort"):
         assert _rows(spark, str(tmp_path), name) == {}
