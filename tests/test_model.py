@@ -99,3 +99,10 @@ def test_no_points(spark, sf_dir, tmp_path):
     spark.read.parquet(f"{sf_dir}/orders.parquet").where("o_orderkey < 0").write.parquet(f"{tmp_path}/orders.parquet")
     for name in ("model_bound", "model_candidate_bound", "model_circle_square", "model_crossed", "model_edge_radius", "model_effort"):
         assert _rows(spark, str(tmp_path), name) == {}
+
+
+def test_radii_among_equal_distances(spark):
+    dists = sorted([0.25] * 500 + [0.25 + 1e-9] * 3 + [0.0, 0.2500001, 1.0, 1.0, 7.5] + [k / 997 for k in range(200)])
+    at = [1, 2, 51, 52, 300, 551, 552, 553, 554, 555, 600, len(dists) - 1, len(dists), len(dists) + 1]
+    got = {r["n"]: r["r"] for r in cost.radii(spark.createDataFrame([(x,) for x in dists], "dist double"), at).collect()}
+    assert got == {n: dists[n - 1] for n in at if n <= len(dists)}
